@@ -5,19 +5,43 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from weft.llm.bwt_dedup import remove_repeats
 from weft.llm.common import table
+from weft.llm.kd_shards import kd_shards
 from weft.llm.path_join import near_duplicate_classes
+from weft.llm.scaled_sketch import edited_likeness
+from weft.llm.tier_packing import pack
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def op4_kd_tree_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = kd_shards(table(spark, sf_dir, "documents"), leaves=8)
+    return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+
+
 def op5_chosen_path_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicate_classes(table(spark, sf_dir, "documents"))
 
 
+def op7_bwt_merge_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return remove_repeats(table(spark, sf_dir, "documents"))
+
+
+def op8_scaled_sketch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return edited_likeness(table(spark, sf_dir, "documents"))
+
+
+def op10_tier_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from weft import _tokenizer_assets
+
+    return pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op5_chosen_path_join,)}
+    return {f.__name__: f for f in (op4_kd_tree_shards, op5_chosen_path_join, op7_bwt_merge_dedup, op8_scaled_sketch, op10_tier_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
