@@ -1,6 +1,6 @@
 """Near-duplicate join by chosen paths (operator 5).
 
-Texts are reduced to sets of hashed five-word shingles and to 64 minwise coordinates. Equal sets
+Texts are reduced to sets of hashed five-word shingles and to 128 minwise coordinates. Equal sets
 collapse first. Independent trees then branch every set by selected minwise coordinates: the first
 level of tree r reads coordinate r, and a node with more than ``leaf`` members branches again by the
 coordinates that its own path selects (one, and now and then a second, 1/similarity on average), so
@@ -8,14 +8,15 @@ that a pair at the threshold keeps one common node on average at any depth. Node
 ``leaf`` members are compared exhaustively by their coordinates.
 
 Candidates are confirmed on full sets in two rounds. The first confirms a spanning forest of every
-leaf and the star of every large node; the second confirms each pair that may be similar and whose
-ends are not yet in one component. So large groups of near copies never give all their pairs, and no
-link between different components is left out.
+leaf and the star of every large node. The second takes the leaves whose members are not yet in one
+component, brings the full sets of the members that may be similar to one of another component, and
+confirms each such pair once, in the first tree that holds it. So large groups of near copies never
+give all their pairs, and no link between different components is left out.
 
-Recall: a pair at similarity s shares the first level of a tree with probability s; with 16 trees a
-pair at 0.85 is missed with probability 0.15**16 < 1e-13 where first-level nodes are small, and the
+Recall: a pair at similarity s shares the first level of a tree with probability s; with 10 trees a
+pair at 0.85 is missed with probability 0.15**10 < 1e-8 where first-level nodes are leaves, and the
 branching keeps about s of that per further level. The coordinate filter passes a pair at 0.85 with
-probability above 1 - 1e-7.
+probability above 1 - 1e-6.
 
 Edge cases: null and blank texts have empty sets and are linked with nothing; a text of fewer than
 five words has one shingle; equal rows share a class; a null doc_id row is returned with a null
@@ -34,7 +35,7 @@ from pyspark.sql import functions as F
 from weft.llm.common import U64, blocks, groups, mix, over_batches, shared_dir, shingles, stored, width, words
 from weft.llm.components import connected_components
 
-COORDS = 64
+COORDS = 128
 _rng = np.random.default_rng(97)
 _XOR = _rng.integers(0, 2**63, COORDS, dtype=np.uint64)
 _MUL = _rng.integers(0, 2**62, COORDS, dtype=np.uint64) * U64(2) + U64(1)
@@ -107,49 +108,121 @@ def _value(index):
     return F.substring(F.col("sketch"), index * 4 + 1, F.lit(4))
 
 
-def _leaf_pairs(floor: float, labels: bool):
-    """Pairs of a node's members whose coordinates agree often enough: a spanning forest, or those with different labels."""
+class _Node:
+    """Members of a node: ids in order, set sizes, coordinates, and what else its table has."""
+
+    def __init__(self, table: pa.Table):
+        rid = table.column("rid").to_pylist()
+        order = sorted(range(len(rid)), key=rid.__getitem__)
+        order = [k for p, k in enumerate(order) if not p or rid[k] != rid[order[p - 1]]]
+        self.table, self.order = table, order
+        self.rid = [rid[k] for k in order]
+        self.n = table.column("n").to_numpy()[order]
+        sketch = table.column("sketch").to_pylist()
+        self.coords = np.frombuffer(b"".join([sketch[k] for k in order]), dtype=">u4").astype(np.uint32).reshape(len(order), COORDS)
+
+    def column(self, name: str) -> list:
+        values = self.table.column(name).to_pylist()
+        return [values[k] for k in self.order]
+
+    def near(self, x: int, floor: float) -> tuple[np.ndarray, np.ndarray]:
+        """(later members that may be similar to member x, agreeing coordinates)"""
+        est = (self.coords[x + 1 :] == self.coords[x]).sum(axis=1)
+        lo, hi = np.minimum(self.n[x + 1 :], self.n[x]), np.maximum(self.n[x + 1 :], self.n[x])
+        y = np.flatnonzero((est >= floor * COORDS) & (100 * lo >= 85 * hi))
+        return y + x + 1, est[y]
+
+
+class _Union:
+    def __init__(self, size: int):
+        self.up = list(range(size))
+
+    def root(self, v: int) -> int:
+        while self.up[v] != v:
+            self.up[v] = self.up[self.up[v]]
+            v = self.up[v]
+        return v
+
+    def join(self, u: int, v: int) -> bool:
+        u, v = self.root(u), self.root(v)
+        self.up[max(u, v)] = min(u, v)
+        return u != v
+
+
+def _forest(floor: float):
+    """Pairs (a, b) of a spanning forest of each node's similar members, the likeliest first."""
+
+    def run(batches):
+        for table in groups(batches, "node"):
+            if table.num_rows < 2:
+                continue
+            node = _Node(table)
+            a, b, est = [], [], []
+            for x in range(len(node.rid) - 1):
+                y, e = node.near(x, floor)
+                a.append(np.full(len(y), x))
+                b.append(y)
+                est.append(e)
+            a, b, est = np.concatenate(a or [[]]).astype(int), np.concatenate(b or [[]]).astype(int), np.concatenate(est or [[]])
+            union = _Union(len(node.rid))
+            kept = [k for k in np.argsort(-est, kind="stable").tolist() if union.join(int(a[k]), int(b[k]))]
+            if kept:
+                yield pa.RecordBatch.from_arrays([pa.array([node.rid[a[k]] for k in kept], pa.binary()), pa.array([node.rid[b[k]] for k in kept], pa.binary())], names=["a", "b"])
+
+    return run
+
+
+def _unsettled(floor: float):
+    """(node, rid) of the members that may be similar to a member of another component."""
+
+    def run(batches):
+        for table in groups(batches, "node"):
+            node = _Node(table)
+            label = node.column("label")
+            code = np.unique(np.array(label, dtype=object), return_inverse=True)[1]
+            hit = np.zeros(len(label), bool)
+            for x in range(len(label) - 1):
+                y, _ = node.near(x, floor)
+                y = y[code[y] != code[x]]
+                hit[y] = True
+                hit[x] |= len(y) > 0
+            if hit.any():
+                at = np.flatnonzero(hit)
+                yield pa.RecordBatch.from_arrays([pa.array([table.column("node")[0].as_py()] * len(at), pa.int64()), pa.array([node.rid[k] for k in at], pa.binary())], names=["node", "rid"])
+
+    return run
+
+
+def _exact(floor: float):
+    """Links (u, v) between members of different components, on full sets; a pair is left to the first tree that has it in a leaf."""
 
     def run(batches):
-        for node in groups(batches, "node"):
-            m = node.num_rows
-            rid = node.column("rid").to_pylist()
-            n = node.column("n").to_numpy()
-            sk = np.frombuffer(b"".join(node.column("sketch").to_pylist()), dtype=">u4").reshape(m, COORDS)
-            order = np.array(sorted(range(m), key=rid.__getitem__))
-            if len(set(rid)) < m:
-                order = np.array([k for p, k in enumerate(order) if not p or rid[k] != rid[order[p - 1]]])
-            label = node.column("label").to_pylist() if labels else None
-            a, b, near = [], [], []
-            for p in range(len(order) - 1):
-                x, rest = order[p], order[p + 1 :]
-                est = (sk[rest] == sk[x]).sum(axis=1)
-                lo, hi = np.minimum(n[rest], n[x]), np.maximum(n[rest], n[x])
-                ok = (est >= floor * COORDS) & (100 * lo >= 85 * hi)
-                for y, e in zip(rest[ok], est[ok], strict=True):
-                    if label is None or label[x] is None or label[x] != label[y]:
-                        a.append(x)
-                        b.append(y)
-                        near.append(e)
-            if not a:
+        for table in groups(batches, "node"):
+            if table.num_rows < 2:
                 continue
-            if not labels:
-                parent = list(range(m))
-
-                def root(v, parent=parent):
-                    while parent[v] != v:
-                        parent[v] = parent[parent[v]]
-                        v = parent[v]
-                    return v
-
-                kept = []
-                for k in np.argsort(-np.array(near), kind="stable"):
-                    u, v = root(a[k]), root(b[k])
-                    if u != v:
-                        parent[max(u, v)] = min(u, v)
-                        kept.append(k)
-                a, b = [a[k] for k in kept], [b[k] for k in kept]
-            yield pa.RecordBatch.from_arrays([pa.array([rid[k] for k in a], pa.binary()), pa.array([rid[k] for k in b], pa.binary())], names=["a", "b"])
+            node = _Node(table)
+            label, mask, tree = node.column("label"), np.array(node.column("mask"), np.int64), node.column("tree")[0]
+            chunked = table.column("items").combine_chunks()
+            offs, flat = chunked.offsets.to_numpy(), chunked.values.to_numpy().view(U64)
+            sets = [flat[offs[k] : offs[k + 1]] for k in node.order]
+            union = _Union(len(label))
+            first: dict = {}
+            for k, x in enumerate(label):
+                union.join(first.setdefault(x, k), k)
+            links = []
+            for x in range(len(label) - 1):
+                y, _ = node.near(x, floor)
+                if tree:
+                    same = (node.coords[y, :tree] == node.coords[x, :tree]) & (mask[y][:, None] >> np.arange(tree) & 1 > 0)
+                    y = y[~same.any(axis=1)]
+                for k in y.tolist():
+                    if union.root(x) != union.root(k):
+                        common = len(np.intersect1d(sets[x], sets[k], assume_unique=True))
+                        if 100 * common >= 85 * (len(sets[x]) + len(sets[k]) - common):
+                            union.join(x, k)
+                            links.append((x, k))
+            if links:
+                yield pa.RecordBatch.from_arrays([pa.array([node.rid[k[side]] for k in links], pa.binary()) for side in (0, 1)], names=["u", "v"])
 
     return run
 
@@ -162,7 +235,7 @@ def _confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return out.where(F.expr("100L * i >= 85L * (p + q - i)")).select(F.col("a").alias("u"), F.col("b").alias("v"))
 
 
-def near_duplicate_classes(docs: DataFrame, trees: int = 16, leaf: int = 48, depth: int = 7, floor: float = 0.58) -> DataFrame:
+def near_duplicate_classes(docs: DataFrame, trees: int = 10, leaf: int = 1024, depth: int = 8, floor: float = 0.68) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per row of docs(doc_id, text)."""
     spark = docs.sparkSession
     where = shared_dir(spark)
@@ -184,35 +257,37 @@ def near_duplicate_classes(docs: DataFrame, trees: int = 16, leaf: int = 48, dep
         second = F.pmod(F.xxhash64("node", F.lit(level)), F.lit(1000)) < 176
         child = lambda k, level=level: F.xxhash64("node", F.lit(k), _value(_coordinate(F.col("tree") + F.pmod("node", F.lit(7)).cast("int"), level, k)))
         rows = big.select("rid", "tree", "node").join(reps.select("rid", "sketch"), "rid").select("rid", "tree", F.explode(F.when(second, F.array(child(0), child(1))).otherwise(F.array(child(0)))).alias("node"))
-    leaves = levels[0].where(F.col("m") <= leaf)
+    small = F.col("m") <= leaf
+    leaves = levels[0].where(small)
     for more in levels[1:]:
-        leaves = leaves.unionByName(more.where(F.col("m") <= leaf))
-    large = levels[-1].where(F.col("m") > leaf)
-    stars = None
-    for more in levels:
-        part = more.where((F.col("m") > leaf) & (F.col("rid") != F.col("pivot"))).select(F.col("pivot").alias("a"), F.col("rid").alias("b"))
-        stars = part if stars is None else stars.unionByName(part)
-
-    def inside(nodes: DataFrame, labels: bool) -> DataFrame:
-        return nodes.repartition(width(spark), "node").sortWithinPartitions("node").mapInArrow(_leaf_pairs(floor, labels), "a binary, b binary")
-
-    members = leaves.select("node", "rid").join(reps.select("rid", "n", "sketch"), "rid")
-    pairs = stored(inside(members, False).unionByName(stars.distinct()).distinct(), "pairs-1", where)
+        leaves = leaves.unionByName(more.where(small))
+    large = levels[-1].where(~small)
+    stars = large.where(F.col("rid") != F.col("pivot")).select(F.col("pivot").alias("a"), F.col("rid").alias("b"))
+
+    def by_node(nodes: DataFrame) -> DataFrame:
+        return nodes.repartition(width(spark), "node").sortWithinPartitions("node")
+
+    members = leaves.select("node", "tree", "rid").join(reps.select("rid", "n", "sketch"), "rid")
+    forest = by_node(members).mapInArrow(_forest(floor), "a binary, b binary")
+    pairs = stored(forest.unionByName(stars).distinct(), "pairs", where)
     active = pairs.select(F.col("a").alias("rid")).unionByName(pairs.select(F.col("b").alias("rid"))).distinct()
-    # one text of each active set: its row with the least id (ties: equal sets, so any)
     wanted = active.join(reps.select("rid", "least"), "rid")
-    ids = docs.select(F.col("doc_id").cast("long").alias("least"), F.col("text").cast("string").alias("text"))
-    sets = full_sets(ids.join(wanted, "least").select("rid", "text"))
-    sets = stored(_checked(sets), "items", where)
+    texts = docs.select(F.col("doc_id").cast("long").alias("least"), F.col("text").cast("string").alias("text"))
+    sets = stored(_checked(full_sets(texts.join(wanted, "least").select("rid", "text"))), "items", where)
     links = stored(_confirm(pairs, sets), "links-1", where)
     first = connected_components(links, where, "cc-1")
-    named = members.join(first.withColumnRenamed("u", "rid"), "rid", "left")
-    mixed = named.groupBy("node").agg(F.min(F.coalesce("label", "rid")).alias("lo"), F.max(F.coalesce("label", "rid")).alias("hi")).where("lo != hi").select("node")
-    again = inside(named.withColumn("label", F.coalesce("label", "rid")).join(mixed, "node", "left_semi"), True)
-    again = again.unionByName(_blocks_of(large, reps, first, leaf, floor, inside))
-    second = stored(_confirm(again.distinct().join(pairs, ["a", "b"], "left_anti"), sets), "links-2", where)
+    label = F.coalesce("label", "rid")
+    # members of nodes that hold several components; sets that were in no pair have no similar partner and stay out
+    mask = levels[0].groupBy("rid").agg(F.sum(F.when(small, F.expr("shiftleft(1L, tree)")).otherwise(0)).alias("mask"))
+    known = active.join(first.withColumnRenamed("u", "rid"), "rid", "left").select("rid", label.alias("label"))
+    placed = leaves.select("node", "tree", "rid").unionByName(_blocks_of(large, known, leaf)).join(known, "rid")
+    mixed = placed.groupBy("node").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("node")
+    doubtful = placed.join(mixed, "node", "left_semi").join(reps.select("rid", "n", "sketch"), "rid")
+    unsettled = stored(by_node(doubtful).mapInArrow(_unsettled(floor), "node long, rid binary"), "unsettled", where)
+    whole = doubtful.join(unsettled, ["node", "rid"]).join(mask, "rid").join(sets, "rid")
+    second = stored(by_node(whole).mapInArrow(_exact(floor), "u binary, v binary"), "links-2", where)
     labels = first if second.isEmpty() else connected_components(links.unionByName(second), where, "cc-2")
-    least = reps.select("rid", "least").join(labels.withColumnRenamed("u", "rid"), "rid", "left").withColumn("label", F.coalesce("label", "rid"))
+    least = reps.select("rid", "least").join(labels.withColumnRenamed("u", "rid"), "rid", "left").select("rid", "least", label.alias("label"))
     component = least.groupBy("label").agg(F.min("least").alias("component_id"))
     named_sets = least.join(component, "label").select("rid", "component_id")
     out = sig.select("doc_id", F.col("n").alias("n_shingles"), "rid").join(named_sets, "rid", "left")
@@ -233,14 +308,12 @@ def _checked(sets: DataFrame) -> DataFrame:
     return sets.mapInArrow(run, "rid binary, items array<long>").dropDuplicates(["rid"])
 
 
-def _blocks_of(large: DataFrame, reps: DataFrame, labels: DataFrame, leaf: int, floor: float, inside) -> DataFrame:
-    """Pairs within nodes that stayed large at the greatest depth: nodes of one component are done; in the
-    others, the members outside the most common component meet every block of the node's members."""
-    named = large.select("node", "rid").distinct().join(reps.select("rid", "n", "sketch"), "rid").join(labels.withColumnRenamed("u", "rid"), "rid", "left").withColumn("label", F.coalesce("label", "rid"))
+def _blocks_of(large: DataFrame, known: DataFrame, leaf: int) -> DataFrame:
+    """Leaves (node, tree, rid) within nodes that stayed large at the greatest depth: nodes of one component are
+    done; in the others, members outside the most common component meet every block of the node's members."""
+    named = large.select("node", "rid").distinct().join(known, "rid")
     per = named.groupBy("node", "label").agg(F.count("*").alias("c"))
     top = per.groupBy("node").agg(F.max_by("label", "c").alias("top"), F.sum("c").alias("m"), F.count("*").alias("k")).where("k > 1")
-    rows = named.join(top, "node").withColumn("parts", F.ceil(F.col("m") / leaf).cast("int")).withColumn("part", F.pmod(F.xxhash64("rid"), F.col("parts")).cast("int"))
-    odd = F.col("label") != F.col("top")
-    # an odd member goes to every block (as guest), a common one to its own block only
-    place = F.explode(F.when(odd, F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array("part")))
-    return inside(rows.select("rid", "n", "sketch", "label", "node", place.alias("block")).select("rid", "n", "sketch", "label", F.xxhash64("node", "block").alias("node")), True)
+    rows = named.join(top, "node").withColumn("parts", F.ceil(2 * F.col("m") / leaf).cast("int")).withColumn("part", F.pmod(F.xxhash64("rid"), F.col("parts")).cast("int"))
+    place = F.explode(F.when(F.col("label") != F.col("top"), F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array("part")))
+    return rows.select("rid", "node", place.alias("block")).select(F.xxhash64("node", "block").alias("node"), F.lit(0).alias("tree"), "rid")
