@@ -83,6 +83,8 @@ def blocks(column, limit: int = BLOCK_BYTES) -> Iterator[tuple[int, int, np.ndar
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, *range(9, 14)]] = True
+#: All ASCII but letters: breaks for words without punctuation and digits.
+NOT_LETTERS = np.array([b < 128 and not chr(b).isalpha() for b in range(256)])
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _TABLE = np.random.default_rng(20240229).integers(1, 2**63, 256, dtype=np.uint64) * U64(2) + U64(1)
@@ -99,13 +101,13 @@ def _pow(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers[0], _powers[1]
 
 
-def words(data: np.ndarray, offs: np.ndarray, lower: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(hashes, counts by text, starts, ends) of the maximal runs of bytes other than 0x20 and 0x09-0x0D."""
+def words(data: np.ndarray, offs: np.ndarray, lower: bool = True, breaks: np.ndarray = _SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(hashes, counts by text, starts, ends) of the maximal runs of bytes that are no breaks (0x20 and 0x09-0x0D)."""
     n = len(data)
     if not n:
         return np.zeros(0, U64), np.zeros(len(offs) - 1, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
     low = _LOWER[data] if lower else data
-    solid = ~_SPACE[low]
+    solid = ~breaks[low]
     edge = np.zeros(n + 1, bool)
     edge[offs] = True
     before = np.empty(n, bool)
@@ -125,6 +127,15 @@ def words(data: np.ndarray, offs: np.ndarray, lower: bool = True) -> tuple[np.nd
     return mix(h), np.diff(np.searchsorted(starts, offs)), starts, ends
 
 
+def heads(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """(numbers, hashes) of the words with more than size bytes, hashed by their first size bytes in lower case."""
+    at = np.flatnonzero(ends - starts > size)
+    low, h = _LOWER[data], np.full(len(at), size, U64)
+    for k in range(size):
+        h = h * U64(_P) + _TABLE[low[starts[at] + k]]
+    return at, mix(h)
+
+
 _Q = [U64(pow(0xD6E8FEB86659FD93, k, 1 << 64)) for k in range(64)]
 
 
