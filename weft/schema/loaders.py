@@ -36,6 +36,9 @@ def load_relational(name: str, tables: dict[str, DataFrame | T.StructType | str]
     """Every table is a top set. ``opaque`` columns (table.column) count as atoms whatever their type."""
     fields = []
     for t, d in tables.items():
+        if isinstance(d, str) and not set("<(:") & set(d):  # a flat list of "name type" needs no session
+            fields.append((t, SetOf(Record(tuple((n, Atom(k)) for n, k in (x.split() for x in d.split(",")))))))
+            continue
         kind = T._parse_datatype_string(d) if isinstance(d, str) else getattr(d, "schema", d)
         of = Record(tuple((f.name, Atom(f.dataType.simpleString()) if f"{t}.{f.name}" in opaque else _field(f)) for f in kind.fields))
         fields.append((t, SetOf(of)))
@@ -95,7 +98,7 @@ def load_xsd(text: str, root: str, max_set_depth: int = 6) -> Schema:
 
     def parts(group: ET.Element) -> list[tuple[str, Node]]:
         out: list[tuple[str, Node]] = []
-        for k, x in enumerate(group):
+        for x in group:
             tag = x.tag.removeprefix(_XS)
             if tag == "element":
                 out.append(element(x))
@@ -104,7 +107,8 @@ def load_xsd(text: str, root: str, max_set_depth: int = 6) -> Schema:
             elif tag == "choice":
                 many = x.get("maxOccurs", "1") != "1"
                 node: Node = Choice(tuple(parts(x)))
-                out.append((f"choice{k}" if k else "choice", SetOf(Record((("choice", node),))) if many else node))
+                before = sum(n.startswith("choice") for n, _ in out)
+                out.append((f"choice{before + 1}" if before else "choice", SetOf(Record((("choice", node),))) if many else node))
         return out
 
     def body(x: ET.Element) -> list[tuple[str, Node]]:
