@@ -29,7 +29,7 @@ from weft.llm.labelled import labelled_sample
 
 BUCKETS = 1 << 18
 #: Lengths in bytes of the word heads, for words with endings.
-HEADS = (5, 6, 7)
+HEADS = (3, 4, 5, 6, 7, 8)
 
 
 def presence(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -71,14 +71,14 @@ def chi_square(feature: np.ndarray, row: np.ndarray, label: np.ndarray) -> tuple
     return np.where(np.isfinite(chi), chi, 0.0) * np.sign(a - expected), df
 
 
-def fit(feature: np.ndarray, row: np.ndarray, toxic: np.ndarray, grades: int = 3, least: int = 5, steps: int = 400, l2: float = 2e-4) -> Model:
+def fit(feature: np.ndarray, row: np.ndarray, toxic: np.ndarray, grades: int = 3, least: int = 5, steps: int = 400, l2: float = 1e-4) -> Model:
     """Fit to presence pairs (feature, row) with 0/1 labels."""
     weights = np.zeros(BUCKETS)
     if not len(toxic) or toxic.min() == toxic.max():
         return Model(weights, np.full(grades - 1, 30.0), float(grades))
     chi, df = chi_square(feature, row, toxic)
-    telling = np.flatnonzero((np.abs(chi) > 20) & (df >= least))
-    strong = np.flatnonzero((chi > max(20.0, chi.max() / 10)) & (df >= least))
+    telling = np.flatnonzero((np.abs(chi) > 30) & (df >= least))
+    strong = np.flatnonzero((chi > max(30.0, chi.max() / 10)) & (df >= least))
     hits = np.bincount(row, np.isin(feature, strong), len(toxic))
     usual = np.median(hits[toxic > 0])
     grade = toxic + ((toxic > 0) & (hits > usual))
