@@ -184,6 +184,7 @@ class Packer:
                 gap -= min(gap, length)
             self._emit(parts, size)
             held -= size
+        self.rests, self.held = [[] for _ in self.tiers], 0
 
 
 _NAMES = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "tier", "step_group"]
