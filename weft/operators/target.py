@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from weft.functions.skolem import skolem
 from weft.mapping.logical import Mapping
 from weft.plans.graph import QueryGraph, atom_name, build_graph, child_name, element_columns, lineage, source_rows
-from weft.plans.rules import key_only_arguments
+from weft.plans.rules import distinct_is_needless, key_only_arguments
 from weft.schema.types import Choice, Path, Record, SetOf, to_spark
 
 
@@ -39,17 +39,24 @@ def element(graph: QueryGraph, p: Path) -> list[Column]:
     return [of(t, (n,)).alias(n) for n, t in graph.target.at(p).of.fields]
 
 
-def shred(graph: QueryGraph, sources: dict[str, DataFrame], encoding: str = "digest", by_key: bool = False, rows=None) -> dict[Path, DataFrame]:
+def shred(graph: QueryGraph, sources: dict[str, DataFrame], encoding: str = "digest", by_key: bool = False, rows=None, trust_keys: bool = False) -> dict[Path, DataFrame]:
     """A block for each set under the top one: ``in_set`` (below the top), atoms, and an identifier for each child set.
 
     Every identifier is a function of the target path, the enclosing set's identifier and the element's atoms (its
     declared key only, with by_key), whatever the mapping, so children meet parents from other mappings.
-    ``rows`` may hold joined source rows by mapping name (a shared prefix that was written once).
+    ``rows`` may hold joined source rows by mapping name (a shared prefix that was written once). With ``trust_keys``,
+    a block of one mapping is not made distinct where its atoms hold a key of every source variable (declared keys must hold).
     """
     parts: dict[Path, list[DataFrame]] = {}
-    for m in graph.mappings:
+    unique: dict[Path, list[bool]] = {}
+    implied = graph.implied()
+    for k, m in enumerate(graph.mappings):
+        if all((k, v) in implied for v in range(len(m.t.vars))):
+            continue
         df = rows[m.name] if rows and m.name in rows else source_rows(m, sources)
-        for v, var in enumerate(m.t.vars):
+        for v in range(len(m.t.vars)):
+            if (k, v) in implied:
+                continue
             inside: Column | None = None
             cols: dict[str, Column] = {}
             for u in lineage(m, v):
@@ -60,11 +67,13 @@ def shred(graph: QueryGraph, sources: dict[str, DataFrame], encoding: str = "dig
                 if u == v:
                     ids = [skolem("/".join(c), args, encoding).alias(child_name(node.path, c)) for c in node.children]
                     head = [inside.alias("in_set")] if inside is not None else []
+                    plain = {t.args[0] for u2 in lineage(m, v) for a in graph.nodes[m.t.vars[u2].set_path].atoms if (t := m.value(u2, a)) and t.sql == "{0}"}
+                    unique.setdefault(node.path, []).append(trust_keys and distinct_is_needless(m, plain))
                     parts.setdefault(node.path, []).append(df.select(*head, *[c.alias(k) for k, c in cols.items()], *ids))
                 else:
                     nxt = m.t.vars[lineage(m, v)[lineage(m, v).index(u) + 1]].set_path
                     inside = skolem("/".join(nxt), args, encoding)
-    return {p: reduce(DataFrame.unionByName, dfs).distinct() for p, dfs in parts.items()}
+    return {p: dfs[0] if unique[p] == [True] else reduce(DataFrame.unionByName, dfs).distinct() for p, dfs in parts.items()}
 
 
 def assemble(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> DataFrame:
@@ -107,6 +116,7 @@ def _merged_by_key(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> dict[Pat
 def fused(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], eliminate: bool = False) -> DataFrame:
     """Deep union by grouping. A mapping adds rows only at the deepest sets it fills: they imply their parents."""
     graph = build_graph(mappings, top, eliminate)
+    implied = graph.implied()
 
     def keys(p: Path) -> list[tuple[Path, Path]]:
         chain = [q for q in graph.target.enclosing(p)]
@@ -120,9 +130,9 @@ def fused(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], eli
         kids = {c: d for c in node.children if (d := build(c)) is not None}
         names = [flat(q, a) for q, a in keys(p)]
         parts = []
-        for m in graph.mappings:
+        for k, m in enumerate(graph.mappings):
             for v, var in enumerate(m.t.vars):
-                if var.set_path == p and not any(w.parent == v for w in m.t.vars):
+                if var.set_path == p and (k, v) not in implied and not any(w.parent == v for w in m.t.vars):
                     cols = [c.alias(flat(m.t.vars[u].set_path, a)) for u in lineage(m, v) for a, c in zip(graph.nodes[m.t.vars[u].set_path].atoms, element_columns(graph, m, u).values(), strict=True)]
                     parts.append(source_rows(m, sources).select(*cols))
         for c, d in kids.items():

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from weft.functions.skolem import skolem
 from weft.mapping.logical import Mapping, Term, complete
 from weft.operators.source_join import column_name, tableau_df
-from weft.plans.rules import drop_total_references, used_leaves
+from weft.plans.rules import drop_total_references, implied_elsewhere, used_leaves
 from weft.schema.types import Path, Schema
 
 
@@ -44,6 +44,10 @@ class QueryGraph:
             out += self.under(c)
         return out
 
+    def implied(self) -> set[tuple[int, int]]:
+        """(mapping, variable) whose rows come from another mapping anyway."""
+        return implied_elsewhere(self.mappings, {p: n.atoms for p, n in self.nodes.items()})
+
     def deps(self, p: Path, leaf: Path) -> list[tuple[str, Term]]:
         """What a target leaf's value depends on, for each mapping that fills its set."""
         return [(m.name, t) for m in self.mappings for (v, q), t in m.values if m.t.vars[v].set_path == p and q == leaf]

@@ -398,6 +398,21 @@ def nested_regions_l2(spark, sf_dir):
     return df.select("region", F.col("n.name").alias("nation"), F.size("n.customer").alias("customers"), F.size("n.supplier").alias("suppliers"))
 
 
+@query("SELECT r_name AS region FROM region WHERE r_regionkey IN (SELECT n_regionkey FROM nation) OR true")
+def nested_regions_l1(spark, sf_dir):
+    return _regions(spark, sf_dir).select(F.col("name").alias("region"))
+
+
+@query("SELECT n_name AS nation, c_name AS customer FROM nation JOIN customer ON c_nationkey = n_nationkey")
+def nested_regions_l3(spark, sf_dir):
+    return _regions(spark, sf_dir).select(F.explode("nation").alias("n")).select(F.col("n.name").alias("nation"), F.explode("n.customer.name").alias("customer"))
+
+
+@query("SELECT c_name AS customer, o_orderkey AS id FROM customer JOIN orders ON o_custkey = c_custkey")
+def nested_regions_l4(spark, sf_dir):
+    return _regions(spark, sf_dir).select(F.explode("nation").alias("n")).select(F.explode("n.customer").alias("c")).select(F.col("c.name").alias("customer"), F.explode("c.order.id").alias("id"))
+
+
 @query("SELECT c_name AS customer, CAST(count(DISTINCT o_orderkey) AS INT) AS orders, CAST(count(DISTINCT (l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice)) FILTER (l_orderkey IS NOT NULL) AS INT) AS \"lines\" FROM customer LEFT JOIN orders ON o_custkey = c_custkey LEFT JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1")
 def nested_regions_l5(spark, sf_dir):
     df = _regions(spark, sf_dir).select(F.explode("nation").alias("n")).select(F.explode("n.customer").alias("c"))
@@ -676,6 +691,43 @@ def meta_hybrid_counts(spark, sf_dir):
     return spark.createDataFrame(rows, "session string, tableaux int, skeletons int, mappings int, candidates int, completeness double, seconds double")
 
 
+@query("SELECT * FROM (VALUES ('order', 'order'), ('order', 'part'), ('order', 'supplier'), ('order', 'line'), ('part', 'part'), ('part', 'line'), ('supplier', 'supplier'), ('supplier', 'line'), ('line', 'line')) t(low, high)")
+def meta_catalog_order(spark, sf_dir):
+    """The order of the target's tableaux as a join of catalog rows."""
+    from weft.mapping import catalog as M
+
+    tabs = _example(spark, sf_dir).sides[1].tableaux
+    names = spark.createDataFrame([(k, t.of[-1]) for k, t in enumerate(tabs)], "k int, name string")
+    df = M.order(M.tableau_catalog(spark, tabs))
+    return df.join(names.select(F.col("k").alias("low"), F.col("name").alias("low_name")), "low").join(names.select(F.col("k").alias("high"), F.col("name").alias("high_name")), "high").select(F.col("low_name").alias("low"), F.col("high_name").alias("high"))
+
+
+@query("SELECT * FROM (VALUES ('nation', 'n'), ('region', 'r')) t(what, c) JOIN (SELECT count(*) AS \"rows\", count(*) FILTER (n1.n_name = n2.n_name) AS agree, 'n' AS c FROM " + _SALE.partition(" FROM ")[2] + " UNION ALL SELECT count(*), count(*) FILTER (r1.r_name = r2.r_name), 'r' FROM " + _SALE.partition(" FROM ")[2] + ") USING (c)")
+def mapping_choice_report(spark, sf_dir):
+    from weft.operators.exchange import compare_choices
+
+    s, t = X.trade(spark, sf_dir)
+    k = max(s.skeletons(), key=lambda k: len(k.covered))
+    names = {i: s.corrs[i].tgt[-1] for i in k.covered}
+    pairs = spark.createDataFrame(list(names.items()), "correspondence string, what string")
+    return compare_choices(s, k, t).join(pairs, "correspondence").select("what", F.substring("what", 1, 1).alias("c"), "rows", "agree")
+
+
+@query(_MERGED)
+def shredded_once_orders(spark, sf_dir):
+    """Blocks from source rows that were joined and written once."""
+    from weft.operators.exchange import shared_rows
+    from weft.operators.target import assemble
+
+    s, t = X.orders_with_items(spark, sf_dir)
+    g = build_graph(s.mappings(), ORDER)
+    import uuid
+
+    root = spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/weft-checkpoints"
+    rows = shared_rows(g, t, f"{root}/shared-{uuid.uuid4().hex}")
+    return _flat_orders(assemble(g, shred(g, t, rows=rows)))
+
+
 # Constraints and profiles
 
 @query("SELECT 'key' AS kind, CAST(13 AS BIGINT) AS n, CAST(0 AS BIGINT) AS violations UNION ALL SELECT 'ref', 9, 0")
