@@ -18,6 +18,15 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 BLOCK_BYTES = 1 << 18
+#: What operators keep in a worker process from task to task, by name. Operators with large tasks call ``release``.
+held: dict = {}
+
+
+def release() -> None:
+    """Let go of other operators' tables in this worker process, so that they don't add up over the stages of a job."""
+    held.clear()
+
+
 U64 = np.uint64
 _M1, _M2 = U64(0xBF58476D1CE4E5B9), U64(0x94D049BB133111EB)
 _P = 0x9E3779B97F4A7C15 | 1

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weft.llm.common import U64, blocks, groups, mix, over_batches, shared_dir, shingles, stored, width, words
+from weft.llm.common import U64, blocks, groups, over_batches, release, shared_dir, shingles, stored, width, words
 from weft.llm.components import connected_components
 
 COORDS = 128
@@ -70,6 +70,7 @@ def signatures(docs: DataFrame) -> DataFrame:
     """doc_id, n (set size), rid (16-byte digest of the set, null if empty), sketch."""
 
     def run(batch):
+        release()
         ids = batch.column(0)
         for i, j, data, offs in blocks(batch.column(1)):
             s, sizes = _sets(data, offs)

@@ -32,6 +32,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from weft.llm.common import held
+
 TIERS = (512, 1024, 2048, 4096)
 
 
@@ -50,7 +52,7 @@ class Encoder:
     reaches its bound, so memory is bounded.
     """
 
-    def __init__(self, path: str, most: int = 1_500_000):
+    def __init__(self, path: str, most: int = 1_000_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -88,15 +90,11 @@ class Encoder:
             yield np.fromiter(chain.from_iterable(map(self.known.__getitem__, runs)), dtype="<u4")
 
 
-_encoders: dict[str, Encoder] = {}
-
-
 def encoder(path: str) -> Encoder:
     """This process's encoder of a file; worker processes keep it from task to task."""
-    if path not in _encoders:
-        _encoders.clear()
-        _encoders[path] = Encoder(path)
-    return _encoders[path]
+    if ("encoder", path) not in held:
+        held["encoder", path] = Encoder(path)
+    return held["encoder", path]
 
 
 class Packer:
