@@ -16,8 +16,8 @@ How the work is dealt out, without losing a match:
   Burrows-Wheeler order in steps of eight bytes, and the interleave of the shards is refined from the
   last bytes of the runs to the first, reading only the shards' transformed symbols. Runs that stay
   in one block to depth 50 are the repeated intervals; their least document stays.
-* An anchor that occurs in ``hot`` or more documents of some batch is hot: its runs travel one by one
-  under their own hash, so that no bucket gets more of a frequent phrase than one row a batch and run.
+* An anchor that occurs in a share of ``hot`` or more of some batch's documents (24 at least) is hot: its
+  runs travel one by one under their own hash, so that a frequent phrase is spread over the buckets.
 
 Memory: a batch and one bucket of packed contexts. The text is shuffled once, by row key, and that
 exchange serves both the contexts and the final cut.
@@ -36,18 +36,20 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weft.llm.common import U64, blocks, groups, mix, width
+from weft.llm.common import U64, blocks, groups, mix, release, width
 
 GRAM = 16
 _TABLE = np.random.default_rng(5).integers(1, 2**63, 256, dtype=np.uint64)
 _B = 0x9E3779B97F4A7C15
 #: An anchor's place told to a document (rows that repeat an id may be told one too many, which does no harm).
 _PLACE = np.dtype([("doc", "<i8"), ("code", "<i8")])
+_SEEN = np.dtype([("h1", "<i4"), ("h2", "<i8"), ("doc", "<i8"), ("pos", "<i8")])
+_HASH = np.dtype([("h", "<u8")])
 #: A context sent to a bucket: group, row key (id and text hash), first run's position, anchor's place in the context, bytes of it.
-_CONTEXT = np.dtype([("g", "<u8"), ("doc", "<i8"), ("th", "<i8"), ("pos", "<i4"), ("at", "<i2"), ("size", "<i4")])
+_CONTEXT = np.dtype([("g", "<u8"), ("doc", "<i8"), ("th", "<i8"), ("pos", "<i8"), ("at", "<i4"), ("size", "<i4")])
 #: Stands for a null id within the plan.
 _NONE = -(2**63)
-_SPAN = np.dtype([("doc", "<i8"), ("th", "<i8"), ("start", "<i4"), ("end", "<i4")])
+_SPAN = np.dtype([("doc", "<i8"), ("th", "<i8"), ("start", "<i8"), ("end", "<i8")])
 
 
 def gram_hashes(data: np.ndarray) -> np.ndarray:
@@ -83,83 +85,105 @@ def anchors(data: np.ndarray, offs: np.ndarray, span: int) -> tuple[np.ndarray,
     return text[ok[cut]], h[owner[cut]], owner[cut], ok[cut], ok[last]
 
 
-def _packed(rows: np.ndarray, bucket: np.ndarray, tails: list[bytes] | None = None):
-    """One (bucket, rows, tails) for each bucket."""
+def _parts(bucket: np.ndarray):
+    """(bucket, indices) of every bucket that occurs."""
     order = np.argsort(bucket, kind="stable")
     cuts = np.concatenate([[0], np.flatnonzero(np.diff(bucket[order])) + 1, [len(order)]])
     for i, j in zip(cuts[:-1], cuts[1:], strict=True):
         if j > i:
-            part = order[i:j]
-            yield int(bucket[part[0]]), rows[part].tobytes(), b"".join([tails[k] for k in part]) if tails is not None else b""
-
-
-_OUT = pa.schema([("bucket", pa.int32()), ("kind", pa.int8()), ("rows", pa.binary()), ("tails", pa.binary())])
-_OUT_DDL = "bucket int, kind byte, rows binary, tails binary"
+            yield int(bucket[order[i]]), order[i:j]
+
+
+def _packed(rows: np.ndarray, bucket: np.ndarray):
+    """(bucket, packed rows) of every bucket."""
+    for b, part in _parts(bucket):
+        yield b, _pack(rows[part])
+
+
+def _pack(rows: np.ndarray, tail: bytes = b"") -> bytes:
+    """Rows column by column in as few bytes as their ranges (or the steps of a rising column) need, and bytes after them, compressed."""
+    head, cols = [len(rows), len(tail)], []
+    for name in rows.dtype.names:
+        col = rows[name]
+        if col.dtype.kind == "u" and col.dtype.itemsize == 8:
+            low, kind = 0, 8
+        else:
+            low = int(col.min()) if len(col) else 0
+            col = col.astype(np.int64) - low
+            steps = np.diff(col, prepend=0)
+            rising = len(col) > 0 and int(steps.min()) >= 0
+            col = steps if rising else col
+            kind = next(k for k in (1, 2, 4, 8) if not len(col) or int(col.max()) < 1 << (8 * k - (k == 8)))
+            low, kind = low, -kind if rising else kind
+        head += [low, kind]
+        cols.append(col.astype(f"<u{abs(kind)}").tobytes())
+    raw = np.array(head, "<i8").tobytes() + b"".join(cols) + tail
+    return len(raw).to_bytes(8, "little") + _ZSTD.compress(raw, asbytes=True)
+
+
+def _unpack(packed: bytes, kind: np.dtype) -> tuple[np.ndarray, bytes]:
+    raw = _ZSTD.decompress(packed[8:], decompressed_size=int.from_bytes(packed[:8], "little"), asbytes=True)
+    head = np.frombuffer(raw, "<i8", 2 + 2 * len(kind.names)).tolist()
+    rows, at = np.empty(head[0], kind), 8 * len(head)
+    for k, name in enumerate(kind.names):
+        low, size = head[2 + 2 * k : 4 + 2 * k]
+        col = np.frombuffer(raw, f"<u{abs(size)}", head[0], at)
+        rows[name] = col if kind[name].kind == "u" and size == 8 else (np.cumsum(col.astype(np.int64)) if size < 0 else col.astype(np.int64)) + low
+        at += head[0] * abs(size)
+    return rows, raw[at : at + head[1]]
+
+
+_ZSTD = pa.Codec("zstd", compression_level=1)
+_OUT = pa.schema([("bucket", pa.int32()), ("kind", pa.int8()), ("rows", pa.binary())])
+_OUT_DDL = "bucket int, kind byte, rows binary"
 
 
 def _batch(items: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*items, strict=True), _OUT.types, strict=True)], schema=_OUT)
 
 
-def _planes(h: np.ndarray, doc: np.ndarray, pos: np.ndarray) -> bytes:
-    """Occurrences column by column: 56 bits of the hash, the id from the least one on, the position."""
-    low = int(doc.min()) if len(doc) else 0
-    far = doc - low
-    wide = bool(len(far)) and int(far.max()) >= 1 << 32
-    head = np.array([len(h), low, wide], "<i8").tobytes()
-    return head + b"".join([(h & U64(0xFFFFFFFF)).astype("<u4").tobytes(), ((h >> U64(32)) & U64(0xFFFF)).astype("<u2").tobytes(), ((h >> U64(48)) & U64(0xFF)).astype("u1").tobytes(), far.astype("<i8" if wide else "<u4").tobytes(), (pos & 0xFFFF).astype("<u2").tobytes(), (pos >> 16).astype("<u2").tobytes()])
-
-
-def _unplanes(raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    n, low, wide = np.frombuffer(raw, "<i8", 3).tolist()
-    at, cols = 24, []
-    for kind in ("<u4", "<u2", "u1", "<i8" if wide else "<u4", "<u2", "<u2"):
-        cols.append(np.frombuffer(raw, kind, n, at))
-        at += n * np.dtype(kind).itemsize
-    h = cols[0].astype(U64) | (cols[1].astype(U64) << U64(32)) | (cols[2].astype(U64) << U64(48))
-    return h, cols[3].astype(np.int64) + low, cols[4].astype(np.int64) | (cols[5].astype(np.int64) << 16)
-
-
-def _scan(span: int, buckets: int, parts: int, hot: int):
+def _scan(span: int, buckets: int, hot: float):
     """Batches of (doc_id, th, text) to packed anchors: kind 0 in one document of the batch, 1 in more, 2 hashes of hot ones,
     3 places of hot ones, which pass through."""
 
     def run(batches):
+        release()
         for batch in batches:
             ids = batch.column(0).to_numpy(zero_copy_only=False)
             hs, ds, ps = [], [], []
             for i, _, data, offs in blocks(batch.column(2)):
                 t, h, pos, _, _ = anchors(data, offs, span)
-                hs.append(h & U64(0x00FFFFFFFFFFFFFF))
+                hs.append(h)
                 ds.append(ids[t + i])
                 ps.append(pos - offs[t])
             h, doc, pos = np.concatenate(hs), np.concatenate(ds), np.concatenate(ps)
             if not len(h):
                 continue
-            bucket = (h % U64(buckets)).astype(np.int64)
+            bucket = ((h >> U64(32)) % U64(buckets)).astype(np.int64)
+            h = h & U64(0xFFFFFFFFFFFF)  # 48 bits and those of the bucket: a false match only costs a look
             order = np.argsort(h, kind="stable")
             h, doc, pos, bucket = h[order], doc[order], pos[order], bucket[order]
             new = np.concatenate([[True], h[1:] != h[:-1]])
             start = np.flatnonzero(new)
             size = np.diff(np.concatenate([start, [len(h)]]))
             many = np.minimum.reduceat(doc, start) < np.maximum.reduceat(doc, start)
-            heat = np.add.reduceat((~new & np.concatenate([[False], doc[1:] != doc[:-1]])).astype(np.int64), start) + 1 >= hot
+            heat = np.add.reduceat((~new & np.concatenate([[False], doc[1:] != doc[:-1]])).astype(np.int64), start) + 1 >= max(24, hot * batch.num_rows)
             kind = np.repeat(many + 1 * (many & heat), size)
             out = []
             for k in (0, 1):
                 at = np.flatnonzero(kind == k)
-                at = at[np.argsort(bucket[at], kind="stable")]
-                cuts = np.concatenate([[0], np.flatnonzero(np.diff(bucket[at])) + 1, [len(at)]])
-                for i, j in zip(cuts[:-1], cuts[1:], strict=True):
-                    if j > i:
-                        x = at[i:j]
-                        out.append((int(bucket[x[0]]), k, _planes(h[x], doc[x], pos[x]), b""))
+                at = at[np.lexsort((pos[at], doc[at]))]
+                seen = np.zeros(len(at), _SEEN)
+                seen["h1"], seen["h2"], seen["doc"], seen["pos"] = h[at] >> U64(32), h[at] & U64(0xFFFFFFFF), doc[at], pos[at]
+                out += [(b, k, r) for b, r in _packed(seen, bucket[at])]
             warm = start[many & heat]
-            out += [(b, 2, r, b"") for b, r, _ in _packed(h[warm], bucket[warm])]
+            heated = np.zeros(len(warm), _HASH)
+            heated["h"] = h[warm]
+            out += [(b, 2, r) for b, r in _packed(heated, bucket[warm])]
             at = np.flatnonzero(kind == 2)
             place = np.zeros(len(at), _PLACE)
             place["doc"], place["code"] = doc[at], pos[at] * 2 + 1
-            out += [(b, 3, r, b"") for b, r, _ in _packed(place, place["doc"] % buckets)]
+            out += [(b, 3, r) for b, r in _packed(place, place["doc"] % buckets)]
             yield _batch(out)
 
     return run
@@ -171,12 +195,13 @@ def _answer(parts: int):
     def run(batches):
         for group in groups(batches, "bucket"):
             kinds, raws = group.column("kind").to_pylist(), group.column("rows").to_pylist()
-            places = [np.frombuffer(r, _PLACE) for k, r in zip(kinds, raws, strict=True) if k == 3]
-            warm = np.unique(np.concatenate([np.zeros(0, U64), *[np.frombuffer(r, "<u8") for k, r in zip(kinds, raws, strict=True) if k == 2]]))
-            cols = [(*_unplanes(r), k) for k, r in zip(kinds, raws, strict=True) if k < 2]
+            places = [_unpack(r, _PLACE)[0] for k, r in zip(kinds, raws, strict=True) if k == 3]
+            warm = np.unique(np.concatenate([np.zeros(0, U64), *[_unpack(r, _HASH)[0]["h"] for k, r in zip(kinds, raws, strict=True) if k == 2]]))
+            cols = [(_unpack(r, _SEEN)[0], k) for k, r in zip(kinds, raws, strict=True) if k < 2]
             if cols:
-                h, doc, pos = (np.concatenate([c[x] for c in cols]) for x in range(3))
-                told = np.concatenate([np.full(len(c[0]), c[3], np.int8) for c in cols])
+                seen = np.concatenate([c for c, _ in cols])
+                h, doc, pos = (seen["h1"].astype(U64) << U64(32)) | seen["h2"].astype(U64), seen["doc"], seen["pos"]
+                told = np.concatenate([np.full(len(c), k, np.int8) for c, k in cols])
                 order = np.argsort(h, kind="stable")
                 h, doc, pos, told = h[order], doc[order], pos[order], told[order]
                 start = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
@@ -189,7 +214,7 @@ def _answer(parts: int):
                 places.append(found)
             rows = np.concatenate(places) if places else np.zeros(0, _PLACE)
             if len(rows):
-                yield _batch([(b, 0, r, b"") for b, r, _ in _packed(rows, rows["doc"] % parts)])
+                yield _batch([(b, 0, r) for b, r in _packed(rows, rows["doc"] % parts)])
 
     return run
 
@@ -199,7 +224,7 @@ def _by_row(kind: np.dtype, keys: tuple[str, ...], values: tuple[str, ...], name
 
     def run(batches):
         for group in groups(batches, "bucket"):
-            rows = np.frombuffer(b"".join(group.column("rows").to_pylist()), kind)
+            rows = np.concatenate([_unpack(r, kind)[0] for r in group.column("rows").to_pylist()])
             rows = rows[np.lexsort([rows[k] for k in reversed(keys)])]
             new = np.zeros(len(rows), bool)
             new[0] = True
@@ -239,7 +264,6 @@ def _contexts(span: int, buckets: int):
             rows, tails = [], []
             for i, j, data, offs in blocks(batch.column(2)):
                 t, h, pos, first, last = anchors(data, offs, span)
-                h &= U64(0x00FFFFFFFFFFFFFF)
                 told = [np.frombuffer(places[k], "<i8") for k in range(i, j)]
                 local = np.concatenate([x // 2 + offs[k] for k, x in enumerate(told)])
                 heat = np.concatenate([x & 1 for x in told])
@@ -273,10 +297,11 @@ def _contexts(span: int, buckets: int):
                 continue
             rows = np.concatenate(rows)
             stay, spans = _least(rows, tails)
-            rows, tails = rows[stay], [tails[k] for k in stay]
-            out = [(b, 0, r, x) for b, r, x in _packed(rows, (rows["g"] % U64(buckets)).astype(np.int64), tails)]
+            stay = stay[np.argsort(rows["doc"][stay], kind="stable")]
+            rows, tails = rows[stay], [tails[k] for k in stay.tolist()]
+            out = [(b, 0, _pack(rows[part], b"".join([tails[k] for k in part.tolist()]))) for b, part in _parts((rows["g"] % U64(buckets)).astype(np.int64))]
             spans = _joined_spans(spans)
-            out += [(b, 1, r, x) for b, r, x in _packed(spans, spans["doc"] % buckets)]
+            out += [(b, 1, r) for b, r in _packed(spans, spans["doc"] % buckets)]
             yield _batch(out)
 
     return run
@@ -393,9 +418,9 @@ def _resolve(span: int, parts: int, shard_runs: int):
     def run(batches):
         for group in groups(batches, "bucket"):
             kinds = group.column("kind").to_numpy()
-            raws, ends = group.column("rows").to_pylist(), group.column("tails").to_pylist()
-            spans = [np.frombuffer(r, _SPAN) for k, r in zip(kinds, raws, strict=True) if k == 1]
-            packs = [(np.frombuffer(r, _CONTEXT), x) for k, r, x in zip(kinds, raws, ends, strict=True) if k == 0]
+            raws = group.column("rows").to_pylist()
+            spans = [_unpack(r, _SPAN)[0] for k, r in zip(kinds, raws, strict=True) if k == 1]
+            packs = [_unpack(r, _CONTEXT) for k, r in zip(kinds, raws, strict=True) if k == 0]
             if packs:
                 rows = np.concatenate([p[0] for p in packs])
                 tails = []
@@ -408,7 +433,7 @@ def _resolve(span: int, parts: int, shard_runs: int):
                 spans.append(_merged(rows, tails, alive(rows, tails)))
             found = _joined_spans(np.concatenate(spans))
             if len(found):
-                yield _batch([(b, 0, r, b"") for b, r, _ in _packed(found, found["doc"] % parts)])
+                yield _batch([(b, 0, r) for b, r in _packed(found, found["doc"] % parts)])
 
     def _merged(rows, tails, live) -> np.ndarray:
         if not live:
@@ -477,23 +502,23 @@ def _cut(texts: bool):
     return run
 
 
-def remove_repeats(docs: DataFrame, span: int = 50, texts: bool = False, hot: int = 24, shard_runs: int = 1 << 18, keep: tuple[str, ...] = ()) -> DataFrame:
+def remove_repeats(docs: DataFrame, span: int = 50, texts: bool = False, hot: float = 1 / 32, shard_runs: int = 1 << 18, keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans and kept_sha256 (or with ``texts`` the remaining text, cut bytes of a
     broken character dropped), then the columns in ``keep``; one row per row of docs."""
     spark = docs.sparkSession
     parts = width(spark)
-    buckets = 8 * parts
+    buckets = 2 * parts
     text = F.col("text").cast("string")
     # keys that can't be null: then no null filter is pushed below the exchange of the texts, and both of its uses share it
     key = F.coalesce(F.col("doc_id").cast("long"), F.lit(_NONE))
-    rows = docs.select(key.alias("doc_id"), F.coalesce(F.xxhash64(text), F.lit(0)).alias("th"), text.alias("text"), *[F.col(c) for c in keep])
+    rows = docs.select(key.alias("doc_id"), F.pmod(F.xxhash64(text), F.lit(1 << 32)).alias("th"), text.alias("text"), *[F.col(c) for c in keep])
     plain = rows.select("doc_id", "th", "text").where((F.col("doc_id") != _NONE) & F.col("text").isNotNull())
     dealt = rows.repartition(parts, "doc_id")
 
     def exchanged(df: DataFrame) -> DataFrame:
         return df.repartition(parts, "bucket").sortWithinPartitions("bucket")
 
-    answers = exchanged(exchanged(plain.mapInArrow(_scan(span, buckets, parts, hot), _OUT_DDL)).mapInArrow(_answer(parts), _OUT_DDL))
+    answers = exchanged(exchanged(plain.mapInArrow(_scan(span, buckets, hot), _OUT_DDL)).mapInArrow(_answer(parts), _OUT_DDL))
     places = answers.mapInArrow(_by_row(_PLACE, ("doc",), ("code",), ["doc_id", "places"]), "doc_id long, places binary")
     contexts = dealt.join(places, "doc_id").select("doc_id", "th", "text", "places", *keep).mapInArrow(_contexts(span, buckets), _OUT_DDL)
     resolved = exchanged(exchanged(contexts).mapInArrow(_resolve(span, parts, shard_runs), _OUT_DDL))
