@@ -26,15 +26,22 @@ def term(name: str, args: list[Column]) -> Column:
     return F.concat(F.lit(name + "("), *[encoded(a) for a in args], F.lit(")"))
 
 
-def skolem(name: str, args: list[Column], encoding: str = "digest") -> Column:
-    """encoding: ``digest`` (32 hexadecimal digits), ``binary`` (16 bytes), ``term`` or ``bare``."""
+def skolem(name: str, args: list[Column], encoding: str = "digest", inside: Column | None = None) -> Column:
+    """encoding: ``digest`` (32 hexadecimal digits), ``binary`` (16 bytes), ``term`` or ``bare``. ``inside`` is an enclosing
+    set's identifier that comes before the arguments: a digest is never null and has 32 bytes, so it is encoded
+    without looking at it, and nested identifiers grow in proportion to their depth."""
+    if inside is not None and encoding == "digest":
+        return F.md5(F.concat(F.lit(name + "(V32:"), inside, *[encoded(a) for a in args], F.lit(")")))
+    args = args if inside is None else [inside, *args]
     if encoding == "bare":
         return F.concat(*[canonical(a) for a in args])
     text = term(name, args)
     return text if encoding == "term" else F.unhex(F.md5(text)) if encoding == "binary" else F.md5(text)
 
 
-def sql_skolem(name: str, args: list[str]) -> str:
+def sql_skolem(name: str, args: list[str], inside: str = "") -> str:
     """The digest as SQL text."""
     parts = [f"CASE WHEN {a} IS NULL THEN 'N' ELSE concat('V', CAST(octet_length(CAST({a} AS STRING)) AS STRING), ':', CAST({a} AS STRING)) END" for a in args]
+    if inside:
+        parts.insert(0, f"concat('V32:', {inside})")
     return f"md5(concat('{name}(', {', '.join([*parts, chr(39) + ')' + chr(39)])}))"

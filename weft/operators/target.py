@@ -63,16 +63,16 @@ def shred(graph: QueryGraph, sources: dict[str, DataFrame], encoding: str = "dig
                 node = graph.nodes[m.t.vars[u].set_path]
                 cols = element_columns(graph, m, u)
                 own = key_only_arguments(node.key if by_key else None, list(node.atoms))
-                args = ([inside] if inside is not None else []) + [cols[atom_name(a)] for a in own]
+                args = [cols[atom_name(a)] for a in own]
                 if u == v:
-                    ids = [skolem("/".join(c), args, encoding).alias(child_name(node.path, c)) for c in node.children]
+                    ids = [skolem("/".join(c), args, encoding, inside).alias(child_name(node.path, c)) for c in node.children]
                     head = [inside.alias("in_set")] if inside is not None else []
                     plain = {t.args[0] for u2 in lineage(m, v) for a in graph.nodes[m.t.vars[u2].set_path].atoms if (t := m.value(u2, a)) and t.sql == "{0}"}
                     unique.setdefault(node.path, []).append(trust_keys and distinct_is_needless(m, plain))
                     parts.setdefault(node.path, []).append(df.select(*head, *[c.alias(k) for k, c in cols.items()], *ids))
                 else:
                     nxt = m.t.vars[lineage(m, v)[lineage(m, v).index(u) + 1]].set_path
-                    inside = skolem("/".join(nxt), args, encoding)
+                    inside = skolem("/".join(nxt), args, encoding, inside)
     return {p: dfs[0] if unique[p] == [True] else reduce(DataFrame.unionByName, dfs).distinct() for p, dfs in parts.items()}
 
 

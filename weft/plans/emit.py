@@ -81,12 +81,12 @@ def _blocks_sql(graph: QueryGraph) -> tuple[list[str], dict[Path, str]]:
             for n, u in enumerate(chain):
                 node = graph.nodes[m.t.vars[u].set_path]
                 vals = {a: f"CAST({_sql_value(t) if (t := m.value(u, a)) else 'NULL'} AS {graph.target.at((*node.path, *a)).type})" for a in node.atoms}
-                args = ([inside] if inside else []) + list(vals.values())
+                args = list(vals.values())
                 if u == v:
-                    cols = ([f"{inside} AS in_set"] if inside else []) + [f"{x} AS `{atom_name(a)}`" for a, x in vals.items()] + [f"{sql_skolem('/'.join(c), args)} AS `{child_name(node.path, c)}`" for c in node.children]
+                    cols = ([f"{inside} AS in_set"] if inside else []) + [f"{x} AS `{atom_name(a)}`" for a, x in vals.items()] + [f"{sql_skolem('/'.join(c), args, inside)} AS `{child_name(node.path, c)}`" for c in node.children]
                     parts.setdefault(var.set_path, []).append(f"SELECT {', '.join(cols)} FROM src{k}")
                 else:
-                    inside = sql_skolem("/".join(m.t.vars[chain[n + 1]].set_path), args)
+                    inside = sql_skolem("/".join(m.t.vars[chain[n + 1]].set_path), args, inside)
     names = {}
     for n, (p, selects) in enumerate(parts.items()):
         names[p] = f"block{n}"
