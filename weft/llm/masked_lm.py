@@ -1,11 +1,16 @@
 """Masked pseudo-likelihood scoring with a bidirectional window network (operator 6).
 
-Tokens are words (bytes between blanks, lower case), numbered by their frequency over all documents:
-the ``VOCAB - 1`` most frequent hash buckets have numbers of their own, the rest share one. The
-network predicts every token from its two neighbours on either side: the neighbours' vectors (one table
-for each place) are added, squashed, and read by a softmax in two steps, first over clusters of numbers, then
-within the cluster. A text's score is the sum of the log-probabilities of its tokens, each with the token
-itself masked; the mean is given beside it.
+Words are the bytes between blanks, lower case. The ``LISTED`` most frequent words of all documents (counted by
+64-bit hash) are tokens with numbers of their own. Every other word is a mark and its bytes: the vocabulary
+is open, and no two texts that differ in their lower-cased words have the same tokens.
+
+The network predicts every listed word or mark from its two neighbours of that kind on either side: the neighbours'
+vectors (one table for each place) are added, squashed, and read by a softmax in two steps, first over clusters
+of numbers, then within the cluster. The bytes behind a mark are scored by a count model of all unlisted words of
+the corpus: every byte, and the word's end, given the byte before it. Its counts hold every word that is scored,
+so no event has probability 0, and the probabilities of all unlisted words add up to that of the mark. A text's score
+is the sum of the log-probabilities of its tokens; the mean over its tokens is given beside it. As neighbours, unlisted
+words share the vector of the mark.
 
 Training is data-parallel: in each round every task starts from the common weights, learns from its share
 of the documents (one in ``one_in`` by hash of the id: a share that grows with the corpus), and the weights
@@ -24,20 +29,21 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weft.llm.common import U64, blocks, groups, over_batches, words
+from weft.llm.common import _LOWER, U64, blocks, groups, over_batches, words
 
-BUCKETS = 1 << 16
 VOCAB, CLUSTERS, DIM = 1024, 32, 16
+#: Numbers below LISTED are words, MARK stands before a spelled word, and those from BYTES on are its bytes.
+MARK = LISTED = VOCAB - 257
+BYTES = VOCAB - 256
+#: Bytes and, as the last, a word's start (row) or end (column).
+SYMBOLS = 257
+HELD_WORDS = 1 << 20
+SLOT_BITS = 17
 PLACES = (-2, -1, 1, 2)
 PARTS = 8
 SIZE = len(PLACES) * (VOCAB + 1) * DIM + DIM * CLUSTERS + CLUSTERS + CLUSTERS * DIM * (VOCAB // CLUSTERS) + VOCAB
 
 
-def bucket_counts(data: np.ndarray, offs: np.ndarray) -> np.ndarray:
-    h, _, _, _ = words(data, offs)
-    return np.bincount((h % U64(BUCKETS)).astype(np.int64), minlength=BUCKETS)
-
-
 def _added(df: DataFrame, kind: str) -> DataFrame:
     """Sum of the binary arrays of each part."""
 
@@ -78,25 +84,128 @@ def _once_a_task(df: DataFrame, start, step, schema: str) -> DataFrame:
     return df.mapInArrow(run, schema)
 
 
-def vocabulary(texts: DataFrame) -> np.ndarray:
-    """Number of every hash bucket, by its count over all documents: frequent ones first, rare ones share the last."""
+class Vocabulary:
+    """Hashes of the listed words by number, in a table without clashes."""
+
+    def __init__(self, hashes: np.ndarray):
+        self.hashes = np.append(hashes.astype(U64), U64(0))
+        rng, bits, tries = np.random.default_rng(5), SLOT_BITS, 0
+        while True:
+            self.factor, self.shift = U64(int(rng.integers(1, 1 << 63)) * 2 + 1), U64(64 - bits)
+            at = self._slots(self.hashes[:-1])
+            if len(np.unique(at)) == len(at):
+                break
+            tries += 1
+            bits += tries % 64 == 0
+        self.slot = np.full(1 << bits, len(at), np.int16)
+        self.slot[at] = np.arange(len(at))
+
+    def _slots(self, h: np.ndarray) -> np.ndarray:
+        return ((h * self.factor) >> self.shift).astype(np.int64)
+
+    def numbers(self, h: np.ndarray) -> np.ndarray:
+        """Numbers of listed words, MARK for others."""
+        k = self.slot[self._slots(h)]
+        return np.where((self.hashes[k] == h) & (k < len(self.hashes) - 1), k, MARK).astype(np.int32)
+
+
+def _word_counts(batches):
+    """(hash, count) of the words of a task's texts; some words more than once where a task has very many."""
+    hashes, counts, held = [], [], 0
+
+    def merged():
+        h, n = np.concatenate(hashes), np.concatenate(counts)
+        order = np.argsort(h, kind="stable")
+        h, n = h[order], n[order]
+        first = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
+        return h[first], np.add.reduceat(n, first)
+
+    def out(h, n):
+        for i in range(0, len(h), 1 << 16):
+            yield pa.RecordBatch.from_arrays([pa.array(h[i : i + (1 << 16)].view(np.int64)), pa.array(n[i : i + (1 << 16)])], names=["word", "n"])
+
+    for b in batches:
+        for _, _, data, offs in blocks(b.column(0)):
+            h, n = np.unique(words(data, offs)[0], return_counts=True)
+            hashes.append(h)
+            counts.append(n.astype(np.int64))
+            held += len(h)
+            if held > 2 * HELD_WORDS:
+                h, n = merged()
+                if len(h) > HELD_WORDS:
+                    yield from out(h, n)
+                    h, n = h[:0], n[:0]
+                hashes, counts, held = [h], [n], len(h)
+    if held:
+        yield from out(*merged())
+
+
+def vocabulary(texts: DataFrame) -> Vocabulary:
+    """The most frequent words over all documents, frequent ones first."""
+    counts = texts.mapInArrow(_word_counts, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    top = counts.orderBy(F.desc("n"), "word").limit(LISTED).collect()
+    return Vocabulary(np.array([r.word for r in top], np.int64).view(U64))
+
+
+def listed(data: np.ndarray, offs: np.ndarray, number: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(numbers of the words, MARK for unlisted ones; counts of words by text; starts and ends of the unlisted ones)"""
+    h, counts, starts, ends = words(data, offs)
+    t = number.numbers(h)
+    spelled = t == MARK
+    return t, counts, starts[spelled], ends[spelled]
+
+
+def token_counts(offs: np.ndarray, counts: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    text = np.searchsorted(offs, starts, side="right") - 1
+    return counts + np.bincount(text, ends - starts, len(counts)).astype(np.int64)
+
+
+def tokens(data: np.ndarray, offs: np.ndarray, number: Vocabulary) -> tuple[np.ndarray, np.ndarray]:
+    """(token numbers, counts by text)"""
+    t, counts, starts, ends = listed(data, offs, number)
+    size = np.ones(len(t), np.int64)
+    size[t == MARK] += ends - starts
+    first = np.cumsum(size) - size
+    out = np.zeros(int(size.sum()), np.int32)
+    out[first] = t
+    many = ends - starts
+    step = np.arange(int(many.sum())) - np.repeat(np.cumsum(many) - many, many)
+    out[np.repeat(first[t == MARK] + 1, many) + step] = BYTES + _LOWER[data[np.repeat(starts, many) + step]].astype(np.int32)
+    return out, token_counts(offs, counts, starts, ends)
+
+
+def spelling_counts(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Counts of (symbol before, symbol) in words, flat."""
+    low = _LOWER[data].astype(np.int64)
+    inside = np.zeros(len(data) + 1, np.int8)
+    inside[starts + 1] += 1
+    inside[ends] -= 1
+    at = np.flatnonzero(np.cumsum(inside[:-1], dtype=np.int8))
+    keys = (low[at - 1] * SYMBOLS + low[at], (SYMBOLS - 1) * SYMBOLS + low[starts], low[ends - 1] * SYMBOLS + SYMBOLS - 1)
+    return sum(np.bincount(k, minlength=SYMBOLS * SYMBOLS) for k in keys)
+
+
+def spelling(texts: DataFrame, number: Vocabulary) -> np.ndarray:
+    """Log-probabilities [symbol before, symbol] in the unlisted words of all documents; 0 where none has it."""
 
     def step(state, batch):
         for _, _, data, offs in blocks(batch.column(0)):
-            state["x"] += bucket_counts(data, offs)
+            _, _, starts, ends = listed(data, offs, number)
+            state["x"] += spelling_counts(data, starts, ends)
 
-    counts = _collected(_added(_once_a_task(texts, lambda: {"x": np.zeros(BUCKETS, np.int64)}, step, "part int, raw binary"), "<i8"), "<i8")
-    number = np.full(BUCKETS, VOCAB - 1, np.int32)
-    if len(counts):
-        top = np.argsort(-counts, kind="stable")[: VOCAB - 1]
-        number[top[counts[top] > 0]] = np.arange(int((counts[top] > 0).sum()))
-    return number
+    size = SYMBOLS * SYMBOLS
+    counts = _collected(_added(_once_a_task(texts, lambda: {"x": np.zeros(size, np.int64)}, step, "part int, raw binary"), "<i8"), "<i8")
+    n = (counts if len(counts) else np.zeros(size)).reshape(SYMBOLS, SYMBOLS).astype(np.float64)
+    with np.errstate(divide="ignore", invalid="ignore"):
+        return np.where(n > 0, np.log(n / n.sum(axis=1, keepdims=True)), 0.0)
 
 
-def tokens(data: np.ndarray, offs: np.ndarray, number: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(token numbers, counts by text)"""
-    h, counts, _, _ = words(data, offs)
-    return number[(h % U64(BUCKETS)).astype(np.int64)], counts
+def spelled(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, table: np.ndarray) -> np.ndarray:
+    """Log-probability of every word's bytes and end."""
+    low = _LOWER[data].astype(np.int64)
+    total = np.zeros(len(low))
+    np.cumsum(table.ravel()[low[:-1] * SYMBOLS + low[1:]], out=total[1:])
+    return table[SYMBOLS - 1][low[starts]] + (total[ends - 1] - total[starts]) + table[low[ends - 1], SYMBOLS - 1]
 
 
 class Network:
@@ -110,7 +219,12 @@ class Network:
 
     @staticmethod
     def start(seed: int = 3) -> np.ndarray:
-        return (np.random.default_rng(seed).standard_normal(SIZE) * 0.05).astype(np.float32)
+        flat = (np.random.default_rng(seed).standard_normal(SIZE) * 0.05).astype(np.float32)
+        # bytes are not the network's to predict
+        bias = Network(flat).leaf_bias
+        number = np.arange(BYTES, VOCAB)
+        bias[number % CLUSTERS, number // CLUSTERS] = -50
+        return flat
 
     @staticmethod
     def contexts(t: np.ndarray, counts: np.ndarray) -> np.ndarray:
@@ -140,7 +254,7 @@ class Network:
     def log_probs(self, t: np.ndarray, c: np.ndarray) -> np.ndarray:
         h = self.hidden(c)
         out = np.log(self._softmax(h @ self.top + self.top_bias)[np.arange(len(t)), t % CLUSTERS] + 1e-12)
-        order = np.argsort(t % CLUSTERS, kind="stable")
+        order = np.argsort((t % CLUSTERS).astype(np.uint8), kind="stable")
         ends = np.searchsorted((t % CLUSTERS)[order], np.arange(CLUSTERS + 1))
         for k in range(CLUSTERS):
             at = order[ends[k] : ends[k + 1]]
@@ -157,7 +271,7 @@ class Network:
         gh = g @ self.top.T
         self.top += rate * (h.T @ g) / n
         self.top_bias += rate * g.mean(axis=0)
-        order = np.argsort(t % CLUSTERS, kind="stable")
+        order = np.argsort((t % CLUSTERS).astype(np.uint8), kind="stable")
         ends = np.searchsorted((t % CLUSTERS)[order], np.arange(CLUSTERS + 1))
         for k in range(CLUSTERS):
             at = order[ends[k] : ends[k + 1]]
@@ -170,7 +284,7 @@ class Network:
         gh *= 1 - h * h
         for k in range(len(PLACES)):
             # rows that share a neighbour add up; frequent words take the mean of a few, so that steps stay bounded
-            order = np.argsort(c[k], kind="stable")
+            order = np.argsort(c[k].astype(np.int16), kind="stable")
             key = c[k][order]
             first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
             total = np.add.reduceat(gh[order], first, axis=0)
@@ -178,7 +292,7 @@ class Network:
             self.near[k][key[first]] += rate * total / np.maximum(many, 32)[:, None]
 
 
-def train(texts: DataFrame, number: np.ndarray, rounds: int = 2, rate: float = 1.0, batch_tokens: int = 4096) -> np.ndarray:
+def train(texts: DataFrame, number: Vocabulary, rounds: int = 2, rate: float = 1.0, batch_tokens: int = 4096) -> np.ndarray:
     """Weights after some rounds of local learning and averaging."""
     flat = Network.start()
     for k in range(rounds):
@@ -190,7 +304,7 @@ def train(texts: DataFrame, number: np.ndarray, rounds: int = 2, rate: float = 1
         def step(state, batch, k=k):
             net = Network(state["flat"])
             for _, _, data, offs in blocks(batch.column(0)):
-                t, counts = tokens(data, offs, number)
+                t, counts, _, _ = listed(data, offs, number)
                 c = Network.contexts(t, counts)
                 for i in range(0, len(t), batch_tokens):
                     net.learn(t[i : i + batch_tokens], c[:, i : i + batch_tokens], rate / (1 + k))
@@ -206,18 +320,22 @@ def train(texts: DataFrame, number: np.ndarray, rounds: int = 2, rate: float = 1
 def pseudo_likelihood(docs: DataFrame, one_in: int = 8, rounds: int = 2) -> DataFrame:
     """doc_id, n_tokens, log_likelihood, mean_log_likelihood; one row per row of docs."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    number = vocabulary(rows.select("text").where("text is not null"))
+    texts = rows.select("text").where("text is not null")
+    number = vocabulary(texts)
+    table = spelling(texts, number)
     share = rows.where((F.pmod(F.xxhash64("doc_id"), F.lit(one_in)) == 0) & F.col("text").isNotNull() & F.col("doc_id").isNotNull()).select("text")
     flat = train(share, number, rounds)
 
     def run(batch):
         net = Network(flat)
         for i, j, data, offs in blocks(batch.column(1)):
-            t, counts = tokens(data, offs, number)
+            t, counts, starts, ends = listed(data, offs, number)
             total = np.zeros(j - i)
             if len(t):
-                text = np.repeat(np.arange(j - i), counts)
-                total = np.bincount(text, net.log_probs(t, Network.contexts(t, counts)), j - i)
+                x = net.log_probs(t, Network.contexts(t, counts)).astype(np.float64)
+                x[t == MARK] += spelled(data, starts, ends, table)
+                total = np.bincount(np.repeat(np.arange(j - i), counts), x, j - i)
+            counts = token_counts(offs, counts, starts, ends)
             yield {"doc_id": batch.column(0).slice(i, j - i), "n_tokens": counts, "log_likelihood": total, "mean_log_likelihood": [x / n if n else None for x, n in zip(total.tolist(), counts.tolist(), strict=True)]}
 
     return over_batches(rows, run, "doc_id long, n_tokens long, log_likelihood double, mean_log_likelihood double")
