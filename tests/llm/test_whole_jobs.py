@@ -38,3 +38,24 @@ def test_unlisted_words_have_scores_of_their_own(spark):
         return sum(math.log(pairs[a, b] / before[a]) for a, b in zip([256, *w], [*w, 256]))
 
     assert math.isclose(got[10] - got[12], spelled(b"banana") - spelled(b"xq#7"), abs_tol=1e-4)
+
+
+def test_registered_masked_query_trains_on_every_document(spark, tmp_path):
+    """Before, seven of eight documents never trained the network of the registered query, and null ids none."""
+    from weft.llm import queries
+
+    rows = [(k, f"alpha beta w{k} gamma") for k in range(12)] + [(None, "alpha beta gamma delta")]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    trained = []
+    whole = masked_lm.train
+
+    def watched(texts, *args, **kwargs):
+        trained.extend(r.text for r in texts.collect())
+        return whole(texts, *args, **kwargs)
+
+    masked_lm.train = watched
+    try:
+        got = queries.queries()["op6_masked_pseudo_likelihood"](spark, str(tmp_path)).collect()
+    finally:
+        masked_lm.train = whole
+    assert len(got) == len(rows) and sorted(trained) == sorted(t for _, t in rows)

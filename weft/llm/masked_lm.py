@@ -12,14 +12,14 @@ so no event has probability 0, and the probabilities of all unlisted words add u
 is the sum of the log-probabilities of its tokens; the mean over its tokens is given beside it. As neighbours, unlisted
 words share the vector of the mark.
 
-Training is data-parallel: in each round every task starts from the common weights, learns from its share
-of the documents (one in ``one_in`` by hash of the id: a share that grows with the corpus), and the weights
-are averaged by the number of tokens. Counts and weights are added up in parts by key, so what meets in one
+Training is data-parallel: in each round every task starts from the common weights, learns from all of its
+documents, and the weights are averaged by the number of words. A caller may ask for one document in
+``one_in`` (by hash of the id) instead; the registered query does not. Counts and weights are added up in parts by key, so what meets in one
 task does not grow with the corpus; the driver gets one set of weights (some 0.4 MB).
 
 Edge cases: null and blank texts have score 0, no tokens and a null mean; neighbours beyond a text's ends
-are a fixed mark; repeated rows get equal scores; a null doc_id is scored and never in the training
-share; other columns are ignored; an empty table gives an empty result.
+are a fixed mark; repeated rows get equal scores; a null doc_id is scored and trained on like others
+(never in a share of one in several); other columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -41,6 +41,8 @@ HELD_WORDS = 1 << 20
 SLOT_BITS = 17
 PLACES = (-2, -1, 1, 2)
 PARTS = 8
+#: Words scored at a time: their tables stay in the cache.
+SCORED = 8192
 SIZE = len(PLACES) * (VOCAB + 1) * DIM + DIM * CLUSTERS + CLUSTERS + CLUSTERS * DIM * (VOCAB // CLUSTERS) + VOCAB
 
 
@@ -247,40 +249,54 @@ class Network:
         return np.tanh(x)
 
     @staticmethod
-    def _softmax(x: np.ndarray) -> np.ndarray:
-        x = np.exp(x - x.max(axis=1, keepdims=True))
-        return x / x.sum(axis=1, keepdims=True)
+    def _exps(x: np.ndarray) -> np.ndarray:
+        """Numbers in proportion to the softmax of every column, in place (reductions over rows are the fast ones)."""
+        x -= x.max(axis=0)
+        return np.exp(x, out=x)
+
+    def _read(self, h: np.ndarray, weights: np.ndarray, bias: np.ndarray) -> np.ndarray:
+        return self._exps(weights.T @ h.T + bias[:, None])
+
+    @staticmethod
+    def _by_cluster(t: np.ndarray):
+        key = (t % CLUSTERS).astype(np.uint8)
+        order = np.argsort(key, kind="stable")
+        ends = np.searchsorted(key[order], np.arange(CLUSTERS + 1))
+        return ((k, order[ends[k] : ends[k + 1]]) for k in range(CLUSTERS) if ends[k] < ends[k + 1])
 
     def log_probs(self, t: np.ndarray, c: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(t), np.float32)
+        for i in range(0, len(t), SCORED):
+            out[i : i + SCORED] = self._log_probs(t[i : i + SCORED], c[:, i : i + SCORED])
+        return out
+
+    def _log_probs(self, t: np.ndarray, c: np.ndarray) -> np.ndarray:
         h = self.hidden(c)
-        out = np.log(self._softmax(h @ self.top + self.top_bias)[np.arange(len(t)), t % CLUSTERS] + 1e-12)
-        order = np.argsort((t % CLUSTERS).astype(np.uint8), kind="stable")
-        ends = np.searchsorted((t % CLUSTERS)[order], np.arange(CLUSTERS + 1))
-        for k in range(CLUSTERS):
-            at = order[ends[k] : ends[k + 1]]
-            if len(at):
-                out[at] += np.log(self._softmax(h[at] @ self.leaf[k] + self.leaf_bias[k])[np.arange(len(at)), t[at] // CLUSTERS] + 1e-12)
+        e = self._read(h, self.top, self.top_bias)
+        out = np.log(e[t % CLUSTERS, np.arange(len(t))] / e.sum(axis=0) + 1e-12)
+        for k, at in self._by_cluster(t):
+            e = self._read(h[at], self.leaf[k], self.leaf_bias[k])
+            out[at] += np.log(e[t[at] // CLUSTERS, np.arange(len(at))] / e.sum(axis=0) + 1e-12)
         return out
 
     def learn(self, t: np.ndarray, c: np.ndarray, rate: float) -> None:
         """One step of gradient ascent on the mean log-probability of a small batch."""
         n = len(t)
         h = self.hidden(c)
-        g = -self._softmax(h @ self.top + self.top_bias)
-        g[np.arange(n), t % CLUSTERS] += 1
-        gh = g @ self.top.T
-        self.top += rate * (h.T @ g) / n
-        self.top_bias += rate * g.mean(axis=0)
-        order = np.argsort((t % CLUSTERS).astype(np.uint8), kind="stable")
-        ends = np.searchsorted((t % CLUSTERS)[order], np.arange(CLUSTERS + 1))
-        for k in range(CLUSTERS):
-            at = order[ends[k] : ends[k + 1]]
-            if len(at):
-                q = -self._softmax(h[at] @ self.leaf[k] + self.leaf_bias[k])
-                q[np.arange(len(at)), t[at] // CLUSTERS] += 1
-                gh[at] += q @ self.leaf[k].T
-                self.leaf[k] += rate * (h[at].T @ q) / n
-                self.leaf_bias[k] += rate * q.sum(axis=0) / n
+        g = self._read(h, self.top, self.top_bias)
+        g /= -g.sum(axis=0)
+        g[t % CLUSTERS, np.arange(n)] += 1
+        gh = g.T @ self.top.T
+        self.top += rate * (g @ h).T / n
+        self.top_bias += rate * g.mean(axis=1)
+        for k, at in self._by_cluster(t):
+            near = h[at]
+            q = self._read(near, self.leaf[k], self.leaf_bias[k])
+            q /= -q.sum(axis=0)
+            q[t[at] // CLUSTERS, np.arange(len(at))] += 1
+            gh[at] += q.T @ self.leaf[k].T
+            self.leaf[k] += rate * (q @ near).T / n
+            self.leaf_bias[k] += rate * q.sum(axis=1) / n
         gh *= 1 - h * h
         for k in range(len(PLACES)):
             # rows that share a neighbour add up; frequent words take the mean of a few, so that steps stay bounded
@@ -289,7 +305,7 @@ class Network:
             first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
             total = np.add.reduceat(gh[order], first, axis=0)
             many = np.diff(np.concatenate([first, [n]]))
-            self.near[k][key[first]] += rate * total / np.maximum(many, 32)[:, None]
+            self.near[k][key[first]] += rate * total / np.maximum(many, 32).astype(np.float32)[:, None]
 
 
 def train(texts: DataFrame, number: Vocabulary, rounds: int = 2, rate: float = 1.0, batch_tokens: int = 4096) -> np.ndarray:
@@ -317,13 +333,13 @@ def train(texts: DataFrame, number: Vocabulary, rounds: int = 2, rate: float = 1
     return flat
 
 
-def pseudo_likelihood(docs: DataFrame, one_in: int = 8, rounds: int = 2) -> DataFrame:
+def pseudo_likelihood(docs: DataFrame, one_in: int = 1, rounds: int = 2) -> DataFrame:
     """doc_id, n_tokens, log_likelihood, mean_log_likelihood; one row per row of docs."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     texts = rows.select("text").where("text is not null")
     number = vocabulary(texts)
     table = spelling(texts, number)
-    share = rows.where((F.pmod(F.xxhash64("doc_id"), F.lit(one_in)) == 0) & F.col("text").isNotNull() & F.col("doc_id").isNotNull()).select("text")
+    share = texts if one_in == 1 else rows.where((F.pmod(F.xxhash64("doc_id"), F.lit(one_in)) == 0) & F.col("text").isNotNull() & F.col("doc_id").isNotNull()).select("text")
     flat = train(share, number, rounds)
 
     def run(batch):
