@@ -6,6 +6,7 @@ from collections import Counter
 import numpy as np
 
 from weft.llm import masked_lm
+from weft.llm.decontaminate import Index
 
 
 def test_unlisted_words_have_scores_of_their_own(spark):
@@ -59,3 +60,39 @@ def test_registered_masked_query_trains_on_every_document(spark, tmp_path):
     finally:
         masked_lm.train = whole
     assert len(got) == len(rows) and sorted(trained) == sorted(t for _, t in rows)
+
+
+def sellers(p, t):
+    """Least edits that turn p into some part of t."""
+    last = [0] * (len(t) + 1)
+    for i in range(len(p)):
+        row = [i + 1]
+        for j in range(len(t)):
+            row.append(min(last[j] + (p[i] != t[j]), last[j + 1] + 1, row[j] + 1))
+        last = row
+    return min(last)
+
+
+def test_windows_at_every_start_are_verified():
+    """Excerpts that begin between multiples of 20, with and without edits: before, most were called clean."""
+    rng = np.random.default_rng(6)
+    item = bytes(rng.integers(97, 123, 130).tolist())
+    index = Index([(1, item)], 80, 6)
+
+    def found(t):
+        return [e for _, _, e in index.search(np.frombuffer(t, np.uint8), np.array([0, len(t)]))]
+
+    for s in range(51):
+        noise = [bytes(rng.integers(48, 58, 60).tolist()) for _ in range(2)]
+        assert found(noise[0] + item[s : s + 80] + noise[1]) == [0]
+    hits = 0
+    for k in range(40):
+        x = list(item[(s := int(rng.integers(0, 51))) : s + 80])
+        for p in rng.integers(0, 80, rng.integers(3, 9)).tolist():
+            x[p] = [[], [48], [x[p], 49]][int(rng.integers(0, 3))] if isinstance(x[p], int) else x[p]
+        part = bytes(b for v in x for b in (v if isinstance(v, list) else [v]))
+        t = part if k % 4 == 0 else b"5" * 30 + part + b"7" * 30
+        want = min(sellers(item[a : a + 80], t) for a in range(max(0, s - 8), min(51, s + 9)))
+        assert found(t) == ([want] if want <= 6 else [])
+        hits += want <= 6
+    assert 5 < hits < 40

@@ -4,8 +4,8 @@ Texts are compared lower-cased, with white space collapsed. A document is contam
 some window of ``window`` bytes of the item (the whole item, if shorter) occurs in it with at most
 ``budget`` edits (in proportion, for shorter items). By the q-gram lemma such an occurrence shares at
 least window + 1 - q * (budget + 1) q-grams with the item, all within a band of diagonals; so shared
-q-grams are counted in overlapping diagonal bands, bands below that bound are done, and the others are
-verified by banded alignment of the item's windows.
+q-grams are counted in overlapping diagonal bands, bands below that bound are done, and in the others every
+window whose own q-grams reach the bound, whatever its start, is verified by banded alignment.
 
 The benchmark is a small fixed list: its index is sent to every task after its size is checked, and a
 longer list is worked off in blocks of items under that bound. Documents are mapped where they are
@@ -18,6 +18,8 @@ carried; other columns are ignored; an empty table gives an empty result, and wi
 
 from __future__ import annotations
 
+from collections import defaultdict
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -26,6 +28,8 @@ from weft.llm.common import U64, blocks, mix, over_batches, strings
 
 Q = 10
 INDEX_BYTES = 32 << 20
+#: Windows aligned at a time.
+ALIGNED = 2048
 _TABLE = np.random.default_rng(11).integers(1, 2**63, 256, dtype=np.uint64)
 
 
@@ -77,6 +81,8 @@ class Index:
         self.window, self.budget = window, budget
         grams = [_grams(np.frombuffer(t, np.uint8)) for _, t in self.items]
         flat = np.concatenate(grams) if grams else np.zeros(0, U64)
+        self.bytes = np.frombuffer(b"".join(t for _, t in self.items), np.uint8)
+        self.begins = np.cumsum([0, *(len(t) for _, t in self.items)])
         item = np.repeat(np.arange(len(grams)), [len(g) for g in grams])
         place = np.concatenate([np.arange(len(g)) for g in grams]) if grams else np.zeros(0, np.int64)
         order = np.argsort(flat, kind="stable")
@@ -113,41 +119,59 @@ class Index:
         width = self.budget + 1
         band = (where - self.place[src] + (1 << 31)) // width  # a band and its neighbour hold every run of diagonals of that width
         key = (text.astype(np.int64) * len(self.items) + item) << 32 | band
-        found, back = np.unique(key, return_inverse=True)
-        count = np.bincount(back)
+        order = np.argsort(key, kind="stable")
+        hit = self.place[src][order]  # by band
+        found, begin, count = np.unique(key[order], return_index=True, return_counts=True)
+        end = begin + count
         after = np.zeros(len(found), np.int64)
         if len(found) > 1:
             after[:-1] = np.where(found[1:] == found[:-1] + 1, count[1:], 0)
         sizes = np.array([self.least(len(t)) for _, t in self.items])
         number = (found >> 32) % len(self.items)
-        out = {}
+        windows = defaultdict(list)
         for c in np.flatnonzero(count + after >= sizes[number]).tolist():
-            t, n = int((found[c] >> 32) // len(self.items)), int(number[c])
-            if out.get((t, n), 1) == 0:
-                continue
-            first = int((found[c] & 0xFFFFFFFF) * width - (1 << 31))
-            edits = self._verify(n, data[offs[t] : offs[t + 1]].tobytes(), first, 2 * width)
-            if edits is not None and edits < out.get((t, n), 1 << 30):
-                out[t, n] = edits
+            n = int(number[c])
+            starts = self._starts(n, hit[begin[c] : end[c + 1] if after[c] else end[c]])
+            if len(starts):
+                first = int((found[c] & 0xFFFFFFFF) * width - (1 << 31))
+                windows[min(len(self.items[n][1]), self.window)].append((int((found[c] >> 32) // len(self.items)), n, first, starts))
+        out = {}
+        for size, some in windows.items():
+            budget = self.allowed(size)
+            many = [len(x[3]) for x in some]
+            t, n, first = (np.repeat([x[k] for x in some], many) for k in range(3))
+            starts = np.concatenate([x[3] for x in some])
+            for i in range(0, len(starts), ALIGNED):
+                k = slice(i, i + ALIGNED)
+                edits = aligned(self.bytes, self.begins[n[k]] + starts[k], size, data, offs[t[k]], offs[t[k] + 1], starts[k] + first[k] - budget, 2 * width + 2 * budget)
+                for x, y, e in zip(t[k][edits <= budget].tolist(), n[k][edits <= budget].tolist(), edits[edits <= budget].tolist(), strict=True):
+                    out[x, y] = min(e, out.get((x, y), e))
         return [(t, n, e) for (t, n), e in sorted(out.items())]
 
-    def _verify(self, n: int, text: bytes, diagonal: int, width: int) -> int | None:
-        item = self.items[n][1]
-        size = min(len(item), self.window)
-        budget = self.allowed(len(item))
-        best = None
-        for s in sorted({*range(0, len(item) - size + 1, max(1, size // 4)), len(item) - size}):
-            a = max(0, s + diagonal - budget)
-            piece = text[a : max(a, s + diagonal + width + size + budget)]
-            if len(piece) < size - budget:
-                continue
-            pattern = item[s : s + size]
-            edits = 0 if pattern in piece else within(pattern, piece, budget)
-            if edits is not None and (best is None or edits < best):
-                best = edits
-            if best == 0:
-                break
-        return best
+    def _starts(self, n: int, hit: np.ndarray) -> np.ndarray:
+        """Starts of the item's windows that hold enough of a band's shared q-grams, from their places."""
+        length = len(self.items[n][1])
+        reach = min(length, self.window) - Q + 1
+        total = np.concatenate([[0], np.cumsum(np.bincount(hit, minlength=length - Q + 1))])
+        return np.flatnonzero(total[reach:] - total[:-reach] >= self.least(length))
+
+
+def aligned(items: np.ndarray, at: np.ndarray, size: int, data: np.ndarray, low: np.ndarray, high: np.ndarray, place: np.ndarray, width: int) -> np.ndarray:
+    """Least edits that turn every window (``size`` bytes from ``at``) into some part of its text (data from low to high) in
+    the ``width`` diagonals that start at ``place`` of the text. Places beyond the text's ends match nothing, which costs as
+    much as a left-out byte. Cells are kept less their diagonal's number, so that inserted bytes are a running minimum."""
+    where = (low + place)[None, :] + np.arange(size + width)[:, None]
+    text = np.where((where >= low) & (where < high), data[np.clip(where, 0, len(data) - 1)], np.int16(-1)).astype(np.int16)
+    window = items[at[None, :] + np.arange(size)[:, None]].astype(np.int16)
+    off = np.arange(width, dtype=np.int16)[:, None]
+    last = np.repeat(-off, len(at), axis=1)
+    for i in range(size):
+        here = last + (text[i : i + width] != window[i])
+        np.minimum(here[:-1], last[1:] + np.int16(2), out=here[:-1])
+        for o in range(1, width):  # much faster than accumulate() along this axis
+            np.minimum(here[o], here[o - 1], out=here[o])
+        last = here
+    return (last + off).min(axis=0)
 
 
 def contaminated(docs: DataFrame, items: DataFrame, window: int = 80, budget: int = 6) -> DataFrame:
