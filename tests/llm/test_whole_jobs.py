@@ -5,8 +5,8 @@ from collections import Counter
 
 import numpy as np
 
-from weft.llm import masked_lm
-from weft.llm.decontaminate import Index
+from weft.llm import decontaminate, masked_lm
+from weft.llm.decontaminate import Index, clean_documents, contaminated
 
 
 def test_unlisted_words_have_scores_of_their_own(spark):
@@ -96,3 +96,22 @@ def test_windows_at_every_start_are_verified():
         assert found(t) == ([want] if want <= 6 else [])
         hits += want <= 6
     assert 5 < hits < 40
+
+
+def test_long_and_short_benchmarks_give_the_same_rows(spark, monkeypatch):
+    """Null and repeated ids with a benchmark in parts: before, rows of one id became one and judged each other."""
+    rng = np.random.default_rng(7)
+    words = ["".join(map(chr, rng.integers(97, 123, 7))) for _ in range(400)]
+    lists = [(k, " ".join(words[k * 20 : k * 20 + 20])) for k in range(12)] + [(3, " ".join(words[300:320])), (None, " ".join(words[330:350]))]
+    items = spark.createDataFrame(lists, "item_id long, text string")
+    clean = " ".join(words[380:])
+    rows = [(None, clean), (None, lists[2][1]), (None, None), (None, lists[2][1]), (5, clean), (5, clean + lists[1][1] + lists[7][1]), (5, None), (6, lists[12][1]), (7, ""), (7, lists[0][1].upper())]
+    docs = spark.createDataFrame([(i, t, k) for k, (i, t) in enumerate(rows)], "doc_id long, text string, digest int")
+
+    def both():
+        judged = sorted(map(str, contaminated(docs, items).collect()))
+        return judged, sorted(map(str, clean_documents(docs, items).collect()))
+
+    short = both()
+    monkeypatch.setattr(decontaminate, "INDEX_BYTES", 15000)
+    assert short == both() and len(short[0]) == len(rows) and len(short[1]) == 5

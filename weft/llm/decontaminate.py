@@ -7,9 +7,10 @@ least window + 1 - q * (budget + 1) q-grams with the item, all within a band of
 q-grams are counted in overlapping diagonal bands, bands below that bound are done, and in the others every
 window whose own q-grams reach the bound, whatever its start, is verified by banded alignment.
 
-The benchmark is a small fixed list: its index is sent to every task after its size is checked, and a
-longer list is worked off in blocks of items under that bound. Documents are mapped where they are
-read: no shuffle. Memory is a block of texts and the index.
+The benchmark is a small fixed list: its index is sent to every task after its size is checked. Documents are
+mapped where they are read: no shuffle. A longer list is worked off in parts of items under that bound; the
+matches of the parts are put together by the text's digest (a verdict depends on the text alone) and joined to the
+rows, so both ways give the same rows. Memory is a block of texts and the index.
 
 Edge cases: null and blank texts are clean; items without at least q bytes are left out (they can't be
 told from chance); repeated items give a match each; repeated rows are judged alike; a null doc_id is
@@ -174,22 +175,43 @@ def aligned(items: np.ndarray, at: np.ndarray, size: int, data: np.ndarray, low:
     return (last + off).min(axis=0)
 
 
-def contaminated(docs: DataFrame, items: DataFrame, window: int = 80, budget: int = 6) -> DataFrame:
-    """doc_id, contaminated, item_ids (ascending), edits (the least, null if clean); one row per row of docs."""
-    sizes = items.select("item_id", F.octet_length(F.col("text").cast("string")).alias("n")).where("n is not null")
-    total = sizes.agg(F.sum("n")).first()[0] or 0
+def _parts(items: DataFrame) -> int:
     # the index holds some 25 bytes for each byte of an item
-    parts = -(-total * 25 // INDEX_BYTES) or 1
+    total = items.agg(F.sum(F.octet_length(F.col("text").cast("string")))).first()[0] or 0
+    return -(-total * 25 // INDEX_BYTES) or 1
+
+
+def _items(items: DataFrame) -> list[tuple[int, bytes]]:
+    return [(r.item_id, normal(r.text)) for r in items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).collect()]
+
+
+def _digest(docs: DataFrame):
+    return F.sha2(docs["text"].cast("string"), 256)
+
+
+def _matches(docs: DataFrame, items: DataFrame, parts: int, window: int, budget: int) -> DataFrame:
+    """digest, item_ids, edits of the contaminated texts, by all parts of a long list."""
+    texts = docs.select(_digest(docs).alias("digest"), docs["text"].cast("string").alias("text")).where("text is not null")
     out = None
     for k in range(parts):
-        chosen = items.where(F.pmod(F.xxhash64("item_id"), F.lit(parts)) == k) if parts > 1 else items
-        rows = [(r.item_id, normal(r.text)) for r in chosen.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).collect()]
-        found = _judge(docs, Index(rows, window, budget))
+        # text and id: many items may have one id or none
+        rows = _items(items.where(F.pmod(F.xxhash64("item_id", F.col("text").cast("string")), F.lit(parts)) == k))
+        found = _judge(texts, Index(rows, window, budget), "digest", "string").where("contaminated").dropDuplicates(["digest"])
         out = found if out is None else out.unionByName(found)
+    every = F.array_sort(F.flatten(F.collect_list("item_ids")))
+    return out.groupBy("digest").agg(every.alias("item_ids"), F.min("edits").alias("edits"))
+
+
+def contaminated(docs: DataFrame, items: DataFrame, window: int = 80, budget: int = 6) -> DataFrame:
+    """doc_id, contaminated, item_ids (ascending), edits (the least, null if clean); one row per row of docs."""
+    parts = _parts(items)
     if parts == 1:
-        return out
-    every = F.array_sort(F.array_distinct(F.flatten(F.collect_list("item_ids"))))
-    return out.groupBy("doc_id").agg(F.max("contaminated").alias("contaminated"), every.alias("item_ids"), F.min("edits").alias("edits"))
+        rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+        return _judge(rows, Index(_items(items), window, budget), "doc_id", "long")
+    found = _matches(docs, items, parts, window, budget)
+    # rows without a text match nothing, and are spread by their ids
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(_digest(docs), F.concat_ws(" ", F.lit("none"), F.col("doc_id").cast("string"))).alias("digest"))
+    return rows.join(found, "digest", "left").select("doc_id", F.col("item_ids").isNotNull().alias("contaminated"), F.coalesce("item_ids", F.expr("cast(array() as array<bigint>)")).alias("item_ids"), "edits")
 
 
 def judge_batch(index: Index, column) -> tuple[list[list[int]], list[int | None]]:
@@ -208,21 +230,22 @@ def judge_batch(index: Index, column) -> tuple[list[list[int]], list[int | None]
     return [sorted(x) for x in ids], edits
 
 
-def _judge(docs: DataFrame, index: Index) -> DataFrame:
+def _judge(texts: DataFrame, index: Index, key: str, kind: str) -> DataFrame:
     def run(batch):
         ids, edits = judge_batch(index, batch.column(1))
-        yield {"doc_id": batch.column(0), "contaminated": [bool(x) for x in ids], "item_ids": ids, "edits": edits}
+        yield {key: batch.column(0), "contaminated": [bool(x) for x in ids], "item_ids": ids, "edits": edits}
 
-    return over_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), run, "doc_id long, contaminated boolean, item_ids array<long>, edits int")
+    return over_batches(texts, run, f"{key} {kind}, contaminated boolean, item_ids array<long>, edits int")
 
 
 def clean_documents(docs: DataFrame, items: DataFrame, window: int = 80, budget: int = 6) -> DataFrame:
-    """The documents without contaminated ones, all columns kept. Texts are judged where they are read: no join."""
-    rows = [(r.item_id, normal(r.text)) for r in items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).collect()]
-    if sum(len(t) for _, t in rows) * 25 > INDEX_BYTES:
-        bad = contaminated(docs, items, window, budget).where("contaminated").select("doc_id").distinct()
-        return docs.join(bad, "doc_id", "left_anti")
-    index = Index(rows, window, budget)
+    """The documents without contaminated ones, all columns kept. Texts are judged where they are read: no join, unless
+    the list is long."""
+    parts = _parts(items)
+    if parts > 1:
+        bad = _matches(docs, items, parts, window, budget).select("digest")
+        return docs.join(bad, _digest(docs) == bad["digest"], "left_anti")
+    index = Index(_items(items), window, budget)
     at = docs.columns.index("text")
 
     def run(batches):
