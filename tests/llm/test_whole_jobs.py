@@ -115,3 +115,19 @@ def test_long_and_short_benchmarks_give_the_same_rows(spark, monkeypatch):
     short = both()
     monkeypatch.setattr(decontaminate, "INDEX_BYTES", 15000)
     assert short == both() and len(short[0]) == len(rows) and len(short[1]) == 5
+
+
+def test_trees_follow_the_depth(spark):
+    """Recall of a pair whose nodes all branch, simulated, with the trees of each depth: before, 10 trees at any depth."""
+    from weft.llm import path_join
+
+    rng = np.random.default_rng(8)
+    for branchings in (1, 3, 7):
+        trees = path_join.trees_for(branchings)
+        alive = (rng.random((4000, trees)) < 0.85).astype(int)
+        for _ in range(branchings):
+            children = alive + rng.binomial(alive, path_join.SECOND / 1000)
+            alive = rng.binomial(children, 0.85)
+        one = (alive == 0).mean()
+        assert one**trees < 2 * path_join.MISSED and one**10 > path_join.MISSED or branchings == 1
+    assert path_join.trees_for(7) > 10 >= path_join.trees_for(0)

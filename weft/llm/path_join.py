@@ -14,9 +14,11 @@ confirms each such pair once, in the first tree that holds it. So large groups o
 give all their pairs, and no link between different components is left out.
 
 Recall: a pair at similarity s shares the first level of a tree with probability s; with 10 trees a
-pair at 0.85 is missed with probability 0.15**10 < 1e-8 where first-level nodes are leaves, and the
-branching keeps about s of that per further level. The coordinate filter passes a pair at 0.85 with
-probability above 1 - 1e-6.
+pair at 0.85 is missed with probability 0.15**10 < 1e-8 where first-level nodes are leaves. In branching nodes common
+paths die out, so sets that have a large first-level node get more trees: as many as it takes, at the depth that was
+reached, to miss such a pair with probability below ``MISSED`` (``trees_for``, taking trees as independent). A pair whose
+common first-level nodes are all large has both its sets among them; any other pair is compared in a leaf of the first
+level. The coordinate filter passes a pair at 0.85 with probability above 1 - 1e-6.
 
 Edge cases: null and blank texts have empty sets and are linked with nothing; a text of fewer than
 five words has one shingle; equal rows share a class; a null doc_id row is returned with a null
@@ -26,6 +28,7 @@ component, unlinked and kept; other columns are ignored; an empty table gives an
 from __future__ import annotations
 
 import hashlib
+import math
 
 import numpy as np
 import pyarrow as pa
@@ -36,6 +39,8 @@ from weft.llm.common import U64, blocks, groups, over_batches, release, shared_d
 from weft.llm.components import connected_components
 
 COORDS = 128
+#: Share of the branchings that have a second child, in thousandths, and the wanted probability of missing a pair at 0.85.
+SECOND, MISSED = 176, 1e-6
 _rng = np.random.default_rng(97)
 _XOR = _rng.integers(0, 2**63, COORDS, dtype=np.uint64)
 _MUL = _rng.integers(0, 2**62, COORDS, dtype=np.uint64) * U64(2) + U64(1)
@@ -214,7 +219,7 @@ def _exact(floor: float):
             for x in range(len(label) - 1):
                 y, _ = node.near(x, floor)
                 if tree:
-                    same = (node.coords[y, :tree] == node.coords[x, :tree]) & (mask[y][:, None] >> np.arange(tree) & 1 > 0)
+                    same = (node.coords[y, :tree] == node.coords[x, :tree]) & ((mask[y][:, None] & mask[x]) >> np.arange(tree) & 1 > 0)
                     y = y[~same.any(axis=1)]
                 for k in y.tolist():
                     if union.root(x) != union.root(k):
@@ -236,33 +241,62 @@ def _confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return out.where(F.expr("100L * i >= 85L * (p + q - i)")).select(F.col("a").alias("u"), F.col("b").alias("v"))
 
 
-def near_duplicate_classes(docs: DataFrame, trees: int = 10, leaf: int = 1024, depth: int = 8, floor: float = 0.68) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept: one row per row of docs(doc_id, text)."""
-    spark = docs.sparkSession
-    where = shared_dir(spark)
-    sig = stored(signatures(docs), "signatures", where)
-    reps = stored(
-        sig.where("rid is not null").groupBy("rid").agg(F.min(F.struct("n", "sketch")).alias("s"), F.min("doc_id").alias("least")).select("rid", "s.n", "s.sketch", "least"),
-        "sets", where,
-    )
-    tree = F.explode(F.sequence(F.lit(0), F.lit(trees - 1)))
+def trees_for(branchings: int) -> int:
+    """Trees that miss a pair at 0.85 with probability below MISSED when every first-level node branches that often."""
+    gone = 0.0  # probability that no common node is left below a common node
+    for _ in range(branchings):
+        z = 0.15 + 0.85 * gone
+        gone = z * (1 - SECOND / 1000 * (1 - z))
+    return math.ceil(math.log(MISSED) / math.log(0.15 + 0.85 * gone))
+
+
+def _grown(reps: DataFrame, begin: int, end: int, leaf: int, depth: int, where: str) -> list[DataFrame]:
+    """Nodes with two members or more of some trees, by level: rid, tree, node, m, pivot."""
+    tree = F.explode(F.sequence(F.lit(begin), F.lit(end - 1)))
     rows = reps.select("rid", "sketch", tree.alias("tree")).select("rid", "tree", F.xxhash64("tree", _value(F.col("tree"))).alias("node"))
     levels = []
     for level in range(1, depth + 1):
         size = rows.groupBy("node").agg(F.count("*").alias("m"), F.min("rid").alias("pivot")).where("m > 1")
-        here = stored(rows.join(size, "node"), f"level-{level}", where)
+        here = stored(rows.join(size, "node"), f"level-{begin}-{level}", where)
         levels.append(here)
         big = here.where(F.col("m") > leaf)
         if level == depth or big.isEmpty():
             break
-        second = F.pmod(F.xxhash64("node", F.lit(level)), F.lit(1000)) < 176
+        second = F.pmod(F.xxhash64("node", F.lit(level)), F.lit(1000)) < SECOND
         child = lambda k, level=level: F.xxhash64("node", F.lit(k), _value(_coordinate(F.col("tree") + F.pmod("node", F.lit(7)).cast("int"), level, k)))
         rows = big.select("rid", "tree", "node").join(reps.select("rid", "sketch"), "rid").select("rid", "tree", F.explode(F.when(second, F.array(child(0), child(1))).otherwise(F.array(child(0)))).alias("node"))
+    return levels
+
+
+def near_duplicate_classes(docs: DataFrame, trees: int = 10, leaf: int = 1024, depth: int = 8, floor: float = 0.68) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept: one row per row of docs(doc_id, text)."""
+    spark = docs.sparkSession
+    where = shared_dir(spark)
+    sig = stored(signatures(docs), "signatures", where)
+    reps = stored(
+        sig.where("rid is not null").groupBy("rid").agg(F.min(F.struct("n", "sketch")).alias("s"), F.min("doc_id").alias("least")).select("rid", "s.n", "s.sketch", "least"),
+        "sets", where,
+    )
+    levels, done, owners = _grown(reps, 0, trees, leaf, depth, where), 0, reps
+    while True:
+        wanted = trees_for(len(levels) - 1)
+        if len(levels) == 1 or wanted <= trees:
+            break
+        if not done:
+            crowded = levels[0].where(F.col("m") > leaf).select("rid").distinct()
+            owners = stored(reps.join(crowded, "rid", "left_semi"), "crowded", where)
+        more = _grown(owners, trees, wanted, leaf, depth, where)
+        for k, rows in enumerate(more):
+            if k < len(levels):
+                levels[k] = levels[k].unionByName(rows)
+            else:
+                levels.append(rows)
+        trees, done = wanted, done + 1
     small = F.col("m") <= leaf
     leaves = levels[0].where(small)
     for more in levels[1:]:
         leaves = leaves.unionByName(more.where(small))
-    large = levels[-1].where(~small)
+    large = levels[-1].where(~small)  # only at the greatest depth
     stars = large.where(F.col("rid") != F.col("pivot")).select(F.col("pivot").alias("a"), F.col("rid").alias("b"))
 
     def by_node(nodes: DataFrame) -> DataFrame:
