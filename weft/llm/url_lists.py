@@ -70,7 +70,8 @@ def with_fetch_day(pages: DataFrame) -> DataFrame:
 
 def derived_entries(pages: DataFrame) -> DataFrame:
     """Entries for the hosts of the pages, by the first digits of a digest of the pattern: some hosts are listed as spam
-    or malware from a day on, some of these dropped later and added again, some hosts' paths allowed, some domains listed."""
+    or malware from a day on, some of these dropped later and added again, and some hosts' paths allowed. No parent domain of a host is listed for
+    its own sake, so the parent-domain part of ``judge`` is exercised by entries from elsewhere only."""
     host = F.lower(F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1))
     step = F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://[^/?#]*/([^/?#]+)", 1)
     base = pages.select(host.alias("host"), step.alias("step")).where("host != ''").distinct()
