@@ -610,6 +610,14 @@ def virtual_filter(spark, sf_dir):
     return _flat_orders(spark.sql("SELECT * FROM weft_virtual_orders WHERE oid < 1000"))
 
 
+@query(f"{_MERGED} HAVING count(*) >= 4")
+def virtual_filter_share(spark, sf_dir):
+    """A filter on the nested target that keeps a share of all orders at every size."""
+    s, t = X.orders_with_items(spark, sf_dir)
+    virtual_view(s.mappings(), ORDER, t, "weft_virtual_order_shares")
+    return _flat_orders(spark.sql("SELECT * FROM weft_virtual_order_shares WHERE size(item) >= 4"))
+
+
 @query("SELECT DISTINCT r_name AS region, n_name AS nation, c_name AS customer FROM region JOIN nation ON n_regionkey = r_regionkey JOIN customer ON c_nationkey = n_nationkey WHERE r_name = 'ASIA'")
 def virtual_unnest(spark, sf_dir):
     s, t = X.regions(spark, sf_dir)
