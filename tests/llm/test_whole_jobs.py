@@ -131,3 +131,28 @@ def test_trees_follow_the_depth(spark):
         one = (alive == 0).mean()
         assert one**trees < 2 * path_join.MISSED and one**10 > path_join.MISSED or branchings == 1
     assert path_join.trees_for(7) > 10 >= path_join.trees_for(0)
+
+
+def test_every_pair_of_branching_nodes_is_linked(spark):
+    """Pair recall at the default number of trees and depth, with small leaves: clouds round a middle whose members are often
+    unlike each other, and texts that share a line only."""
+    from weft.llm.path_join import near_duplicate_classes
+    from test_operators import classes
+
+    rng = np.random.default_rng(9)
+    line = "this very line stands in all of these texts "
+    rows = []
+    for middle in range(3):
+        base = [f"m{middle}w{k}" for k in range(110)]
+        for _ in range(170):
+            t = list(base)
+            for p in rng.integers(0, 110, rng.integers(0, 6)):
+                t[p] = f"x{rng.integers(0, 10**6)}"
+            rows.append((len(rows), " ".join(t)))
+    for _ in range(200):
+        rows.append((len(rows), line + " ".join(f"y{rng.integers(0, 10**6)}" for _ in range(30))))
+    sets, want = classes(rows)
+    for leaf in (32, 64):
+        got = {r.doc_id: r.component_id for r in near_duplicate_classes(spark.createDataFrame(rows, "doc_id long, text string"), leaf=leaf).collect()}
+        assert got == want
+    assert 20 < len(set(want.values())) < len(rows) - 60

@@ -7,18 +7,22 @@ coordinates that its own path selects (one, and now and then a second, 1/similar
 that a pair at the threshold keeps one common node on average at any depth. Nodes of at most
 ``leaf`` members are compared exhaustively by their coordinates.
 
-Candidates are confirmed on full sets in two rounds. The first confirms a spanning forest of every
-leaf and the star of every large node. The second takes the leaves whose members are not yet in one
-component, brings the full sets of the members that may be similar to one of another component, and
-confirms each such pair once, in the first tree that holds it. So large groups of near copies never
-give all their pairs, and no link between different components is left out.
+Candidates are confirmed on full sets in two rounds. The first confirms, of the first level's nodes, a spanning
+forest of every leaf and the star of every large node round its pivot (the member with the most company in all
+trees, so about the middle of the crowd), and labels the components. Pairs within a component are done. So the second round only takes nodes whose members lie in more
+components. A large one whose members outside its most common component are few (half a leaf at most) is cut
+into blocks in which those few meet all others; any other large node branches. Of the leaves and blocks, the members that
+may be similar to one of another component bring their full sets, and each such pair is confirmed once, in
+the first tree that holds it. So large groups of near copies neither branch nor give all their pairs, and no link
+between different components is left out. Nodes that are large at the greatest depth are compared whole, in blocks.
 
 Recall: a pair at similarity s shares the first level of a tree with probability s; with 10 trees a
-pair at 0.85 is missed with probability 0.15**10 < 1e-8 where first-level nodes are leaves. In branching nodes common
-paths die out, so sets that have a large first-level node get more trees: as many as it takes, at the depth that was
-reached, to miss such a pair with probability below ``MISSED`` (``trees_for``, taking trees as independent). A pair whose
-common first-level nodes are all large has both its sets among them; any other pair is compared in a leaf of the first
-level. The coordinate filter passes a pair at 0.85 with probability above 1 - 1e-6.
+pair at 0.85 is missed with probability 0.15**10 < 1e-8 where first-level nodes are leaves or cut into blocks. In
+branching nodes common paths die out, so a set in such nodes gets more trees: as many as it takes, at ``SPARE``
+branchings beyond the deepest of its own, to miss such a pair with probability below ``MISSED`` (``trees_for``, taking trees as independent); a
+pair's common nodes lie no deeper than those of either set. A pair whose common first-level nodes all branch has both its
+sets among them. The coordinate filter passes a pair at 0.85 with
+probability above 1 - 1e-6.
 
 Edge cases: null and blank texts have empty sets and are linked with nothing; a text of fewer than
 five words has one shingle; equal rows share a class; a null doc_id row is returned with a null
@@ -41,6 +45,8 @@ from weft.llm.components import connected_components
 COORDS = 128
 #: Share of the branchings that have a second child, in thousandths, and the wanted probability of missing a pair at 0.85.
 SECOND, MISSED = 176, 1e-6
+#: Branchings beyond a set's deepest node that its number of trees accounts for.
+SPARE = 2
 _rng = np.random.default_rng(97)
 _XOR = _rng.integers(0, 2**63, COORDS, dtype=np.uint64)
 _MUL = _rng.integers(0, 2**62, COORDS, dtype=np.uint64) * U64(2) + U64(1)
@@ -207,10 +213,10 @@ def _exact(floor: float):
             if table.num_rows < 2:
                 continue
             node = _Node(table)
-            label, mask, tree = node.column("label"), np.array(node.column("mask"), np.int64), node.column("tree")[0]
+            label, mask, tree = node.column("label"), np.array([m or 0 for m in node.column("mask")], np.int64), node.column("tree")[0]
             chunked = table.column("items").combine_chunks()
             offs, flat = chunked.offsets.to_numpy(), chunked.values.to_numpy().view(U64)
-            sets = [flat[offs[k] : offs[k + 1]] for k in node.order]
+            begin, size = offs[:-1][node.order], np.diff(offs)[node.order]
             union = _Union(len(label))
             first: dict = {}
             for k, x in enumerate(label):
@@ -221,12 +227,17 @@ def _exact(floor: float):
                 if tree:
                     same = (node.coords[y, :tree] == node.coords[x, :tree]) & ((mask[y][:, None] & mask[x]) >> np.arange(tree) & 1 > 0)
                     y = y[~same.any(axis=1)]
-                for k in y.tolist():
-                    if union.root(x) != union.root(k):
-                        common = len(np.intersect1d(sets[x], sets[k], assume_unique=True))
-                        if 100 * common >= 85 * (len(sets[x]) + len(sets[k]) - common):
-                            union.join(x, k)
-                            links.append((x, k))
+                own = union.root(x)
+                y = y[[union.root(k) != own for k in y.tolist()]] if len(y) else y
+                if not len(y):
+                    continue
+                mine = flat[begin[x] : begin[x] + size[x]]
+                at = np.repeat(begin[y] - np.cumsum(size[y]) + size[y], size[y]) + np.arange(size[y].sum())
+                theirs = flat[at]
+                common = np.add.reduceat(mine[np.minimum(np.searchsorted(mine, theirs), len(mine) - 1)] == theirs, np.cumsum(size[y]) - size[y], dtype=np.int64)
+                for k in y[100 * common >= 85 * (size[x] + size[y] - common)].tolist():
+                    if union.join(x, k):
+                        links.append((x, k))
             if links:
                 yield pa.RecordBatch.from_arrays([pa.array([node.rid[k[side]] for k in links], pa.binary()) for side in (0, 1)], names=["u", "v"])
 
@@ -250,25 +261,79 @@ def trees_for(branchings: int) -> int:
     return math.ceil(math.log(MISSED) / math.log(0.15 + 0.85 * gone))
 
 
-def _grown(reps: DataFrame, begin: int, end: int, leaf: int, depth: int, where: str) -> list[DataFrame]:
-    """Nodes with two members or more of some trees, by level: rid, tree, node, m, pivot."""
-    tree = F.explode(F.sequence(F.lit(begin), F.lit(end - 1)))
-    rows = reps.select("rid", "sketch", tree.alias("tree")).select("rid", "tree", F.xxhash64("tree", _value(F.col("tree"))).alias("node"))
-    levels = []
+def _nodes(reps: DataFrame, trees) -> DataFrame:
+    """First-level rows rid, tree, node."""
+    return reps.select("rid", "sketch", F.explode(trees).alias("tree")).select("rid", "tree", F.xxhash64("tree", _value(F.col("tree"))).alias("node"))
+
+
+def _stars(top: DataFrame, leaf: int, reps: DataFrame, floor: float) -> DataFrame:
+    """Pairs (a, b) of the pivot of each large node and the members that may be similar to it."""
+    large = top.where(F.col("m") > leaf)
+    company = large.groupBy("rid").agg(F.sum("m").alias("c"))
+    pivot = large.join(company, "rid").groupBy("node").agg(F.max(F.struct("c", F.xxhash64("rid").alias("h"), "rid")).alias("p")).select("node", F.col("p.rid").alias("a"))
+    named = pivot.join(reps.select(F.col("rid").alias("a"), F.col("n").alias("an"), F.col("sketch").alias("asketch")), "a")
+    both = large.select("node", "rid").join(named, "node").where("rid != a").select("a", "rid", "an", "asketch").join(reps.select("rid", "n", "sketch"), "rid")
+
+    def run(batches):
+        for t in batches:
+            if t.num_rows:
+                x, y = (np.frombuffer(b"".join(t.column(c).to_pylist()), dtype=">u4").reshape(-1, COORDS) for c in ("asketch", "sketch"))
+                p, q = t.column("an").to_numpy(), t.column("n").to_numpy()
+                ok = pa.array(((x == y).sum(axis=1) >= floor * COORDS) & (100 * np.minimum(p, q) >= 85 * np.maximum(p, q)))
+                yield pa.RecordBatch.from_arrays([t.column("a").filter(ok), t.column("rid").filter(ok)], names=["a", "b"])
+
+    return both.select("a", "rid", "an", "n", "asketch", "sketch").mapInArrow(run, "a binary, b binary")
+
+
+def _mixed(rows: DataFrame) -> DataFrame:
+    """Rows (rid, tree, node, label) of the nodes with more than one component, and m (members), top (the most common
+    component), out (members outside it)."""
+    per = rows.groupBy("node", "label").agg(F.count("*").alias("c"))
+    top = per.groupBy("node").agg(F.max(F.struct("c", "label")).alias("t"), F.sum("c").alias("m"))
+    return rows.join(top.select("node", F.col("t.label").alias("top"), "m", (F.col("m") - F.col("t.c")).alias("out")).where("out > 0"), "node")
+
+
+def _cut(mixed: DataFrame, leaf: int) -> DataFrame:
+    """Blocks (node, tree, rid, label) of about ``leaf`` members, such that any two members of different components
+    meet in one. The members outside the most common component lie in parts of half a leaf (one, if they are few), the
+    others in parts of their own; a block is two parts, the first of which is of the former."""
+    half = F.lit(max(leaf // 2, 1))
+    of = lambda c: F.greatest(F.ceil(c / half), F.lit(1)).cast("int")
+    hash_ = F.xxhash64("rid")
+    inside = F.col("label") == F.col("top")
+    rows = mixed.withColumn("p", of(F.col("out"))).withColumn("q", of(F.col("m") - F.col("out"))).withColumn("part", F.when(inside, F.pmod(hash_, F.col("q")) + F.col("p")).otherwise(F.pmod(hash_, F.col("p"))))
+    # partners: a part of the top component meets every part outside it; a part outside meets every part
+    others = F.when(inside, F.sequence(F.lit(0).cast("long"), F.col("p").cast("long") - 1)).otherwise(F.sequence(F.lit(0).cast("long"), (F.col("p") + F.col("q")).cast("long") - 1))
+    rows = rows.select("rid", "label", "tree", "node", "part", F.explode(others).alias("other"))
+    lo, hi = F.least("part", "other"), F.greatest("part", "other")
+    return rows.select(F.xxhash64("node", lo, hi).alias("node"), F.lit(0).alias("tree"), "rid", "label")
+
+
+def _branched(rows: DataFrame, reps: DataFrame, leaf: int, depth: int, name: str, where: str) -> tuple[list[DataFrame], list[DataFrame], DataFrame]:
+    """(leaves and blocks: node, tree, rid, label; members of nodes that branch: rid, level; the first level's leaves) of
+    first-level rows (rid, tree, node, label)."""
+    out, crowded = [], []
+    small, few = F.col("m") <= leaf, F.col("out") <= leaf // 2
     for level in range(1, depth + 1):
-        size = rows.groupBy("node").agg(F.count("*").alias("m"), F.min("rid").alias("pivot")).where("m > 1")
-        here = stored(rows.join(size, "node"), f"level-{begin}-{level}", where)
-        levels.append(here)
-        big = here.where(F.col("m") > leaf)
-        if level == depth or big.isEmpty():
+        here = stored(_mixed(rows), f"{name}-{level}", where)
+        leaves = here.where(small).select("node", "tree", "rid", "label")
+        out.append(leaves)
+        first = leaves if level == 1 else first
+        large = here.where(~small)
+        if large.isEmpty():
+            break
+        out.append(_cut(large if level == depth else large.where(few), leaf))
+        many = large.where(~few)
+        if level == depth or many.isEmpty():
             break
+        crowded.append(many.select("rid", F.lit(level).alias("level")))
         second = F.pmod(F.xxhash64("node", F.lit(level)), F.lit(1000)) < SECOND
         child = lambda k, level=level: F.xxhash64("node", F.lit(k), _value(_coordinate(F.col("tree") + F.pmod("node", F.lit(7)).cast("int"), level, k)))
-        rows = big.select("rid", "tree", "node").join(reps.select("rid", "sketch"), "rid").select("rid", "tree", F.explode(F.when(second, F.array(child(0), child(1))).otherwise(F.array(child(0)))).alias("node"))
-    return levels
+        rows = many.select("rid", "tree", "node", "label").join(reps.select("rid", "sketch"), "rid").select("rid", "tree", F.explode(F.when(second, F.array(child(0), child(1))).otherwise(F.array(child(0)))).alias("node"), "label")
+    return out, crowded, first
 
 
-def near_duplicate_classes(docs: DataFrame, trees: int = 10, leaf: int = 1024, depth: int = 8, floor: float = 0.68) -> DataFrame:
+def near_duplicate_classes(docs: DataFrame, trees: int = 10, leaf: int = 2048, depth: int = 8, floor: float = 0.68) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per row of docs(doc_id, text)."""
     spark = docs.sparkSession
     where = shared_dir(spark)
@@ -277,52 +342,69 @@ def near_duplicate_classes(docs: DataFrame, trees: int = 10, leaf: int = 1024, d
         sig.where("rid is not null").groupBy("rid").agg(F.min(F.struct("n", "sketch")).alias("s"), F.min("doc_id").alias("least")).select("rid", "s.n", "s.sketch", "least"),
         "sets", where,
     )
-    levels, done, owners = _grown(reps, 0, trees, leaf, depth, where), 0, reps
-    while True:
-        wanted = trees_for(len(levels) - 1)
-        if len(levels) == 1 or wanted <= trees:
-            break
-        if not done:
-            crowded = levels[0].where(F.col("m") > leaf).select("rid").distinct()
-            owners = stored(reps.join(crowded, "rid", "left_semi"), "crowded", where)
-        more = _grown(owners, trees, wanted, leaf, depth, where)
-        for k, rows in enumerate(more):
-            if k < len(levels):
-                levels[k] = levels[k].unionByName(rows)
-            else:
-                levels.append(rows)
-        trees, done = wanted, done + 1
     small = F.col("m") <= leaf
-    leaves = levels[0].where(small)
-    for more in levels[1:]:
-        leaves = leaves.unionByName(more.where(small))
-    large = levels[-1].where(~small)  # only at the greatest depth
-    stars = large.where(F.col("rid") != F.col("pivot")).select(F.col("pivot").alias("a"), F.col("rid").alias("b"))
 
     def by_node(nodes: DataFrame) -> DataFrame:
         return nodes.repartition(width(spark), "node").sortWithinPartitions("node")
 
-    members = leaves.select("node", "tree", "rid").join(reps.select("rid", "n", "sketch"), "rid")
+    # first round: forests of the first level's leaves, stars of its large nodes
+    rows = _nodes(reps, F.sequence(F.lit(0), F.lit(trees - 1)))
+    top = stored(rows.join(rows.groupBy("node").agg(F.count("*").alias("m")).where("m > 1"), "node"), "top", where)
+    members = top.where(small).select("node", "tree", "rid").join(reps.select("rid", "n", "sketch"), "rid")
     forest = by_node(members).mapInArrow(_forest(floor), "a binary, b binary")
-    pairs = stored(forest.unionByName(stars).distinct(), "pairs", where)
+    pairs = stored(forest.unionByName(_stars(top, leaf, reps, floor)).distinct(), "pairs", where)
     active = pairs.select(F.col("a").alias("rid")).unionByName(pairs.select(F.col("b").alias("rid"))).distinct()
-    wanted = active.join(reps.select("rid", "least"), "rid")
     texts = docs.select(F.col("doc_id").cast("long").alias("least"), F.col("text").cast("string").alias("text"))
-    sets = stored(_checked(full_sets(texts.join(wanted, "least").select("rid", "text"))), "items", where)
+
+    def sets_of(wanted: DataFrame, name: str) -> DataFrame:
+        named = wanted.join(reps.select("rid", "least"), "rid")
+        return stored(_checked(full_sets(texts.join(named, "least").select("rid", "text"))), name, where)
+
+    sets = sets_of(active, "items-1")
     links = stored(_confirm(pairs, sets), "links-1", where)
-    first = connected_components(links, where, "cc-1")
-    label = F.coalesce("label", "rid")
-    # members of nodes that hold several components; sets that were in no pair have no similar partner and stay out
-    mask = levels[0].groupBy("rid").agg(F.sum(F.when(small, F.expr("shiftleft(1L, tree)")).otherwise(0)).alias("mask"))
-    known = active.join(first.withColumnRenamed("u", "rid"), "rid", "left").select("rid", label.alias("label"))
-    placed = leaves.select("node", "tree", "rid").unionByName(_blocks_of(large, known, leaf)).join(known, "rid")
-    mixed = placed.groupBy("node").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("node")
-    doubtful = placed.join(mixed, "node", "left_semi").join(reps.select("rid", "n", "sketch"), "rid")
+    labels = stored(connected_components(links, where, "cc-1"), "labels-1", where)
+    # second round: leaves and blocks that hold several components
+    named = lambda rows: rows.join(labels.withColumnRenamed("u", "rid"), "rid", "left").withColumn("label", F.coalesce("label", "rid"))
+    bits = top.where(small).select("rid", "tree")
+    # first-level leaves: sets that were in no pair have no similar partner in any of the first trees' leaves
+    placed = top.where(small).select("node", "tree", "rid").join(named(active), "rid")
+    placed = placed.join(placed.groupBy("node").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("node"), "node", "left_semi")
+    below, crowded, _ = _branched(named(top.where(~small).select("rid", "tree", "node")), reps, leaf, depth, "below", where)
+    tries, more, first, crowd = 0, [], None, None
+    while crowded:
+        rows = crowded[0]
+        for level in crowded[1:]:
+            rows = rows.unionByName(level)
+        deepest = rows.groupBy("rid").agg(F.max("level").alias("level"))
+        if crowd is not None:  # sets whose nodes branched deeper in the further trees than their trees account for
+            deeper = deepest.join(crowd.withColumnRenamed("level", "was"), "rid").where(F.col("level") > F.col("was") + SPARE).drop("was")
+            if deeper.isEmpty():
+                break
+            deepest = crowd.unionByName(deeper).groupBy("rid").agg(F.max("level").alias("level"))
+        crowd = stored(deepest, f"crowd-{tries}", where)
+        wanted = F.element_at(F.array(*[F.lit(trees_for(k + SPARE)) for k in range(1, depth + 1)]), F.col("level"))
+        owners = crowd.withColumn("wanted", wanted).where(F.col("wanted") > trees).join(reps.select("rid", "sketch"), "rid")
+        more, crowded, first = _branched(named(_nodes(owners, F.sequence(F.lit(trees), F.col("wanted") - 1))), reps, leaf, depth, f"more-{tries}", where)
+        tries += 1
+    if first is not None:
+        bits = bits.unionByName(first.select("rid", "tree"))
+    for rows in below + more:
+        placed = placed.unionByName(rows.select("node", "tree", "rid", "label"))
+    doubtful = stored(placed.select("node", "tree", "rid", "label"), "doubtful", where).join(reps.select("rid", "n", "sketch"), "rid")
     unsettled = stored(by_node(doubtful).mapInArrow(_unsettled(floor), "node long, rid binary"), "unsettled", where)
-    whole = doubtful.join(unsettled, ["node", "rid"]).join(mask, "rid").join(sets, "rid")
+    if below:
+        late = unsettled.select("rid").distinct().join(active, "rid", "left_anti")
+        if not late.isEmpty():
+            sets = sets.unionByName(sets_of(late, "items-2"))
+    mask = bits.groupBy("rid").agg(F.sum(F.expr("shiftleft(1L, tree)")).alias("mask"))
+    whole = doubtful.join(unsettled, ["node", "rid"]).join(mask, "rid", "left").join(sets, "rid")
     second = stored(by_node(whole).mapInArrow(_exact(floor), "u binary, v binary"), "links-2", where)
-    labels = first if second.isEmpty() else connected_components(links.unionByName(second), where, "cc-2")
-    least = reps.select("rid", "least").join(labels.withColumnRenamed("u", "rid"), "rid", "left").select("rid", "least", label.alias("label"))
+    least = reps.select("rid", "least").join(labels.withColumnRenamed("u", "rid"), "rid", "left").select("rid", "least", F.coalesce("label", "rid").alias("label"))
+    if not second.isEmpty():  # components of the components that the second round links
+        side = lambda c: labels.select(F.col("u").alias(c), F.col("label").alias(f"{c}l"))
+        between = second.join(side("u"), "u", "left").join(side("v"), "v", "left").select(F.coalesce("ul", "u").alias("u"), F.coalesce("vl", "v").alias("v"))
+        joined = connected_components(between, where, "cc-2")
+        least = least.join(joined.select(F.col("u").alias("label"), F.col("label").alias("whole")), "label", "left").select("rid", "least", F.coalesce("whole", "label").alias("label"))
     component = least.groupBy("label").agg(F.min("least").alias("component_id"))
     named_sets = least.join(component, "label").select("rid", "component_id")
     out = sig.select("doc_id", F.col("n").alias("n_shingles"), "rid").join(named_sets, "rid", "left")
@@ -341,14 +423,3 @@ def _checked(sets: DataFrame) -> DataFrame:
             yield b.filter(pa.array(good, pa.bool_()))
 
     return sets.mapInArrow(run, "rid binary, items array<long>").dropDuplicates(["rid"])
-
-
-def _blocks_of(large: DataFrame, known: DataFrame, leaf: int) -> DataFrame:
-    """Leaves (node, tree, rid) within nodes that stayed large at the greatest depth: nodes of one component are
-    done; in the others, members outside the most common component meet every block of the node's members."""
-    named = large.select("node", "rid").distinct().join(known, "rid")
-    per = named.groupBy("node", "label").agg(F.count("*").alias("c"))
-    top = per.groupBy("node").agg(F.max_by("label", "c").alias("top"), F.sum("c").alias("m"), F.count("*").alias("k")).where("k > 1")
-    rows = named.join(top, "node").withColumn("parts", F.ceil(2 * F.col("m") / leaf).cast("int")).withColumn("part", F.pmod(F.xxhash64("rid"), F.col("parts")).cast("int"))
-    place = F.explode(F.when(F.col("label") != F.col("top"), F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array("part")))
-    return rows.select("rid", "node", place.alias("block")).select(F.xxhash64("node", "block").alias("node"), F.lit(0).alias("tree"), "rid")
