@@ -8,11 +8,14 @@ head of one more rest, whose tail goes to its own tier. What a tier can no longe
 the next buffer, and at the end of a partition it is laid out in windows of decreasing powers of two.
 So every sequence is full: it has a power of two of ids and needs no padding.
 
-Step groups: sequences of one tier are dealt to steps of ``step_tokens`` ids in turn, tier by tier,
-so that steps have equal numbers of ids (the last one of a tier may have fewer).
+Step groups are closed over the whole corpus: sequences are dealt, the long ones first, to steps of ``step_tokens`` ids.
+Their sizes are powers of two, so no sequence crosses a border of steps: every step has ``step_tokens`` ids but the
+very last, and two neighbouring tiers at most meet in one step (the short tails of all partitions share the last ones). A
+sequence's step follows from the numbers of sequences by partition and size, a small table.
 
-Work is a map over partitions: no shuffle, and memory is one buffer of ``buffer_tokens`` ids and one
-text. A lost task is run again on the same split, with the same result.
+Packing is a map over partitions: no shuffle, and memory is one buffer of ``buffer_tokens`` ids and one
+text. A lost task is run again on the same split, with the same result. The pieces are written once, so that they
+can be counted before steps are given.
 
 Edge cases: null and empty texts are the end id alone; equal rows are packed each for itself; a null
 doc_id is carried; other columns are ignored; an empty table gives an empty result.
@@ -23,16 +26,17 @@ from __future__ import annotations
 import os
 import re
 import zlib
+from array import array
 from bisect import bisect_right, insort
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from weft.llm.common import held
+from weft.llm.common import held, shared_dir, stored
 
 TIERS = (512, 1024, 2048, 4096)
 
@@ -45,27 +49,29 @@ _RUNS = re.compile("[a-z\u00df-\u00f6\u00f8-\u00ff]+|[^a-z\u00df-\u00f6\u00f8-\u
 class Encoder:
     """Ids of texts by a public tokenizer file, encoding every different run of characters once.
 
-    The tokenizer drops white space and never joins across it, so a text's ids are its words' ids in
-    order; it ignores case and never joins letters with other characters either. So texts of the
-    simple case are put together from the ids of their runs of letters and of other characters. In
-    other texts, the words that hold an odd character are encoded whole. The table is emptied when it
-    reaches its bound, so memory is bounded.
+    Some tokenizers drop white space and never join across it, ignore case, and never join letters with other
+    characters either. Then a text's ids are its runs' ids in order, and texts of the simple case are put together from
+    the ids of their runs of letters and of other characters; in other texts, the words that hold an odd character are
+    encoded whole. Whether a file is of that kind is tried out on fixed strings first; texts are encoded whole if not.
+    The table is emptied when it reaches its bound of some 100 MB, so memory is bounded.
     """
 
-    def __init__(self, path: str, most: int = 1_000_000):
+    def __init__(self, path: str, most: int = 500_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tool, self.most = Tokenizer.from_file(path), most
-        self.known: dict[str, tuple] = {}
-        self.ints: list[int] = []
+        self.known: dict[str, bytes] = {}
+        rng = np.random.default_rng(31)
+        odds = list("aAbzZ \n\t.,!-&(;=09") + ["é", "É", "ü", "ing", "The ", "'s", "<", "x1", " ", "日", "\u0301"]
+        tries = ["".join(odds[k] for k in rng.integers(0, len(odds), 24)) for _ in range(400)]
+        self.by_runs = True
+        self.by_runs = all(x == array("I", e.ids).tobytes() for x, e in zip(self(tries), self.tool.encode_batch_fast(tries, add_special_tokens=False), strict=True))
+        self.known.clear()
 
     def _learn(self, new: list[str]) -> None:
         for w, e in zip(new, self.tool.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            ids = e.ids
-            if ids and max(ids) >= len(self.ints):
-                self.ints += range(len(self.ints), max(ids) + 1)
-            self.known[w] = tuple([self.ints[i] for i in ids])  # shared numbers keep the table small
+            self.known[w] = array("I", e.ids).tobytes()
 
     def _runs(self, text: str) -> list[str]:
         if not _ODD.search(text):
@@ -78,16 +84,22 @@ class Encoder:
                 out += _RUNS.findall(word.lower())
         return out
 
-    def __call__(self, texts: list[str]) -> Iterator[np.ndarray]:
+    def __call__(self, texts: list[str]) -> Iterator[bytes]:
+        """The ids of every text as 32-bit numbers of this machine's byte order."""
+        if not self.by_runs:
+            for e in self.tool.encode_batch_fast(texts, add_special_tokens=False):
+                yield array("I", e.ids).tobytes()
+            return
+        known = self.known
         for text in texts:
             runs = self._runs(text)
-            new = set(runs).difference(self.known)
+            new = set(runs).difference(known)
             if new:
-                if len(self.known) + len(new) > self.most:
-                    self.known.clear()
+                if len(known) + len(new) > self.most:
+                    known.clear()
                     new = set(runs)
                 self._learn(list(new))
-            yield np.fromiter(chain.from_iterable(map(self.known.__getitem__, runs)), dtype="<u4")
+            yield b"".join(map(known.__getitem__, runs))
 
 
 def encoder(path: str) -> Encoder:
@@ -185,40 +197,51 @@ class Packer:
         self.rests, self.held = [[] for _ in self.tiers], 0
 
 
-_NAMES = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "tier", "step_group"]
+_KINDS = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, tier int, part int, place long"
+
+
+def _stepped(pieces: DataFrame, step_tokens: int) -> DataFrame:
+    """Pieces with step_group in place of part and place (the sequence's number among those of its size in the partition)."""
+    counts = pieces.where("offset = 0").groupBy("tier", "part").agg(F.count("*").alias("c"))
+    earlier = F.sum("c").over(Window.partitionBy("tier").orderBy("part").rowsBetween(Window.unboundedPreceding, -1))
+    counts = counts.select("tier", "part", F.coalesce(earlier, F.lit(0)).alias("earlier"))
+    sizes = pieces.where("offset = 0").groupBy("tier").agg((F.count("*") * F.col("tier")).alias("w"))
+    # a row for each size: powers of two up to the largest
+    longer = F.coalesce(F.sum("w").over(Window.orderBy(F.desc("tier")).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    base = counts.join(F.broadcast(sizes.select("tier", longer.alias("longer"))), "tier").select("tier", "part", (F.col("longer") + F.col("earlier") * F.col("tier")).alias("base"))
+    step = F.floor((F.col("base") + F.col("place") * F.col("tier")) / step_tokens).cast("long")
+    return pieces.join(base, ["tier", "part"]).withColumn("step_group", step)
 
 
 def pack(docs: DataFrame, tokenizer: str, end: int = 2, tiers: tuple[int, ...] = TIERS, buffer_tokens: int = 1 << 20, step_tokens: int = 1 << 16, with_ids: bool = False) -> DataFrame:
-    """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, tier, step_group (and token_ids)."""
+    """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, tier, step_group (and token_ids).
+    Tiers are powers of two, and ``step_tokens`` is a multiple of the largest."""
+    if any(t & (t - 1) for t in tiers) or list(tiers) != sorted(set(tiers)) or step_tokens % tiers[-1]:
+        raise ValueError("tiers must be rising powers of two, and a step must hold whole sequences of the largest")
 
     def run(batches):
         from pyspark import TaskContext
 
         task = TaskContext.get()
-        base = (task.partitionId() if task else 0) << 32
+        part = task.partitionId() if task else 0
         encode, packer, keys = encoder(tokenizer), Packer(tiers, buffer_tokens), {}
-        used: dict[int, list[int]] = {}
-        group = {}
+        places: dict[int, int] = {}
+        last = array("I", [end]).tobytes()
 
         def flush():
             rows = packer.out
             packer.out = []
-            steps = []
+            at = []
             for r in rows:
-                if r[6] == 0:  # a new sequence: its tier's open step, or a new step
-                    at = used.setdefault(r[7], [len(group), 0])
-                    if at[1] >= step_tokens:
-                        at[:] = [len(group), 0]
-                    group.setdefault(at[0], True)
-                    at[1] += r[7]
-                    step = at[0]
-                steps.append(base + step)
+                if r[6] == 0:  # a new sequence
+                    places[r[7]] = places.get(r[7], -1) + 1
+                at.append(places[r[7]])
             cols = [
                 pa.array([keys[r[0]] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64()),
-                pa.array([zlib.crc32(r[3].tobytes()) for r in rows], pa.int64()), pa.array([r[4] for r in rows], pa.int64()), pa.array([base + r[5] for r in rows], pa.int64()),
-                pa.array([r[6] for r in rows], pa.int64()), pa.array([r[7] for r in rows], pa.int32()), pa.array(steps, pa.int64()),
+                pa.array([zlib.crc32(r[3].astype("<u4", copy=False)) for r in rows], pa.int64()), pa.array([r[4] for r in rows], pa.int64()), pa.array([(part << 32) + r[5] for r in rows], pa.int64()),
+                pa.array([r[6] for r in rows], pa.int64()), pa.array([r[7] for r in rows], pa.int32()), pa.array([part] * len(rows), pa.int32()), pa.array(at, pa.int64()),
             ]
-            names = list(_NAMES)
+            names = [x.split()[0] for x in _KINDS.split(", ")]
             if with_ids:
                 cols.append(pa.array([r[3].astype(np.int64) for r in rows], pa.list_(pa.int64())))
                 names.append("token_ids")
@@ -234,7 +257,7 @@ def pack(docs: DataFrame, tokenizer: str, end: int = 2, tiers: tuple[int, ...] =
             for i in range(0, batch.num_rows, 256):
                 for k, tokens in enumerate(encode([x or "" for x in texts.slice(i, 256).to_pylist()])):
                     keys[number] = ids[i + k]
-                    packer.add(number, np.append(tokens, np.array([end], "<u4")))
+                    packer.add(number, np.frombuffer(tokens + last, np.uint32))
                     number += 1
                 if len(packer.out) >= 2000:
                     yield flush()
@@ -242,5 +265,7 @@ def pack(docs: DataFrame, tokenizer: str, end: int = 2, tiers: tuple[int, ...] =
         if packer.out:
             yield flush()
 
-    schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, tier int, step_group long" + (", token_ids array<long>" if with_ids else "")
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
+    schema = _KINDS + (", token_ids array<long>" if with_ids else "")
+    pieces = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
+    names = [x.split()[0] for x in _KINDS.split(", ")][:-2] + ["step_group"] + ["token_ids"] * with_ids
+    return _stepped(stored(pieces, "pieces", shared_dir(docs.sparkSession)), step_tokens).select(*names)
