@@ -218,6 +218,13 @@ def test_packing(spark, sf, odd, empty):
             assert p.start == at and p.doc_tokens == len(ids) and p.ids_crc32 == zlib.crc32(np.array(ids[at : at + p.length], "<u4").tobytes())
             at += p.length
         assert at == len(ids)
+    # step groups hold equal numbers of ids over all partitions, but for the last; a step is of one tier or two neighbours
+    for tokens in (4096, 1 << 13):
+        steps = defaultdict(int)
+        for r in pack(docs.repartition(7, "doc_id"), path, step_tokens=tokens).collect():
+            steps[r.step_group] += r.length
+        assert sorted(steps) == list(range(len(steps))) and all(steps[k] == tokens for k in range(len(steps) - 1)) and 0 < steps[len(steps) - 1] <= tokens
+        assert sum(steps.values()) == sum(map(len, rows.values()))
     for s in sequences.values():
         at = 0
         for o, n in sorted(s):
@@ -226,7 +233,9 @@ def test_packing(spark, sf, odd, empty):
         assert at <= 4096 and at & (at - 1) == 0  # no padding
     assert sum(r.length for r in pack(odd, path).where("doc_id in (3, 4, 5)").collect()) == 3 and pack(empty, path).count() == 0
     texts = ["", "a<|endoftext|>b", "x́ ́y it's 'Ll 12 3\x0b4\x0c5\x1c6 \x85 7", "İstanbul ǅ ẞ ﬁ", "Ab,cd!! 99&&& <b>"]
-    assert [list(x) for x in Encoder(path)(texts)] == [tool.encode(t, add_special_tokens=False).ids for t in texts]
+    assert Encoder(path).by_runs
+    assert [np.frombuffer(x, np.uint32).tolist() for x in Encoder(path)(texts)] == [tool.encode(t, add_special_tokens=False).ids for t in texts]
+    assert [np.frombuffer(x, np.uint32).tolist() for x in Encoder(path, 3)(texts)] == [tool.encode(t, add_special_tokens=False).ids for t in texts]
     packer = Packer(TIERS, 1 << 14)
     for k, n in enumerate(np.random.default_rng(0).integers(1, 9000, 200).tolist()):
         packer.add(k, np.arange(n, dtype="<u4"))
@@ -304,6 +313,51 @@ def test_site_means_shrink(spark):
     assert got["bad"].site_p < got["tiny"].site_p < got["big"].site_p and got["tiny"].site_p > 0.12
 
 
+def posterior_by_hand(rows):
+    """The posterior of (key, host, path, evidence, p), each document judged by sums over the others, one by one."""
+    mu = sum(r[4] for r in rows) / len(rows)
+    hosts, paths = defaultdict(list), defaultdict(list)
+    for r in rows:
+        hosts[r[1]].append(r[4])
+        paths[r[1], r[2]].append(r[4])
+
+    def strength(groups):
+        groups = [(g, c) for g, c in groups if len(g) > 1]
+        if not groups:
+            return 1e6
+        n, v = sum(len(g) for g, _ in groups), max(sum(c * (1 - c) for _, c in groups) / len(groups), 1e-6)
+        ss = sum(len(g) * (sum(g) / len(g) - c) ** 2 for g, c in groups)
+        return min(max(v / max((ss - len(groups) * v) / n, 1e-6) - 1, 1.0), 1e6)
+
+    a = strength([(g, mu) for g in hosts.values()])
+    b = strength([(g, (sum(hosts[h]) + a * mu) / (len(hosts[h]) + a)) for (h, _), g in paths.items()])
+    out = {}
+    for k, (key, h, q, e, _) in enumerate(rows):
+        others = [r for j, r in enumerate(rows) if j != k and r[1] == h]
+        site = (sum(r[4] for r in others) + a * mu) / (len(others) + a)
+        others = [r for r in others if r[2] == q]
+        path = (sum(r[4] for r in others) + b * site) / (len(others) + b)
+        logit = lambda x: np.log(min(max(x, 1e-6), 1 - 1e-6) / (1 - min(max(x, 1e-6), 1 - 1e-6)))
+        out[key] = (site, path, 1 / (1 + np.exp(-(e + logit(path) - logit(mu)))))
+    return out
+
+
+def test_posterior_by_hand(spark):
+    rng = np.random.default_rng(12)
+    rows = []
+    for k in range(240):
+        h, q = f"h{int(rng.integers(0, 9)) if k % 3 else 0}", f"p{int(rng.integers(0, 4))}"
+        e = float(rng.normal(1.5 - 0.4 * int(h[1:]), 2))
+        rows.append((k, h, q, e, float(1 / (1 + np.exp(-e)))))
+    rows.append((999, "alone", "p", -0.5, 0.3775))
+    got = {r.doc_id: r for r in posterior(spark.createDataFrame(rows, "doc_id long, host string, path string, evidence double, p double")).collect()}
+    want = posterior_by_hand(rows)
+    assert len(got) == len(rows)
+    for k, w in want.items():
+        assert np.allclose((got[k].site_p, got[k].path_p, got[k].posterior), w, atol=1e-9) and got[k].keep == (w[2] >= 0.5)
+    assert np.isclose(got[999].posterior, 1 / (1 + np.exp(0.5)), atol=1e-6)  # alone on its site: its own evidence only, once
+
+
 def test_url_lists(spark, sf):
     import duckdb
 

@@ -2,9 +2,10 @@
 
 A document classifier (logistic, over ratios of characters, words and lines, fitted on a bounded sample
 of labelled rows) gives each text's evidence. Sites and their parts add what is known of their other
-documents: the mean evidence of a host is shrunk towards the global mean, that of a path within the host
-towards the host, each with the strength that the spread between groups calls for (method of moments).
-A document's posterior odds are its evidence times the odds of its path against the global ones.
+documents: the mean evidence of a host's other documents is shrunk towards the global mean, that of a path's other
+documents within the host towards the host, each with the strength that the spread between groups calls for
+(method of moments). A document's posterior odds are its evidence times the odds of its path against the global ones;
+its own evidence counts once, so a document alone on its site has the global prior.
 
 All statistics are grouped sums over all documents, combined before the shuffle; only three numbers a
 level come to the driver. The table of hosts grows with the data and is joined, not broadcast by force.
@@ -116,8 +117,9 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = 8000) -> Classifier:
     return fit(x, got.column("quality").to_numpy().astype(float))
 
 
-def evidence(docs: DataFrame, model: Classifier, host: str = "source", path: str = "lang") -> DataFrame:
-    """doc_id, host, path, evidence (log odds), p of every document; an empty text has the least evidence."""
+def evidence(docs: DataFrame, model: Classifier, host: str = "source", path: str = "lang", keys: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, host, path, evidence (log odds), p of every document, and the string columns in keys; an empty text has the
+    least evidence."""
 
     def run(batch):
         for i, j, data, offs in blocks(batch.column(3)):
@@ -125,10 +127,10 @@ def evidence(docs: DataFrame, model: Classifier, host: str = "source", path: str
             e = model.evidence(np.concatenate([x, x**2], axis=1))
             if model.weights.any():
                 e[x[:, 8] == 0] = -20
-            yield {"doc_id": batch.column(0).slice(i, j - i), "host": batch.column(1).slice(i, j - i), "path": batch.column(2).slice(i, j - i), "evidence": e, "p": 1 / (1 + np.exp(-e))}
+            yield {"doc_id": batch.column(0).slice(i, j - i), "host": batch.column(1).slice(i, j - i), "path": batch.column(2).slice(i, j - i), "evidence": e, "p": 1 / (1 + np.exp(-e))} | {c: batch.column(4 + k).slice(i, j - i) for k, c in enumerate(keys)}
 
     cols = [F.col("doc_id").cast("long").alias("doc_id"), *[F.coalesce(F.col(c).cast("string"), F.lit("")).alias(n) for c, n in ((host, "host"), (path, "path"))], F.col("text").cast("string").alias("text")]
-    return over_batches(docs.select(*cols), run, "doc_id long, host string, path string, evidence double, p double")
+    return over_batches(docs.select(*cols, *keys), run, "doc_id long, host string, path string, evidence double, p double" + "".join(f", {c} string" for c in keys))
 
 
 def _strength(groups: DataFrame, centre) -> float:
@@ -148,17 +150,19 @@ def posterior(scored: DataFrame) -> DataFrame:
     paths = scored.groupBy("host", "path").agg(F.count("*").alias("n"), F.sum("p").alias("k"))
     hosts = paths.groupBy("host").agg(F.sum("n").alias("n"), F.sum("k").alias("k"))
     a = _strength(hosts, F.lit(mu))
-    hosts = hosts.select("host", ((F.col("k") + a * mu) / (F.col("n") + a)).alias("site_p"))
-    inner = paths.join(hosts, "host")
-    b = _strength(inner, F.col("site_p"))
-    inner = inner.select("host", "path", "site_p", ((F.col("k") + b * F.col("site_p")) / (F.col("n") + b)).alias("path_p"))
-    odds = lambda c: F.ln(F.least(F.greatest(c, F.lit(1e-6)), F.lit(1 - 1e-6)) / (1 - F.least(F.greatest(c, F.lit(1e-6)), F.lit(1 - 1e-6))))
+    mean = lambda n, k, prior, weight: (k + weight * prior) / (n + weight)
+    inner = paths.join(hosts.select("host", F.col("n").alias("host_n"), F.col("k").alias("host_k")), "host")
+    b = _strength(inner.withColumn("site", mean(F.col("host_n"), F.col("host_k"), mu, a)), F.col("site"))
     out = scored.join(inner, ["host", "path"])
+    # without the document itself
+    site = mean(F.col("host_n") - 1, F.col("host_k") - F.col("p"), mu, a)
+    out = out.withColumn("site_p", site).withColumn("path_p", mean(F.col("n") - 1, F.col("k") - F.col("p"), F.col("site_p"), b)).drop("host_n", "host_k", "n", "k")
+    odds = lambda c: F.ln(F.least(F.greatest(c, F.lit(1e-6)), F.lit(1 - 1e-6)) / (1 - F.least(F.greatest(c, F.lit(1e-6)), F.lit(1 - 1e-6))))
     total = F.col("evidence") + odds(F.col("path_p")) - odds(F.lit(mu))
     return out.withColumn("posterior", 1 / (1 + F.exp(-total))).withColumn("keep", F.col("posterior") >= 0.5)
 
 
-def quality(docs: DataFrame, labels: DataFrame, sample: int = 8000, host: str = "source", path: str = "lang") -> DataFrame:
-    """doc_id, host, path, evidence, p, site_p, path_p, posterior, keep; one row per row of docs."""
-    scored = stored(evidence(docs, train(docs, labels, sample), host, path), "evidence", shared_dir(docs.sparkSession))
+def quality(docs: DataFrame, labels: DataFrame, sample: int = 8000, host: str = "source", path: str = "lang", keys: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, host, path, evidence, p, site_p, path_p, posterior, keep, and the string columns in keys; one row per row of docs."""
+    scored = stored(evidence(docs, train(docs, labels, sample), host, path, keys), "evidence", shared_dir(docs.sparkSession))
     return posterior(scored)
