@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from weft.llm import masked_lm, ordinal_toxicity, url_lists
 from weft.llm.bayes_quality import posterior, quality
-from weft.llm.bwt_dedup import Shard, merge, remove_repeats, repeated
+from weft.llm.bwt_dedup import merged, remove_repeats, symbols
 from weft.llm.common import table
 from weft.llm.components import connected_components
 from weft.llm.decontaminate import Index, clean_documents, contaminated, normal, within
@@ -145,24 +145,43 @@ def test_repeats(spark, odd, empty):
     assert texts[3] is None and texts[8] == LONG and texts[9] == "" or texts[9].endswith("tail")
 
 
-def test_merged_orders_equal_sorted_suffixes():
+def test_merged_orders_equal_sorted_texts():
+    """Merged transforms of shards give the order of all texts, and the bytes neighbours have in common."""
     rng = np.random.default_rng(3)
     data = rng.integers(97, 99, 4000).astype(np.uint8)
-    starts = np.arange(3900)
-    cls = repeated(data, np.array_split(starts, 3), 50)
-    seen = {}
-    assert all(seen.setdefault(c, data[s : s + 50].tobytes()) == data[s : s + 50].tobytes() for c, s in zip(cls.tolist(), starts))
-    assert len(set(cls.tolist())) == len({data[s : s + 50].tobytes() for s in starts})
-    from weft.llm.bwt_dedup import _symbols
-
-    parts = np.array_split(starts, 3)
-    shards = [Shard(_symbols(data), p, 50) for p in parts]
-    z, _ = merge(shards)
-    at, order = [0, 0, 0], []
-    for s in z.tolist():
-        order.append(data[parts[s][shards[s].order[at[s]]] :][:50].tobytes())
-        at[s] += 1
-    assert order == sorted(order)
+    for sizes, shards in ((np.full(3900, 50), 3), (rng.integers(0, 51, 3900), 7), (np.full(3900, 50), 1)):
+        starts = rng.permutation(3900)
+        sym = symbols(data, starts, sizes, 50)
+        order, length = merged(np.array_split(sym, shards) + [sym[:0]])
+        texts = [data[s : s + n].tobytes().ljust(56, b"\0") for s, n in zip(starts, sizes)]
+        assert sorted(order.tolist()) == list(range(3900))
+        ordered = [texts[k] for k in order]
+        assert ordered == sorted(texts)
+        for a, b, n in zip(ordered, ordered[1:], length[1:].tolist()):
+            assert n == next((k for k in range(56) if a[k] != b[k]), 56)
+    back = symbols(data, np.array([3, 10, 0]), np.array([2, 8, 1]), 17, -1)
+    assert back.astype(">u8").tobytes() == b"".join(data[max(0, k - n + 1) : k + 1][::-1].tobytes().ljust(24, b"\0") for k, n in ((3, 2), (10, 8), (0, 1)))
+
+
+def test_repeats_come_from_the_merge_alone(spark, sf, monkeypatch):
+    """Without the merge, nothing goes but copies of whole texts; characters that a span cuts stay in the text."""
+    from weft.llm import bwt_dedup
+
+    docs = table(spark, "/root/testdata/sf0.001", "documents")
+    rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").collect()]
+    first = {}
+    for i, t in sorted(rows):
+        first.setdefault(t, i)
+    whole = {i for i, t in rows if first[t] < i and len(t.encode()) >= 50}
+    gone = {i: n for i, _, n, _, _ in cut(rows)}
+    assert sum(n for i, n in gone.items() if i not in whole) > 1000
+    monkeypatch.setattr(bwt_dedup, "repeats", lambda doc, lo, hi, after, before, z: np.zeros((len(doc), z.more + 1), bool))
+    assert {r.doc_id for r in remove_repeats(docs).where("n_removed > 0").collect()} == whole
+    monkeypatch.undo()
+    accents = spark.createDataFrame([(1, "é" * 40 + "abc"), (2, "x" + "é" * 40 + "q"), (3, "\u20ac" * 30)], "doc_id long, text string")
+    left = {r.doc_id: (r.text, r.n_removed) for r in remove_repeats(accents, texts=True).collect()}
+    assert left == {1: ("é" * 40 + "abc", 0), 2: ("xq", 80), 3: ("\u20ac" * 30, 0)}
+    assert bwt_dedup.whole_characters("aéb".encode(), np.array([[0, 2]])).tolist() == [[0, 1]] and bwt_dedup.whole_characters("é".encode(), np.array([[1, 2]])).tolist() == []
 
 
 def test_sharding(spark, sf, odd, empty):
