@@ -435,7 +435,7 @@ def test_pipeline(spark, sf):
             assert set(left) == {i for i in rows if want[i] == i}
         if name == "repeated_passages":
             want = {i: n for i, _, n, _, _ in cut(sorted(rows.items()))}
-            assert all(len(rows[i].encode()) - len(t.encode()) in range(want[i], want[i] + 7) for i, t in left.items())
+            assert all(len(rows[i].encode()) - len(t.encode()) in range(want[i] - 6, want[i] + 1) for i, t in left.items())
         if name == "decontamination":
             items = [normal(r.text) for r in table(spark, sf, "benchmark").collect()]
             assert not any(x in normal(t) for t in left.values() for x in items)

@@ -7,7 +7,10 @@ longest single document).
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
+import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -23,8 +26,15 @@ held: dict = {}
 
 
 def release() -> None:
-    """Let go of other operators' tables in this worker process, so that they don't add up over the stages of a job."""
-    held.clear()
+    """Let go of other operators' tables in this worker process, and give their memory back to the system, so that they
+    don't add up over the stages of a job."""
+    if held:
+        held.clear()
+        gc.collect()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (AttributeError, OSError):  # another C library
+            pass
 
 
 U64 = np.uint64
@@ -38,9 +48,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A new folder below the checkpoint folder that the cluster names; a temporary one only where none is named."""
+    """A new folder below the checkpoint folder that the cluster names; a temporary one only where none is named and all
+    runs in one process, as in tests."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.conf.get("spark.master", "")):
+            raise RuntimeError("name a folder that all executors share in spark.checkpoint.dir")
         root = "file://" + os.path.join(tempfile.gettempdir(), "weft-checkpoints")
     return f"{root.rstrip('/')}/weft-{uuid.uuid4().hex}"
 
@@ -52,6 +65,13 @@ def stored(df: DataFrame, name: str, where: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def forget(spark: SparkSession, where: str, *names: str) -> None:
+    """Delete tables that ``stored`` wrote below a folder and that nothing reads any more."""
+    for name in names:
+        path = spark._jvm.org.apache.hadoop.fs.Path(f"{where}/{name}")
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
@@ -186,6 +206,7 @@ def over_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[dict]],
     arrow = to_arrow_schema(StructType.fromDDL(schema))
 
     def run(batches):
+        release()
         for batch in batches:
             if batch.num_rows:
                 for out in fn(batch):

@@ -25,7 +25,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weft.llm.common import U64, blocks, mix, over_batches, strings
+from weft.llm.common import U64, blocks, mix, over_batches, release, strings
 
 Q = 10
 INDEX_BYTES = 32 << 20
@@ -251,6 +251,7 @@ def clean_documents(docs: DataFrame, items: DataFrame, window: int = 80, budget:
     def run(batches):
         import pyarrow as pa
 
+        release()
         for b in batches:
             if b.num_rows:
                 ids, _ = judge_batch(index, b.column(at).cast(pa.string()))

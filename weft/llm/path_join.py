@@ -39,7 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weft.llm.common import U64, blocks, groups, over_batches, release, shared_dir, shingles, stored, width, words
+from weft.llm.common import U64, blocks, forget, groups, over_batches, shared_dir, shingles, stored, width, words
 from weft.llm.components import connected_components
 
 COORDS = 128
@@ -77,11 +77,10 @@ def _sketches(s: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return out
 
 
-def signatures(docs: DataFrame) -> DataFrame:
-    """doc_id, n (set size), rid (16-byte digest of the set, null if empty), sketch."""
+def signatures(docs: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, n (set size), rid (16-byte digest of the set, null if empty), sketch, and the string columns in keys."""
 
     def run(batch):
-        release()
         ids = batch.column(0)
         for i, j, data, offs in blocks(batch.column(1)):
             s, sizes = _sets(data, offs)
@@ -94,9 +93,10 @@ def signatures(docs: DataFrame) -> DataFrame:
                     rid[d] = hashlib.blake2b(raw[at:end], digest_size=16).digest()
                     sketch[d] = coords[row].astype(">u4").tobytes()
                     at = end
-            yield {"doc_id": ids.slice(i, j - i), "n": sizes, "rid": rid, "sketch": sketch}
+            yield {"doc_id": ids.slice(i, j - i), "n": sizes, "rid": rid, "sketch": sketch} | {c: batch.column(2 + k).slice(i, j - i) for k, c in enumerate(keys)}
 
-    return over_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), run, "doc_id long, n long, rid binary, sketch binary")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *keys)
+    return over_batches(rows, run, "doc_id long, n long, rid binary, sketch binary" + "".join(f", {c} string" for c in keys))
 
 
 def full_sets(docs: DataFrame) -> DataFrame:
@@ -333,11 +333,13 @@ def _branched(rows: DataFrame, reps: DataFrame, leaf: int, depth: int, name: str
     return out, crowded, first
 
 
-def near_duplicate_classes(docs: DataFrame, trees: int = 10, leaf: int = 2048, depth: int = 8, floor: float = 0.68) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept: one row per row of docs(doc_id, text)."""
+def near_duplicate_classes(docs: DataFrame, trees: int = 10, leaf: int = 2048, depth: int = 8, floor: float = 0.68, keys: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept: one row per row of docs(doc_id, text). With ``keys``, string columns of
+    docs that are carried along, also class_id: one for each class, null for empty sets."""
     spark = docs.sparkSession
-    where = shared_dir(spark)
-    sig = stored(signatures(docs), "signatures", where)
+    home = shared_dir(spark)
+    where = f"{home}/scratch"
+    sig = stored(signatures(docs, keys), "signatures", home)
     reps = stored(
         sig.where("rid is not null").groupBy("rid").agg(F.min(F.struct("n", "sketch")).alias("s"), F.min("doc_id").alias("least")).select("rid", "s.n", "s.sketch", "least"),
         "sets", where,
@@ -406,10 +408,11 @@ def near_duplicate_classes(docs: DataFrame, trees: int = 10, leaf: int = 2048, d
         joined = connected_components(between, where, "cc-2")
         least = least.join(joined.select(F.col("u").alias("label"), F.col("label").alias("whole")), "label", "left").select("rid", "least", F.coalesce("whole", "label").alias("label"))
     component = least.groupBy("label").agg(F.min("least").alias("component_id"))
-    named_sets = least.join(component, "label").select("rid", "component_id")
-    out = sig.select("doc_id", F.col("n").alias("n_shingles"), "rid").join(named_sets, "rid", "left")
+    named_sets = stored(least.join(component, "label").select("rid", "component_id", F.col("label").alias("class_id")), "classes", home)
+    forget(spark, home, "scratch")
+    out = sig.select("doc_id", F.col("n").alias("n_shingles"), "rid", *keys).join(named_sets, "rid", "left")
     component_id = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
-    return out.select("doc_id", "n_shingles", component_id.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
+    return out.select("doc_id", "n_shingles", component_id.alias("component_id"), *(("class_id", *keys) if keys else ())).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def _checked(sets: DataFrame) -> DataFrame:
