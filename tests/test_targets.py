@@ -26,7 +26,7 @@ def feeds(spark, *rows):
 
 
 def flat(df):
-    return sorted((r.oid or "", [i.iid for i in r["item"]]) for r in df.collect())
+    return sorted((r.oid or "", sorted(i.iid for i in r["item"])) for r in df.collect())
 
 
 def test_worked_example(spark):

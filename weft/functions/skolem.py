@@ -9,13 +9,39 @@ from __future__ import annotations
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def canonical(c: Column) -> Column:
-    """Text of a value for encoding. Doubles have one zero; the session's zone must be UTC for zoned timestamps."""
+    """Text of a value for encoding, of one text for equal values if they are ``normal``. The session's zone must be
+    UTC for zoned timestamps."""
     return c.cast("string")
 
 
+def normal(c: Column, kind: T.DataType) -> Column:
+    """The value with one zero and one NaN, inside arrays and structs too: equal values have equal texts then."""
+    if isinstance(kind, T.DoubleType | T.FloatType):
+        return F.when(F.isnan(c), F.lit("NaN").cast(kind)).otherwise((c + F.lit(0.0).cast(kind)).cast(kind))
+    if isinstance(kind, T.ArrayType) and has_floats(kind):
+        return F.transform(c, lambda x: normal(x, kind.elementType))
+    if isinstance(kind, T.StructType) and has_floats(kind):
+        return F.when(c.isNotNull(), F.struct(*[normal(c[f.name], f.dataType).alias(f.name) for f in kind.fields]))
+    return c
+
+
+def has_floats(kind: T.DataType) -> bool:
+    if isinstance(kind, T.ArrayType):
+        return has_floats(kind.elementType)
+    return any(has_floats(f.dataType) for f in kind.fields) if isinstance(kind, T.StructType) else isinstance(kind, T.DoubleType | T.FloatType)
+
+
+def sql_normal(text: str, kind: str) -> str:
+    """The same for a double or float as SQL text."""
+    if kind not in ("double", "float"):
+        return text
+    return f"CASE WHEN isnan({text}) THEN CAST('NaN' AS {kind}) ELSE CAST({text} + CAST(0 AS {kind}) AS {kind}) END"
+
+
 def encoded(c: Column) -> Column:
     text = canonical(c)
     return F.when(c.isNull(), F.lit("N")).otherwise(F.concat(F.lit("V"), F.octet_length(text).cast("string"), F.lit(":"), text))
@@ -39,9 +65,16 @@ def skolem(name: str, args: list[Column], encoding: str = "digest", inside: Colu
     return text if encoding == "term" else F.unhex(F.md5(text)) if encoding == "binary" else F.md5(text)
 
 
+def sql_encoded(text: str) -> str:
+    return f"CASE WHEN {text} IS NULL THEN 'N' ELSE concat('V', CAST(octet_length(CAST({text} AS STRING)) AS STRING), ':', CAST({text} AS STRING)) END"
+
+
+def sql_digest(name: str, encoded_args: list[str], inside: str = "") -> str:
+    """The digest as SQL text, of arguments that are encoded already."""
+    parts = [f"'{name}(V32:'", inside] if inside else [f"'{name}('"]
+    return f"md5(concat({', '.join([*parts, *encoded_args])}, ')'))"
+
+
 def sql_skolem(name: str, args: list[str], inside: str = "") -> str:
     """The digest as SQL text."""
-    parts = [f"CASE WHEN {a} IS NULL THEN 'N' ELSE concat('V', CAST(octet_length(CAST({a} AS STRING)) AS STRING), ':', CAST({a} AS STRING)) END" for a in args]
-    if inside:
-        parts.insert(0, f"concat('V32:', {inside})")
-    return f"md5(concat('{name}(', {', '.join([*parts, chr(39) + ')' + chr(39)])}))"
+    return sql_digest(name, [sql_encoded(a) for a in args], inside)

@@ -28,6 +28,37 @@ def shared_rows(graph: QueryGraph, sources: dict[str, DataFrame], where: str) ->
     return out
 
 
+def nested_rows(outer: Mapping, inners: list[Mapping], sources: dict[str, DataFrame], where: str = "") -> dict[str, DataFrame]:
+    """Source rows by mapping name for ``shred``: the outer pattern is joined (and, with a folder, written) once, with all
+    fields that the mappings nested in it read, and each of those joins only what it has besides."""
+    n = len(outer.s.vars)
+    needed = {v: set(p) for v, p in used_leaves(outer).items()}
+    for m in inners:
+        if m.s.vars[:n] != outer.s.vars:
+            raise ValueError(f"{m.name} is not nested in {outer.name}")
+        for v, p in used_leaves(m).items():
+            if v < n:
+                needed.setdefault(v, set()).update(p)
+        for c in m.s.conds:
+            for v, f in ((c.left, c.left_field), (c.right, c.right_field)):
+                if 0 <= v < n:
+                    needed.setdefault(v, set()).add(f)
+        for v in m.s.vars[n:]:
+            if v.parent is not None and v.parent < n:
+                needed.setdefault(v.parent, set()).add(v.set_path[len(m.s.vars[v.parent].set_path) :])
+    rows = tableau_df(outer.s, sources, needed, outer.where)
+    if where:
+        rows.write.mode("overwrite").parquet(f"{where}/{outer.name}")
+        rows = rows.sparkSession.read.parquet(f"{where}/{outer.name}")
+    return {outer.name: rows} | {m.name: tableau_df(m.s, sources, used_leaves(m), m.where, start=(rows, n)) for m in inners}
+
+
+def nested_union(outer: Mapping, inners: list[Mapping], top: Path, sources: dict[str, DataFrame], where: str = "") -> DataFrame:
+    """Target of a mapping and those nested in it, from one shared join."""
+    graph = build_graph([outer, *inners], top)
+    return assemble(graph, shred(graph, sources, rows=nested_rows(outer, inners, sources, where)))
+
+
 def largest_group(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> int:
     """Most children of one parent in any set: what an assembled array would hold."""
     most = 0

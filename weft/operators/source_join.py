@@ -25,9 +25,13 @@ def predicate_sql(text: str) -> str:
     return _LEAF.sub(lambda m: f"`{column_name(int(m[1]), tuple(m[2].split('/')))}`", text)
 
 
-def tableau_df(t: Tableau, sources: dict[str, DataFrame], needed: dict[int, set[Path]], where: tuple[str, ...] = ()) -> DataFrame:
+def tableau_df(t: Tableau, sources: dict[str, DataFrame], needed: dict[int, set[Path]], where: tuple[str, ...] = (), how: dict[int, str] | None = None, cross: bool = False, start: tuple[DataFrame, int] | None = None) -> DataFrame:
     """Rows of the tableau's join; columns ``x<variable>__<field>`` for the needed fields.
 
+    ``how`` may change the kind of join of a top variable (``left``: rows without a partner stay). A top variable that no
+    condition or predicate ties to the others is an error, unless ``cross`` asks for all pairs. ``start`` gives the rows of
+    the first variables, with all the fields that are read of them.
+
     References are plain equalities: a null refers to nothing. Sets below a variable are exploded. The
     join order is the order of the variables, which Spark reorders and picks strategies for.
     """
@@ -54,8 +58,9 @@ def tableau_df(t: Tableau, sources: dict[str, DataFrame], needed: dict[int, set[
         left, right = F.col(name(c.left, c.left_field)), F.col(name(c.right, c.right_field)) if c.right >= 0 else F.expr(c.right_field[0])
         return {"=": left == right, "<": left < right, ">": left > right, "<=": left <= right, ">=": left >= right, "!=": left != right}[c.op]
 
-    df, placed, waiting = scan(0), {0}, list(range(1, len(t.vars)))
-    done = set()
+    first = start[1] if start else 1
+    df, placed, waiting = start[0] if start else scan(0), set(range(first)), list(range(first, len(t.vars)))
+    done = {c for c in t.conds if start and {c.left, c.right} - {-1} <= placed}
     while waiting:
         k = next((k for k in waiting if t.vars[k].parent in placed), None)
         if k is None:
@@ -74,7 +79,12 @@ def tableau_df(t: Tableau, sources: dict[str, DataFrame], needed: dict[int, set[
             on = F.lit(True)
             for n, c in enumerate(ready):
                 on = test(c) if not n else on & test(c)
-            df = df.join(scan(k), on) if ready else df.crossJoin(scan(k))
+            if ready:
+                df = df.join(scan(k), on, (how or {}).get(k, "inner"))
+            elif cross or any({v for v, _ in predicate_leaves(w)} >= {k} and {v for v, _ in predicate_leaves(w)} & (placed - {k}) for w in where):
+                df = df.crossJoin(scan(k))
+            else:
+                raise ValueError(f"no condition joins x{k} ({'/'.join(t.vars[k].set_path)}) to the other variables of the tableau")
     for c in t.conds:
         if c not in done:
             df = df.where(test(c))

@@ -102,17 +102,41 @@ def deep_union(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame]
 
 
 def _merged_by_key(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> dict[Path, DataFrame]:
-    """Rows of a keyed set that differ only where one has nulls become one; with a conflict, the greatest value stays."""
+    """Rows of a keyed set that differ only where one has nulls become one. Rows that contradict each other are not mixed:
+    the one with the most values stays (then the greatest); ``key_conflicts`` lists them."""
     out = {}
     for p, df in blocks.items():
         node = graph.nodes[p]
         if node.key:
-            names = [c for c in df.columns if c == "in_set"] + [atom_name(k) for k in node.key]
-            df = df.groupBy(*names).agg(*[F.max(c).alias(c) for c in df.columns if c not in names])
+            names = _key_names(node, df)
+            rest = [c for c in df.columns if c not in names]
+            filled = reduce(lambda a, b: a + b, [F.col(c).isNotNull().cast("int") for c in rest], F.lit(0))
+            best = df.groupBy(*names).agg(F.max(F.struct(filled.alias("filled"), *rest)).alias("best"), _contradiction(rest).alias("differ"), *[F.max(c).alias(f"max_{c}") for c in rest])
+            df = best.select(*names, *[F.when(F.col("differ"), F.col(f"best.`{c}`")).otherwise(F.col(f"max_{c}")).alias(c) for c in rest])
         out[p] = df
     return out
 
 
+def _key_names(node, df: DataFrame) -> list[str]:
+    return [c for c in df.columns if c == "in_set"] + [atom_name(k) for k in node.key]
+
+
+def _contradiction(columns: list[str]) -> Column:
+    """Whether some column has two values in a group."""
+    return reduce(lambda a, b: a | b, [F.coalesce(F.min(c) != F.max(c), F.lit(False)) for c in columns], F.lit(False))
+
+
+def key_conflicts(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> DataFrame:
+    """set, conflicts: keys of a keyed set whose rows have different values in some column."""
+    out = []
+    for p, df in blocks.items():
+        if graph.nodes[p].key:
+            names = _key_names(graph.nodes[p], df)
+            n = df.groupBy(*names).agg(_contradiction([c for c in df.columns if c not in names]).alias("differ")).agg(F.count_if("differ").alias("conflicts"))
+            out.append(n.select(F.lit("/".join(p)).alias("set"), "conflicts"))
+    return reduce(DataFrame.unionByName, out)
+
+
 def fused(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], eliminate: bool = False) -> DataFrame:
     """Deep union by grouping. A mapping adds rows only at the deepest sets it fills: they imply their parents."""
     graph = build_graph(mappings, top, eliminate)
@@ -156,19 +180,19 @@ def fused(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], eli
     return df.select(*own, *deeper).select(*element(graph, top))
 
 
-def nested_basic(m: Mapping, sources: dict[str, DataFrame], store=None) -> DataFrame:
+def nested_basic(m: Mapping, sources: dict[str, DataFrame]) -> DataFrame:
     """One element per source row; each child set is found by joining the rows again on equal outer values. Nothing is merged.
 
-    ``store(df, name)`` may keep the numbered rows so that they are numbered once (else they are recomputed,
-    which is safe for deterministic sources).
+    Equal source rows are one row with a count while they are joined (named by a digest of its values, so that the plan
+    gives the same names whenever it runs), and as many elements as they were at last.
     """
     graph = build_graph([m], m.t.vars[0].set_path)
     m = graph.mappings[0]
     cols = {(v, k): c for v in range(len(m.t.vars)) for k, c in element_columns(graph, m, v).items()}
     name = lambda v, k: f"y{v}__{k}"
-    rows = source_rows(m, sources).select(*[c.alias(name(v, k)) for (v, k), c in cols.items()]).withColumn("row", F.monotonically_increasing_id())
-    if store:
-        rows = store(rows, m.name)
+    rows = source_rows(m, sources).select(*[c.alias(name(v, k)) for (v, k), c in cols.items()])
+    rows = rows.groupBy(*rows.columns).agg(F.count("*").cast("int").alias("times"))
+    rows = rows.withColumn("row", skolem("row", [F.col(name(v, k)) for v, k in cols]))
 
     def level(v: int, outer: DataFrame, ids: list[str]) -> DataFrame:
         """outer: ids and the columns of one source row each; returns ids and the element's columns."""
@@ -183,18 +207,19 @@ def nested_basic(m: Mapping, sources: dict[str, DataFrame], store=None) -> DataF
             same = [name(u, k) for u in lineage(m, v) for (x, k) in cols if x == u]
             again = rows.select(*[F.col(x).alias(f"r_{x}") for x in rows.columns])
             on = reduce(lambda a, b: a & b, [F.col(x).eqNullSafe(F.col(f"r_{x}")) for x in same])
-            pairs = outer.select(*ids, *same).join(again, on).drop(*same).select(*ids, *[F.col(f"r_{x}").alias(x if x != "row" else f"row{w}") for x in rows.columns])
-            kids = level(w, pairs, [*ids, f"row{w}"])
-            kids = kids.groupBy(*ids).agg(F.collect_list(F.struct(*element(graph, c))).alias(child_name(p, c)))
+            pairs = outer.select(*ids, *same).join(again, on).drop(*same).select(*ids, *[F.col(f"r_{x}").alias(f"{x}{w}" if x in ("row", "times") else x) for x in rows.columns])
+            kids = level(w, pairs, [*ids, f"row{w}", f"times{w}"])
+            kids = kids.groupBy(*ids).agg(F.flatten(F.collect_list(F.array_repeat(F.struct(*element(graph, c)), F.col(f"times{w}")))).alias(child_name(p, c)))
             out = out.join(kids, ids, "left").withColumn(child_name(p, c), F.coalesce(child_name(p, c), empty))
         return out
 
-    return level(0, rows, ["row"]).select(*element(graph, graph.top))
+    top = level(0, rows, ["row", "times"]).select("*", F.explode(F.sequence(F.lit(1), F.col("times"))).alias("n"))
+    return top.select(*element(graph, graph.top))
 
 
-def nested_distinct(m: Mapping, sources: dict[str, DataFrame], store=None) -> DataFrame:
+def nested_distinct(m: Mapping, sources: dict[str, DataFrame]) -> DataFrame:
     """The basic target with duplicates removed within the fragment, at every level."""
-    df = nested_basic(m, sources, store)
+    df = nested_basic(m, sources)
     return df.select(*[_as_set(F.col(f.name), f.dataType).alias(f.name) for f in df.schema]).distinct()
 
 

@@ -6,8 +6,9 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from weft.functions.skolem import skolem
+from weft.functions.skolem import normal, skolem
 from weft.mapping.logical import Mapping, Term, complete
 from weft.operators.source_join import column_name, tableau_df
 from weft.plans.rules import drop_total_references, implied_elsewhere, used_leaves
@@ -71,7 +72,7 @@ def build_graph(mappings: list[Mapping], top: Path, eliminate: bool = False) ->
 
 
 def source_rows(m: Mapping, sources: dict[str, DataFrame]) -> DataFrame:
-    return tableau_df(m.s, sources, used_leaves(m), m.where)
+    return tableau_df(m.s, sources, used_leaves(m), m.where, dict(m.how))
 
 
 def value_column(t: Term, encoding: str = "digest") -> Column:
@@ -87,7 +88,8 @@ def element_columns(graph: QueryGraph, m: Mapping, v: int) -> dict[str, Column]:
     for leaf in node.atoms:
         t = m.value(v, leaf)
         kind = graph.target.at((*node.path, *leaf)).type
-        out[atom_name(leaf)] = (value_column(t) if t else F.lit(None)).cast(kind)
+        value = (value_column(t) if t else F.lit(None)).cast(kind)
+        out[atom_name(leaf)] = normal(value, T._parse_datatype_string(kind)) if t and ("double" in kind or "float" in kind) else value
     return out
 
 
