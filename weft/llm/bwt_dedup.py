@@ -45,15 +45,16 @@ _TABLE = np.random.default_rng(5).integers(1, 2**63, 256, dtype=np.uint64)
 _B = 0x9E3779B97F4A7C15
 #: A core's place told to a document (rows that repeat an id may be told one too many, which does no harm).
 _PLACE = np.dtype([("doc", "<i8"), ("code", "<i8")])
-_SEEN = np.dtype([("h1", "<i4"), ("h2", "<i8"), ("doc", "<i8"), ("code", "<i8")])
+_SEEN = np.dtype([("h", "<i8"), ("doc", "<i8"), ("code", "<i8")])
 _HASH = np.dtype([("h", "<u8")])
 #: A context: row key (id and text hash), the core's position, and the least and the most bytes of its runs before the core.
 _CONTEXT = np.dtype([("doc", "<i8"), ("th", "<i8"), ("core", "<i8"), ("lo", "<i4"), ("hi", "<i4")])
 #: Stands for a null id within the plan.
 _NONE = -(2**63)
 _SPAN = np.dtype([("doc", "<i8"), ("th", "<i8"), ("start", "<i8"), ("end", "<i8")])
-#: Bytes of text for each bucket, about.
+#: Bytes of text for each bucket, about, and those that are scanned or searched at a time.
 BUCKET_BYTES = 16 << 20
+CHUNK_BYTES = 8 << 20
 
 
 class Sizes:
@@ -98,6 +99,19 @@ def anchors(data: np.ndarray, offs: np.ndarray, span: int) -> tuple[np.ndarray,
     return text[ok[cut]], h[owner[cut]], owner[cut], ok[cut], ok[last]
 
 
+def _chunks(column, limit: int):
+    """Lists of blocks of about limit bytes together."""
+    some, size = [], 0
+    for block in blocks(column):
+        some.append(block)
+        size += len(block[2])
+        if size >= limit:
+            yield some
+            some, size = [], 0
+    if some:
+        yield some
+
+
 def _tiles(h: np.ndarray, at: np.ndarray, size: int, salt: int) -> np.ndarray:
     """Hashes of the size bytes from each place, from the hashes of their 16-grams."""
     out = np.full(len(at), salt, U64)
@@ -184,10 +198,9 @@ def _scan(span: int, buckets: int, hot: float):
 
     def run(batches):
         release()
-        for batch in batches:
-            ids = batch.column(0).to_numpy(zero_copy_only=False)
+        for ids, documents, chunk in ((batch.column(0).to_numpy(zero_copy_only=False), c[-1][1] - c[0][0], c) for batch in batches for c in _chunks(batch.column(2), CHUNK_BYTES)):
             hs, ds, ps = [], [], []
-            for i, _, data, offs in blocks(batch.column(2)):
+            for i, _, data, offs in chunk:
                 t, h, at, side, _, _, _ = cores(data, offs, z)
                 hs.append(h)
                 ds.append(ids[t + i])
@@ -195,22 +208,23 @@ def _scan(span: int, buckets: int, hot: float):
             h, doc, code = np.concatenate(hs), np.concatenate(ds), np.concatenate(ps)
             if not len(h):
                 continue
-            bucket = ((h >> U64(32)) % U64(buckets)).astype(np.int64)
-            h = h & U64(0xFFFFFFFFFFFF)  # 48 bits and those of the bucket: a false match only costs a look
+            # the bucket and 32 bits: buckets are bounded, and a false match only costs a look
+            h = ((h >> U64(32)) % U64(buckets)) << U64(32) | (h & U64(0xFFFFFFFF))
             order = np.argsort(h, kind="stable")
-            h, doc, code, bucket = h[order], doc[order], code[order], bucket[order]
-            new = np.concatenate([[True], h[1:] != h[:-1]])
+            h, doc, code = h[order], doc[order], code[order]
+            bucket, h = (h >> U64(32)).astype(np.int64), h & U64(0xFFFFFFFF)
+            new = np.concatenate([[True], (h[1:] != h[:-1]) | (bucket[1:] != bucket[:-1])])
             start = np.flatnonzero(new)
             size = np.diff(np.concatenate([start, [len(h)]]))
             many = np.minimum.reduceat(doc, start) < np.maximum.reduceat(doc, start)
-            heat = np.add.reduceat((~new & np.concatenate([[False], doc[1:] != doc[:-1]])).astype(np.int64), start) + 1 >= max(24, hot * batch.num_rows)
+            heat = np.add.reduceat((~new & np.concatenate([[False], doc[1:] != doc[:-1]])).astype(np.int64), start) + 1 >= max(24, hot * documents)
             kind = np.repeat(many + 1 * (many & heat), size)
             out = []
             for k in (0, 1):
                 at = np.flatnonzero(kind == k)
                 at = at[np.lexsort((code[at], doc[at]))]
                 seen = np.zeros(len(at), _SEEN)
-                seen["h1"], seen["h2"], seen["doc"], seen["code"] = h[at] >> U64(32), h[at] & U64(0xFFFFFFFF), doc[at], code[at]
+                seen["h"], seen["doc"], seen["code"] = h[at], doc[at], code[at]
                 out += [(b, k, r) for b, r in _packed(seen, bucket[at])]
             warm = start[many & heat]
             heated = np.zeros(len(warm), _HASH)
@@ -236,7 +250,7 @@ def _answer(parts: int):
             cols = [(_unpack(r, _SEEN)[0], k) for k, r in zip(kinds, raws, strict=True) if k < 2]
             if cols:
                 seen = np.concatenate([c for c, _ in cols])
-                h, doc, code = (seen["h1"].astype(U64) << U64(32)) | seen["h2"].astype(U64), seen["doc"], seen["code"]
+                h, doc, code = seen["h"].astype(U64), seen["doc"], seen["code"]
                 told = np.concatenate([np.full(len(c), k, np.int8) for c, k in cols])
                 order = np.argsort(h, kind="stable")
                 h, doc, code, told = h[order], doc[order], code[order], told[order]
@@ -451,32 +465,35 @@ def _contexts(span: int, buckets: int):
         before = symbols(data, at[k] - 1, rows["hi"], z.more, -1)
         return rows, g, after, before
 
+    def sent(found):
+        rows, g = np.concatenate([x[0] for x in found]), np.concatenate([x[1] for x in found])
+        after, before = [x[2] for x in found], [x[3] for x in found]
+        gone = repeats(rows["doc"], rows["lo"], rows["hi"], after, before, z)
+        spans = _spans_of(rows, gone, z)
+        out = [(b, 1, r) for b, r in _packed(spans, spans["doc"] % buckets)]
+        # contexts with a run that this batch does not know to be repeated, cut to such runs
+        x = np.arange(z.more + 1)
+        open_ = ~gone & (x >= rows["lo"][:, None]) & (x <= rows["hi"][:, None])
+        stay = np.flatnonzero(open_.any(axis=1))
+        rows, g, open_ = rows[stay], g[stay], open_[stay]
+        rows["lo"], rows["hi"] = open_.argmax(axis=1), z.more - open_[:, ::-1].argmax(axis=1)
+        text = np.concatenate(after)[stay].astype(">u8").view(np.uint8).reshape(len(stay), -1)
+        back = np.concatenate(before)[stay].astype(">u8").view(np.uint8).reshape(len(stay), -1)
+        for b, part in _parts((g % U64(buckets)).astype(np.int64)):
+            part = part[np.argsort(rows["doc"][part], kind="stable")]
+            own = rows[part]
+            tail = text[part, :span][np.arange(span) < span - own["lo"][:, None]].tobytes() + back[part, : z.more][np.arange(z.more) < own["hi"][:, None]].tobytes()
+            out.append((b, 0, _pack(own, tail)))
+        return out
+
     def run(batches):
         for batch in batches:
             ids, th = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False)
             places = batch.column(3).to_pylist()
-            found = [x for b in blocks(batch.column(2)) if (x := shard(ids, th, places, *b))]
-            if not found:
-                continue
-            rows, g = np.concatenate([x[0] for x in found]), np.concatenate([x[1] for x in found])
-            after, before = [x[2] for x in found], [x[3] for x in found]
-            gone = repeats(rows["doc"], rows["lo"], rows["hi"], after, before, z)
-            spans = _spans_of(rows, gone, z)
-            out = [(b, 1, r) for b, r in _packed(spans, spans["doc"] % buckets)]
-            # contexts with a run that this batch does not know to be repeated, cut to such runs
-            x = np.arange(z.more + 1)
-            open_ = ~gone & (x >= rows["lo"][:, None]) & (x <= rows["hi"][:, None])
-            stay = np.flatnonzero(open_.any(axis=1))
-            rows, g, open_ = rows[stay], g[stay], open_[stay]
-            rows["lo"], rows["hi"] = open_.argmax(axis=1), z.more - open_[:, ::-1].argmax(axis=1)
-            text = np.concatenate(after)[stay].astype(">u8").view(np.uint8).reshape(len(stay), -1)
-            back = np.concatenate(before)[stay].astype(">u8").view(np.uint8).reshape(len(stay), -1)
-            for b, part in _parts((g % U64(buckets)).astype(np.int64)):
-                part = part[np.argsort(rows["doc"][part], kind="stable")]
-                own = rows[part]
-                tail = text[part, :span][np.arange(span) < span - own["lo"][:, None]].tobytes() + back[part, : z.more][np.arange(z.more) < own["hi"][:, None]].tobytes()
-                out.append((b, 0, _pack(own, tail)))
-            yield _batch(out)
+            for chunk in _chunks(batch.column(2), 2 * CHUNK_BYTES):
+                found = [x for b in chunk if (x := shard(ids, th, places, *b))]
+                if found:
+                    yield _batch(sent(found))
 
     return run
 
