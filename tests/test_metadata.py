@@ -138,7 +138,7 @@ def test_sub_tableau_by_definition(a, b):
 
 
 def test_hybrid_is_basic_without_a_bound_and_covers_every_correspondence():
-    schema = synthetic_schema(levels=(1, 5, 12, 20))
+    schema = synthetic_schema(elements=120, types=30, shared=8, max_set_depth=4)
     leaves = schema.leaves()[::9]
     pairs = [Correspondence(f"c{k}", p, p) for k, p in enumerate(leaves)]
     basic, free, capped = Session(schema, schema), Session(schema, schema, cap=10**6), Session(schema, schema, cap=4)
@@ -152,10 +152,29 @@ def test_hybrid_is_basic_without_a_bound_and_covers_every_correspondence():
     assert len(strict.sides[0].tableaux) == 4
 
 
-def test_large_schema_counts_and_soft_cap():
+def test_large_schema_counts_and_loss_of_a_bound():
     schema = synthetic_schema()
-    assert len(Session(schema, schema, cap=110).sides[0].tableaux) == 116
     assert max(len(schema.enclosing(p)) for p in schema.sets()) == 6
+    basic, capped, strict = Session(schema, schema), Session(schema, schema, cap=110), Session(schema, schema, cap=110, cap_mode="strict")
+    assert [len(x.sides[0].tableaux) for x in (basic, capped, strict)] == [1035, 118, 110]
+    few = Session(schema, schema, cap=10)
+    shares = [metadata.association_share(basic.sides[0], x.sides[0], schema) for x in (few, strict, capped, basic)]
+    assert 0 < shares[0] < shares[1] < shares[2] < 0.5 and shares[3] == 1
+    before = metadata.association_share(basic.sides[0], capped.sides[0], schema)
+    deep = next(p for p in schema.leaves() if len(schema.enclosing(p)) == 6)
+    delta = capped.add(Correspondence("deep", deep, deep))
+    assert len(delta.added) == 1 and len(capped.sides[0].tableaux) == 119
+    assert metadata.association_share(basic.sides[0], capped.sides[0], schema) > before
+    assert not basic.truncated() or all(schema.refs for _ in basic.truncated())
+
+
+def test_bounds_that_cut_are_told():
+    """A chain of 30 references is followed to its end; with a bound, the tableau says that it was cut."""
+    names = [f"r{k}" for k in range(30)]
+    s = load_relational("s", {n: "id int, up int" for n in names}, [], [Ref((a,), ONE("up"), (b,), ONE("id")) for a, b in zip(names, names[1:])])
+    assert len(tableau_of(s, ("r0",)).vars) == 30 and not tableau_of(s, ("r0",)).truncated
+    cut = Session(s, s, limits=Limits(max_vars=24))
+    assert len(cut.sides[0].tableaux[0].vars) == 24 and ("source", ("r0",)) in cut.truncated() and ("source", ("r20",)) not in cut.truncated()
 
 
 def test_composition_and_custom_tableau():

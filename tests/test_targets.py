@@ -105,12 +105,50 @@ def test_plans(spark, sf):
 
 
 def test_scripts(spark):
-    s, _ = feeds(spark, [("a", "b")])
-    for name in ("sql", "sql_xml", "xquery"):
-        assert len(script(s.mappings(), ("order",), name)) > 100
-
-
-ORACLES = ["deep_union_orders", "fused_feeds", "deep_union_two_mappings", "fused_four_mappings", "shred_line_block", "nested_regions_l5", "mapping_default_choice", "virtual_unnest", "optional_labels_keyed", "compose_direct", "stream_exchange_final", "xml_roundtrip"]
+    from weft.plans.xquery import Script
+
+    s, t = feeds(spark, [("o1", "i1"), ("o1", "i2"), ("o<2", "a&b"), ("o3", None)])
+    rows = {n: [r.asDict() for r in df.collect()] for n, df in t.items()}
+    first = [m for m in s.mappings() if len(m.t.vars) == 2]
+    text = script(first, ("order",), "xquery")
+    assert "where deep-equal($x0/o/text(), $x0L1/o/text())" in text
+    made = sorted((e.text("oid"), sorted(str(i.text("iid")) for i in e["item"])) for e in Script(text).run(rows))
+    assert made == sorted((r.oid, sorted(str(i.iid) for i in r["item"])) for r in nested_basic(first[0], t).collect())
+    xml = sorted(r.xml for r in run_sql(spark, s.mappings(), ("order",), t, "sql_xml").collect())
+    assert xml == ["<order><oid>o1</oid><item><iid>i1</iid></item><item><iid>i2</iid></item></order>", "<order><oid>o3</oid><item></item></order>", "<order><oid>o&lt;2</oid><item><iid>a&amp;b</iid></item></order>"]
+    assert {r.o for r in run_sql(spark, X.session(s.source, Schema("flat", record(p=set_of(o="string"))), [("feed0/o", "p/o")]).mappings(), ("p",), t, "flat_sql").collect()} == {"o1", "o<2", "o3"}
+
+
+def test_contradicting_rows_of_a_key_are_not_mixed(spark):
+    from weft.operators.target import _merged_by_key, key_conflicts
+
+    rows = [(1, "a", None, 5), (1, None, "b", None), (2, "a", "z", 1), (2, "c", "b", None), (3, None, None, None)]
+    t = {"r": spark.createDataFrame(rows, "k int, x string, y string, z int")}
+    target = Schema("t", record(e=set_of(k="int", x="string", y="string", z="int")), [Key(("e",), (("k",),))])
+    s = X.session(load_relational("s", t), target, [(f"r/{c}", f"e/{c}") for c in "kxyz"])
+    g = build_graph(s.mappings(), ("e",))
+    blocks = shred(g, t, by_key=True)
+    got = {r.a__k: (r.a__x, r.a__y, r.a__z) for r in _merged_by_key(g, blocks)[("e",)].collect()}
+    assert got == {1: ("a", "b", 5), 2: ("a", "z", 1), 3: (None, None, None)}
+    assert key_conflicts(g, blocks).first().conflicts == 1
+
+
+def test_patterns_without_a_condition_are_refused(spark):
+    from weft.mapping.tableau import Cond, custom_tableau
+    from weft.operators.source_join import tableau_df
+
+    t = {"a": spark.range(3).selectExpr("id as x"), "b": spark.range(4).selectExpr("id as y")}
+    source = load_relational("s", t)
+    loose = custom_tableau(source, [("a",), ("b",)], [])
+    with pytest.raises(ValueError, match="no condition joins"):
+        tableau_df(loose, t, {0: {("x",)}, 1: {("y",)}})
+    assert tableau_df(loose, t, {0: {("x",)}, 1: {("y",)}}, cross=True).count() == 12
+    assert tableau_df(custom_tableau(source, [("a",), ("b",)], [], "{x0.x} < {x1.y}"), t, {0: {("x",)}}).count() == 6
+    left = custom_tableau(source, [("b",), ("a",)], [Cond(0, ("y",), 1, ("x",))])
+    assert sorted(str(r.x1__x) for r in tableau_df(left, t, {1: {("x",)}}, how={1: "left"}).collect()) == ["0", "1", "2", "None"]
+
+
+ORACLES = ["deep_union_zeros", "fused_zeros", "xml_two_mappings", "nested_mappings", "mapping_predicates", "adapted_orders", "migrated_customers", "mapping_edited", "events_as_of_orders", "paths_of_orders", "keyed_conflicts", "key_discovery", "ref_discovery", "meta_properties", "meta_hybrid_counts", "deep_union_orders", "fused_feeds", "deep_union_two_mappings", "fused_four_mappings", "shred_line_block", "nested_regions_l5", "mapping_default_choice", "virtual_unnest", "optional_labels_keyed", "compose_direct", "stream_exchange_final", "xml_roundtrip"]
 
 
 @pytest.mark.parametrize("name", ORACLES)

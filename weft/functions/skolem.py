@@ -66,7 +66,7 @@ def skolem(name: str, args: list[Column], encoding: str = "digest", inside: Colu
 
 
 def sql_encoded(text: str) -> str:
-    return f"CASE WHEN {text} IS NULL THEN 'N' ELSE concat('V', CAST(octet_length(CAST({text} AS STRING)) AS STRING), ':', CAST({text} AS STRING)) END"
+    return f"coalesce(concat('V', octet_length(string({text})), ':', string({text})), 'N')"
 
 
 def sql_digest(name: str, encoded_args: list[str], inside: str = "") -> str:

@@ -84,9 +84,10 @@ def _element_sql(graph: QueryGraph, p: Path) -> list[tuple[str, str]]:
 
 
 def _blocks_sql(graph: QueryGraph) -> tuple[list[str], dict[Path, str]]:
-    """Common table expressions, and the name of each set's block. Values, their encodings and identifiers are computed once for
-    each mapping, as columns that later ones refer to: y<variable>_<atom>, e<variable>_<atom>, s<variable>_<child set>."""
+    """Common table expressions, and the name of each set's block. Values, their encodings and identifiers (of sets that
+    some mapping fills) are computed once for each mapping, as columns that later ones refer to: y<variable>_<atom>, e<variable>_<atom>, s<variable>_<child set>."""
     ctes, parts, implied = [], {}, graph.implied()
+    filled = {v.set_path for m in graph.mappings for v in m.t.vars}
     for k, m in enumerate(graph.mappings):
         if all((k, v) in implied for v in range(len(m.t.vars))):
             continue
@@ -97,13 +98,14 @@ def _blocks_sql(graph: QueryGraph) -> tuple[list[str], dict[Path, str]]:
                 kind = graph.target.at((*node.path, *a)).type
                 t = m.value(v, a)
                 cols.append(f"{sql_normal(f'CAST({_sql_value(t)} AS {kind})', kind) if t else f'CAST(NULL AS {kind})'} AS y{v}_{i}")
-                if node.children:
+                if any(c in filled for c in node.children):
                     cols.append(f"{sql_encoded(f'y{v}_{i}')} AS e{v}_{i}")
             inside[v] = f"s{var.parent}_{graph.nodes[m.t.vars[var.parent].set_path].children.index(var.set_path)}" if var.parent is not None else ""
-            for j, c in enumerate(node.children):
+            kids = [(j, c) for j, c in enumerate(node.children) if c in filled]
+            for j, c in kids:
                 cols.append(f"{sql_digest('/'.join(c), [f'e{v}_{i}' for i in range(len(node.atoms))], inside[v])} AS s{v}_{j}")
             if (k, v) not in implied:
-                own = ([f"{inside[v]} AS in_set"] if inside[v] else []) + [f"y{v}_{i} AS `{atom_name(a)}`" for i, a in enumerate(node.atoms)] + [f"s{v}_{j} AS `{child_name(node.path, c)}`" for j, c in enumerate(node.children)]
+                own = ([f"{inside[v]} AS in_set"] if inside[v] else []) + [f"y{v}_{i} AS `{atom_name(a)}`" for i, a in enumerate(node.atoms)] + [f"s{v}_{j} AS `{child_name(node.path, c)}`" for j, c in kids]
                 parts.setdefault(var.set_path, []).append(f"SELECT {', '.join(own)} FROM src{k}")
         ctes.append(f"src{k} AS (SELECT {', '.join(cols)} FROM ({_source_sql(m)}))")
     names = {}

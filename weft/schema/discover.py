@@ -6,6 +6,7 @@ from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from weft.schema.types import Schema
 
@@ -46,3 +47,44 @@ def ref_candidates(tables: dict[str, DataFrame], pairs: list[tuple[str, str, str
         n = left.join(right, "v", "left_anti").agg(F.count("*").alias("orphans"))
         out.append(n.select(F.lit(t).alias("table"), F.lit(c).alias("column"), F.lit(u).alias("to_table"), F.lit(d).alias("to_column"), "orphans"))
     return reduce(DataFrame.unionByName, out)
+
+
+def _plain(df: DataFrame) -> list[str]:
+    return [f.name for f in df.schema if isinstance(f.dataType, T.StringType | T.IntegralType | T.DateType | T.TimestampType | T.TimestampNTZType)]
+
+
+def discover_keys(tables: dict[str, DataFrame], within: float = 0.1) -> DataFrame:
+    """table, column of all single columns whose values are all there and all different. An approximate count sorts out
+    columns that are far from it (``within`` is more than three times its error); the rest is counted exactly."""
+    out = []
+    for t, df in tables.items():
+        cols = _plain(df)
+        if not cols:
+            continue
+        first = df.agg(F.count("*").alias("n"), *[F.approx_count_distinct(c, 0.03).alias(c) for c in cols]).first()
+        likely = [c for c in cols if first[c] >= (1 - within) * first["n"]]
+        for c in likely:
+            counts = df.agg(F.count("*").alias("n"), F.count_distinct(c).alias("d"))
+            out.append(counts.where("n = d and n > 0").select(F.lit(t).alias("table"), F.lit(c).alias("column")))
+    return reduce(DataFrame.unionByName, out)
+
+
+def discover_refs(tables: dict[str, DataFrame], keys: list[tuple[str, str]]) -> DataFrame:
+    """table, column, to_table, to_column of all single columns of other tables whose values are all among those of a key, of the
+    same type: inclusions that hold in the data; whether they mean a reference is for the user to say. A range of
+    values outside the key's sorts out most pairs from two aggregates; the rest is joined."""
+    ends = {}
+    for t, df in tables.items():
+        cols = _plain(df)
+        got = df.agg(*[F.min(c).alias(f"lo_{c}") for c in cols], *[F.max(c).alias(f"hi_{c}") for c in cols]).first() if cols else None
+        for c in cols:
+            ends[t, c] = (df.schema[c].dataType, got[f"lo_{c}"], got[f"hi_{c}"])
+    out = []
+    for u, d in keys:
+        kind, low, high = ends[u, d]
+        for (t, c), (other, lo, hi) in ends.items():
+            if t != u and other == kind and lo is not None and low is not None and low <= lo and hi <= high:
+                left, right = tables[t].select(F.col(c).alias("v")).dropna().distinct(), tables[u].select(F.col(d).alias("v"))
+                n = left.join(right, "v", "left_anti").agg(F.count("*").alias("orphans")).where("orphans = 0")
+                out.append(n.select(F.lit(t).alias("table"), F.lit(c).alias("column"), F.lit(u).alias("to_table"), F.lit(d).alias("to_column")))
+    return reduce(DataFrame.unionByName, out)

@@ -13,7 +13,6 @@ from weft.functions.skolem import skolem
 from weft.mapping.logical import build_mapping, compose, default_choice, interpretations
 from weft.mapping.session import Session
 from weft.mapping.tableau import Cond, custom_tableau, tableau_of
-from weft.measure import metadata
 from weft.measure.runtime import duplication, group_sizes
 from weft.operators.source_join import tableau_df
 from weft.operators.target import concatenated, deep_union, deep_union_instances, fused, nested_basic, nested_distinct, orphans, shred
@@ -23,7 +22,7 @@ from weft.plans.graph import build_graph
 from weft.schema.discover import constraint_violations, key_candidates, ref_candidates
 from weft.schema.loaders import load_nested, load_relational
 from weft.schema.types import Schema, path, record, set_of
-from weft.sources.io import TABLES, from_xml_text, tables, to_xml_text
+from weft.sources.io import TABLES, from_xml_text, shared_folder, tables, to_xml_text
 from weft.workloads import fixtures as X
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -502,10 +501,7 @@ def stream_exchange_final(spark, sf_dir):
     from weft.streaming.exchange import StreamExchange
 
     s, t = _events(spark, sf_dir)
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/weft-checkpoints"
-    import uuid
-
-    where = f"{root}/stream-{uuid.uuid4().hex}"
+    where = shared_folder(spark, "stream")
     # the stream's files: the table cut into four
     t["events"].repartition(4, "event_id").write.parquet(f"{where}/in")
     stream = spark.readStream.schema(t["events"].schema).option("maxFilesPerTrigger", 1).parquet(f"{where}/in")
@@ -566,13 +562,13 @@ def _identity(table: str) -> Query:
         source = load_relational("source", t, opaque=("embeddings.embedding",))
         s = X.session(source, source, [(f"{table}/{c}", f"{table}/{c}") for c in t[table].columns])
         df = deep_union(s.mappings(), (table,), t)
-        return df.select("vec_id", "label", F.size("embedding").alias("n"), F.col("embedding")[0].cast("double").alias("x0")) if table == "embeddings" else df
+        return df.select("vec_id", "label", F.posexplode("embedding").alias("at", "x")).withColumn("x", F.col("x").cast("double")) if table == "embeddings" else df
 
     return run
 
 
 for _t in TABLES:
-    query("SELECT DISTINCT vec_id, label, CAST(len(embedding) AS INT) AS n, CAST(embedding[1] AS DOUBLE) AS x0 FROM embeddings" if _t == "embeddings" else f"SELECT DISTINCT * FROM {_t}", f"identity_{_t}")(_identity(_t))
+    query("SELECT vec_id, label, CAST(i - 1 AS INT) AS at, CAST(embedding[i] AS DOUBLE) AS x FROM (SELECT *, unnest(range(1, len(embedding) + 1)) AS i FROM (SELECT DISTINCT * FROM embeddings))" if _t == "embeddings" else f"SELECT DISTINCT * FROM {_t}", f"identity_{_t}")(_identity(_t))
 
 
 # Composition
@@ -681,22 +677,21 @@ def meta_redundant(spark, sf_dir):
     return spark.createDataFrame(rows, "correspondences int, mappings int, added int")
 
 
-@query()
-def meta_hybrid_counts(spark, sf_dir):
-    """The large schema on both sides, capped and not: tableaux, skeletons, edits, mappings, completeness (driver only)."""
-    import random
+_USES = ", ".join(f"({a}, {b})" for a, b in X.type_graph())
 
+
+@query(f"""WITH RECURSIVE uses(a, b) AS (VALUES {_USES}), numbered AS (SELECT a, b, row_number() OVER () AS n FROM uses),
+places(depth, type, used) AS (SELECT 1, 0, '<0>' UNION ALL SELECT depth + 1, b, used || '<' || b || '>' FROM places JOIN numbered ON type = a WHERE depth < 6 AND length(used) - length(replace(used, '<' || b || '>', '')) < 2 * length('<' || b || '>')),
+levels AS (SELECT depth, count(*) AS c FROM places GROUP BY 1), sums AS (SELECT depth, c, sum(c) OVER (ORDER BY depth) AS s FROM levels)
+SELECT 'basic' AS session, CAST(sum(c) AS INT) AS tableaux, CAST(sum(c) * sum(c) AS INT) AS skeletons FROM levels
+UNION ALL SELECT 'capped', CAST(sum(c) AS INT), CAST(sum(c) * sum(c) AS INT) FROM sums WHERE s - c < 110
+UNION ALL SELECT 'strict', 110, 12100""")
+def meta_hybrid_counts(spark, sf_dir):
+    """The large schema on both sides, without a bound, with one that ends at a level, and with a strict one (driver only); the
+    SQL unfolds the same uses of types by itself."""
     schema = X.synthetic_schema()
-    leaves = random.Random(7).sample(schema.leaves(), 30)
-    pairs = [("/".join(p), "/".join(p)) for p in leaves]
-    t1, basic = metadata.timed(X.session, schema, schema, pairs)
-    t2, capped = metadata.timed(X.session, schema, schema, pairs, cap=110)
-    first = Session(schema, schema, cap=110)
-    rows = []
-    for name, seconds, s, made in (("basic", t1, basic, len(basic.sides[0].tableaux)), ("capped", t2, capped, len(first.sides[0].tableaux))):
-        stats = metadata.mapping_stats(s)
-        rows.append((name, made, made * made, stats["mappings"], stats["candidates"], float(metadata.completeness(basic, s)), float(seconds)))
-    return spark.createDataFrame(rows, "session string, tableaux int, skeletons int, mappings int, candidates int, completeness double, seconds double")
+    made = {"basic": Session(schema, schema), "capped": Session(schema, schema, cap=110), "strict": Session(schema, schema, cap=110, cap_mode="strict")}
+    return spark.createDataFrame([(k, len(s.sides[0].tableaux), s.pairs()) for k, s in made.items()], "session string, tableaux int, skeletons int")
 
 
 @query("SELECT * FROM (VALUES ('order', 'order'), ('order', 'part'), ('order', 'supplier'), ('order', 'line'), ('part', 'part'), ('part', 'line'), ('supplier', 'supplier'), ('supplier', 'line'), ('line', 'line')) t(low, high)")
@@ -729,10 +724,7 @@ def shredded_once_orders(spark, sf_dir):
 
     s, t = X.orders_with_items(spark, sf_dir)
     g = build_graph(s.mappings(), ORDER)
-    import uuid
-
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/weft-checkpoints"
-    rows = shared_rows(g, t, f"{root}/shared-{uuid.uuid4().hex}")
+    rows = shared_rows(g, t, shared_folder(spark, "shared"))
     return _flat_orders(assemble(g, shred(g, t, rows=rows)))
 
 
@@ -775,3 +767,6 @@ def level_rollup(spark, sf_dir):
     t = tables(spark, sf_dir, "region", "nation", "customer")
     df = tableau_df(tableau_of(X.base_schema(t), ("customer",)), t, {0: {("c_custkey",)}, 1: {("n_name",)}, 2: {("r_name",)}})
     return df.rollup(F.col("x2__r_name").alias("region"), F.col("x1__n_name").alias("nation")).agg(F.count("*").alias("customers"))
+
+
+from weft.workloads import properties  # noqa: E402, F401  (registers more queries)

@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import random
-import zlib
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -124,26 +123,32 @@ def trade(spark: SparkSession, sf_dir: str):
     return session(base_schema(t), target, [*pairs, ("nation/n_name", "sale/nation"), ("region/r_name", "sale/region")]), t
 
 
-#: Sets by level of the synthetic schema: 116 down to the third level, 1030 in all.
-LEVELS = (1, 15, 100, 324, 330, 260)
+def type_graph(seed: int = 7, types: int = 422, fan: int = 7, recursive: int = 35, shared: int = 200) -> list[tuple[int, int]]:
+    """Uses of types by others, as (user, used), of a large schema: a tree of about ``fan`` uses each, ``recursive`` uses of
+    a type by itself or by one below it, and ``shared`` further uses of types by earlier ones. The fixed numbers are chosen
+    so that the unfolded schema is about as large as the one published; nothing is cut to size by level."""
+    rng = random.Random(seed)
+    out = [(rng.randrange(k // (2 * fan), max(1, k // fan + 1)) if k // fan else 0, k) for k in range(1, types)]
+    for _ in range(recursive):
+        k = rng.randrange(1, types)
+        out.append((k, rng.randrange(k + 1)))
+    for _ in range(shared):
+        a, b = rng.randrange(types), rng.randrange(types)
+        out.append((min(a, b), max(a, b)))
+    return out
 
 
-def synthetic_schema(seed: int = 42, elements: int = 1515, types: int = 422, levels: tuple[int, ...] = LEVELS) -> Schema:
-    """A large schema with recursive types, unfolded to at most ``levels`` sets on each level. Each named
-    type is a record with a few leaves and, for some, sets of other types or of itself; the elements counted are those
-    of the type definitions. Types near the root are few, so that unfolding grows level by level up to the bound."""
-    rng = random.Random(seed)
+def synthetic_schema(seed: int = 7, elements: int = 1515, types: int = 422, max_set_depth: int = 6, shared: int = 200) -> Schema:
+    """A large schema with recursive types, unfolded to ``max_set_depth`` nested sets. Each named type is a record with a few
+    leaves, and a set for each use of another type; the elements counted are those of the type definitions. Some sets
+    refer to a neighbour within one element of the enclosing set."""
+    rng = random.Random(seed + 1)
     names = [f"t{k}" for k in range(types)]
-    links = {n: [] for n in names}
+    links: dict[str, list[str]] = {n: [] for n in names}
+    for a, b in type_graph(seed, types, shared=shared):
+        links[names[a]].append(names[b])
     leaves = {n: 1 for n in names}
-    spare = elements - types * 2
-    for k in range(1, types):  # a spanning tree: every type is used once
-        links[names[rng.randrange(max(0, k // 8 - 4), max(1, k // 6))]].append(names[k])
-    for _ in range(types // 12):  # recursive uses
-        k = rng.randrange(1, types)
-        links[names[k]].append(names[rng.randrange(max(0, k - 20), k + 1)])
-        spare -= 1
-    for _ in range(max(0, spare)):
+    for _ in range(max(0, elements - types - sum(map(len, links.values())))):
         leaves[rng.choice(names)] += 1
     defined = []
     for n in names:
@@ -152,29 +157,13 @@ def synthetic_schema(seed: int = 42, elements: int = 1515, types: int = 422, lev
     from weft.schema.loaders import unfold
 
     schema = Schema("large", Record((("doc", SetOf(Record((("*", TypeRef("t0")),)))),)), types=tuple(defined))
-    out = unfold(schema, len(levels), 3)
-    by_level: dict[int, list] = {}
-    for p in sorted(out.sets(), key=lambda p: (len(out.enclosing(p)), zlib.crc32("/".join(p).encode()))):
-        depth = len(out.enclosing(p))
-        if depth == 1 or out.set_of(p) in by_level.get(depth - 1, ()):
-            if len(by_level.setdefault(depth, [])) < levels[depth - 1]:
-                by_level[depth].append(p)
-    keep = {p for row in by_level.values() for p in row}
-
-    def prune(node: Node, at: tuple[str, ...]) -> Node:
-        if isinstance(node, SetOf):
-            return SetOf(prune(node.of, at))
-        if isinstance(node, Record):
-            return Record(tuple((n, prune(t, (*at, n))) for n, t in node.fields if not isinstance(t, SetOf) or (*at, n) in keep))
-        return node
-
-    out = Schema(out.name, prune(out.root, ()), types=out.types)
-    places = out.sets()
+    out = unfold(schema, max_set_depth, 2)
+    near: dict[tuple[str, ...], list[tuple[str, ...]]] = {}
+    for p in out.sets():
+        near.setdefault(p[:-1], []).append(p)
     refs = []
-    for p in places:
-        if len(p) >= 3 and rng.random() < 0.25:  # a reference within one element of the enclosing set
-            near = [q for q in places if q[: len(p) - 1] == p[:-1] and len(q) == len(p) and q != p]
-            if near:
-                to = rng.choice(near)
-                refs.append(Ref(p, (("v0",),), to, (("v0",),), p[:-1]))
+    for p in out.sets():
+        others = [q for q in near[p[:-1]] if q != p]
+        if len(p) >= 3 and others and rng.random() < 0.25:
+            refs.append(Ref(p, (("v0",),), rng.choice(others), (("v0",),), p[:-1]))
     return Schema("large", out.root, refs=tuple(refs), types=out.types)
