@@ -115,7 +115,7 @@ def test_scripts(spark):
     made = sorted((e.text("oid"), sorted(str(i.text("iid")) for i in e["item"])) for e in Script(text).run(rows))
     assert made == sorted((r.oid, sorted(str(i.iid) for i in r["item"])) for r in nested_basic(first[0], t).collect())
     xml = sorted(r.xml for r in run_sql(spark, s.mappings(), ("order",), t, "sql_xml").collect())
-    assert xml == ["<order><oid>o1</oid><item><iid>i1</iid></item><item><iid>i2</iid></item></order>", "<order><oid>o3</oid><item></item></order>", "<order><oid>o&lt;2</oid><item><iid>a&amp;b</iid></item></order>"]
+    assert xml == sorted(["<order><oid>o1</oid><item><iid>i1</iid></item><item><iid>i2</iid></item></order>", "<order><oid>o3</oid><item></item></order>", "<order><oid>o&lt;2</oid><item><iid>a&amp;b</iid></item></order>"])
     assert {r.o for r in run_sql(spark, X.session(s.source, Schema("flat", record(p=set_of(o="string"))), [("feed0/o", "p/o")]).mappings(), ("p",), t, "flat_sql").collect()} == {"o1", "o<2", "o3"}
 
 
