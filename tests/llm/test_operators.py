@@ -311,12 +311,49 @@ def test_toxicity(spark, sf, odd, empty):
     hit = (got.said & (got.true == 1)).sum() / (got.true == 1).sum()
     false = (got.said & (got.true == 0)).sum() / (got.true == 0).sum()
     assert hit > 0.85 and false < 0.03
-    assert got.severity.between(0, 2).all()
+    assert got.severity.between(0, 1).all() and len(model.thresholds) == 1  # labels of 0 and 1 tell one step
     assert ordinal_toxicity.score(odd, model).count() == len(ROWS) and ordinal_toxicity.score(empty, model).count() == 0
     none = ordinal_toxicity.train(odd.select("doc_id", "text"), labels.where("false"))
     assert ordinal_toxicity.score(odd, none).where("toxic").count() == 0
 
 
+def test_severity_of_several_grades(spark):
+    """Likelihood and gradient by brute force, and the expected grade of made-up texts with words of four grades."""
+    rng = np.random.default_rng(14)
+    n, many, steps = 60, 7, 3
+    row, feature = np.nonzero(rng.random((n, many)) < 0.4)
+    grade = rng.integers(0, steps + 1, n)
+    params = rng.normal(0, 0.7, many + steps)
+    value, grad = ordinal_toxicity.likelihood(params, feature, row, grade, steps, 0.01)
+    thresholds = [params[many]]
+    for x in params[many + 1 :]:
+        thresholds.append(thresholds[-1] + np.exp(x))
+    total = 0.0
+    for i in range(n):
+        score = sum(params[f] for f, r in zip(feature, row) if r == i)
+        above = [1.0] + [1 / (1 + np.exp(-(score - t))) for t in thresholds] + [0.0]
+        total += np.log(above[grade[i]] - above[grade[i] + 1])
+    assert np.isclose(value, total / n - 0.005 * (params[:many] ** 2).sum())
+    for k in range(len(params)):
+        step = np.zeros(len(params))
+        step[k] = 1e-6
+        slope = (ordinal_toxicity.likelihood(params + step, feature, row, grade, steps, 0.01)[0] - ordinal_toxicity.likelihood(params - step, feature, row, grade, steps, 0.01)[0]) / 2e-6
+        assert np.isclose(grad[k], slope, atol=1e-6)
+    words = ["mild", "harsh", "vile"]
+    rows, labels = [], []
+    for k in range(900):
+        g = k % 4
+        said = [f"w{chr(97 + int(x))}" for x in rng.integers(0, 20, 12)] + words[:g]
+        rows.append((k, " ".join(rng.permutation(said).tolist())))
+        labels += [(k, (0, 1, 2, 5)[g])] * (1 + k % 2)
+    docs, graded = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, severity int")
+    model = ordinal_toxicity.train(docs, graded, grade="severity")
+    assert len(model.thresholds) == 3 and np.all(np.diff(model.thresholds) > 0) and model.levels.tolist() == [0, 1, 2, 5]
+    got = {r.doc_id: r.severity for r in ordinal_toxicity.score(docs, model).collect()}
+    means = [np.mean([got[k] for k in range(900) if k % 4 == g]) for g in range(4)]
+    assert means[0] < 0.4 < means[1] < 1.6 < means[2] < 3 < means[3] <= 5
+
+
 def test_quality(spark, sf, odd, empty):
     docs, labels = table(spark, "/root/testdata/sf0.1", "documents"), table(spark, "/root/testdata/sf0.1", "labels")
     got = quality(docs, labels.where("doc_id % 2 = 0")).join(labels.where("doc_id % 2 = 1"), "doc_id").toPandas()

@@ -2,18 +2,18 @@
 
 P(grade >= k) = sigmoid(score - threshold_k), with one weight vector for all grades and ordered
 thresholds (the first one free, the others by positive steps). Features are the distinct words of a
-text and the heads of its longer words (letters only, lower case, hashed to 2**18), of which the fit keeps those whose presence in the
-sample is tied to the grade (chi-square, enough documents). The output is the expected severity, the
-sum of the P(grade >= k).
+text and the heads of its longer words (letters only, lower case, hashed to 2**18), of which the fit keeps those whose
+presence in the sample is tied to some step of the grades (chi-square, enough documents). The output is the expected
+severity: the least grade, and for each step its height times P(grade >= k).
 
-Labels tell toxic or not. Severity grades for the fit are 0 for clean documents, 1 for toxic ones, and
-2 for toxic ones with more than the usual number of telling words (those with the largest chi-square).
-The fit uses a bounded sample of labelled rows (``sample``); scoring is a map over all documents.
-The weights sent to the tasks are one array of fixed size.
+Grades are those of the labels, as they are: any whole numbers, one threshold for each step between those that occur. The
+given labels only tell toxic or not, so the registered query learns one threshold, and its severity is the probability
+of being toxic; nothing in them says how severe a toxic text is, and no grade is made up. The fit uses a bounded sample of
+labelled rows (``sample``); scoring is a map over all documents. The weights sent to the tasks are one array of fixed size.
 
 Edge cases: null and blank texts have no features and the severity of the thresholds alone; repeated rows
-get equal severity; a null doc_id is carried; other columns are ignored; an empty table gives an empty
-result; without labels of both kinds no document is toxic.
+get equal severity; a document with several labels has the greatest; a null doc_id is carried; other columns are ignored; an
+empty table gives an empty result; without labels of two kinds no document is toxic.
 """
 
 from __future__ import annotations
@@ -48,12 +48,16 @@ def presence(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray
 
 @dataclass
 class Model:
+    """``levels`` are the grades, ``thresholds`` one for each step between them."""
+
     weights: np.ndarray
     thresholds: np.ndarray
+    levels: np.ndarray
     cut: float
 
     def severity(self, scores: np.ndarray) -> np.ndarray:
-        return (1 / (1 + np.exp(np.clip(self.thresholds[None, :] - scores[:, None], -50, 50)))).sum(axis=1)
+        above = 1 / (1 + np.exp(np.clip(self.thresholds[None, :] - scores[:, None], -50, 50)))
+        return self.levels[0] + above @ np.diff(self.levels)
 
     def block(self, data: np.ndarray, offs: np.ndarray) -> np.ndarray:
         f, t = presence(data, offs)
@@ -71,58 +75,69 @@ def chi_square(feature: np.ndarray, row: np.ndarray, label: np.ndarray) -> tuple
     return np.where(np.isfinite(chi), chi, 0.0) * np.sign(a - expected), df
 
 
-def fit(feature: np.ndarray, row: np.ndarray, toxic: np.ndarray, grades: int = 3, least: int = 5, steps: int = 400, l2: float = 1e-4) -> Model:
-    """Fit to presence pairs (feature, row) with 0/1 labels."""
+def thresholds_of(params: np.ndarray, steps: int) -> np.ndarray:
+    """The last ``steps`` parameters are the first threshold and the logarithms of the distances to the next ones."""
+    own = params[len(params) - steps :]
+    return own[0] + np.concatenate([[0.0], np.cumsum(np.exp(own[1:]))])
+
+
+def likelihood(params: np.ndarray, feature: np.ndarray, row: np.ndarray, grade: np.ndarray, steps: int, l2: float) -> tuple[float, np.ndarray]:
+    """(mean log-likelihood of grades 0 .. steps less the penalty of the weights, its gradient) of presence pairs."""
+    many, n = len(params) - steps, len(grade)
+    w, thresholds = params[:many], thresholds_of(params, steps)
+    score = np.bincount(row, w[feature], n)
+    p = 1 / (1 + np.exp(-np.clip(score[:, None] - thresholds[None, :], -50, 50)))
+    # P(grade = k) as differences of the cumulative probabilities
+    wide = np.concatenate([np.ones((n, 1)), p, np.zeros((n, 1))], axis=1)
+    at = np.arange(n)
+    up, down = wide[at, grade], wide[at, grade + 1]
+    like = np.maximum(up - down, 1e-12)
+    du, dd = up * (1 - up) / like, down * (1 - down) / like
+    g_score = du - dd
+    g_t = np.stack([np.where(grade == k + 1, -du, 0).sum() + np.where(grade == k, dd, 0).sum() for k in range(steps)])
+    gaps = np.exp(params[many + 1 :])
+    grad = np.concatenate([np.bincount(feature, g_score[row], many) - l2 * n * w, [g_t.sum()], [g_t[k + 1 :].sum() * gaps[k] for k in range(steps - 1)]]) / n
+    return float(np.log(like).mean() - l2 / 2 * (w**2).sum()), grad
+
+
+def fit(feature: np.ndarray, row: np.ndarray, grades: np.ndarray, least: int = 5, rounds: int = 400, l2: float = 1e-4, rate: float = 0.1) -> Model:
+    """Fit to presence pairs (feature, row) with a grade for each row, by Adam on the likelihood."""
     weights = np.zeros(BUCKETS)
-    if not len(toxic) or toxic.min() == toxic.max():
-        return Model(weights, np.full(grades - 1, 30.0), float(grades))
-    chi, df = chi_square(feature, row, toxic)
-    telling = np.flatnonzero((np.abs(chi) > 30) & (df >= least))
-    strong = np.flatnonzero((chi > max(30.0, chi.max() / 10)) & (df >= least))
-    hits = np.bincount(row, np.isin(feature, strong), len(toxic))
-    usual = np.median(hits[toxic > 0])
-    grade = toxic + ((toxic > 0) & (hits > usual))
+    levels, grade = np.unique(grades, return_inverse=True)
+    if len(levels) < 2:
+        return Model(weights, np.full(1, 30.0), np.array([0.0, 1.0]), 2.0)
+    steps = len(levels) - 1
+    tied, df = np.zeros(BUCKETS), None
+    for k in range(1, steps + 1):
+        chi, df = chi_square(feature, row, (grade >= k).astype(np.int64))
+        tied = np.maximum(tied, np.abs(chi))
+    telling = np.flatnonzero((tied > 30) & (df >= least))
     place = np.full(BUCKETS, -1)
     place[telling] = np.arange(len(telling))
     on = place[feature] >= 0
     f, r = place[feature[on]], row[on]
-    w, t0, gaps = np.zeros(len(telling)), 2.0, np.zeros(grades - 2)
-    m, v, rate = 0.0, 0.0, 0.1
-    params = np.concatenate([w, [t0], gaps])
-    above = np.stack([grade >= k for k in range(1, grades)], axis=1)
-    for step in range(1, steps + 1):
-        w, t0, gaps = params[: len(telling)], params[len(telling)], params[len(telling) + 1 :]
-        thresholds = t0 + np.concatenate([[0.0], np.cumsum(np.exp(gaps))])
-        score = np.bincount(r, w[f], len(toxic))
-        p = 1 / (1 + np.exp(-np.clip(score[:, None] - thresholds[None, :], -50, 50)))
-        # P(grade = k) as differences of the cumulative probabilities; gradient of its log by score and thresholds
-        wide = np.concatenate([np.ones((len(p), 1)), p, np.zeros((len(p), 1))], axis=1)
-        at = np.arange(len(p))
-        up, down = wide[at, grade], wide[at, grade + 1]
-        like = np.maximum(up - down, 1e-12)
-        du, dd = up * (1 - up) / like, down * (1 - down) / like
-        g_score = du - dd
-        g_t = np.stack([np.where(grade == k + 1, -du, 0).sum() + np.where(grade == k, dd, 0).sum() for k in range(grades - 1)])
-        g_w = np.bincount(f, g_score[r], len(telling)) - l2 * len(toxic) * w
-        grad = np.concatenate([g_w, [g_t.sum()], [g_t[k + 1 :].sum() * np.exp(gaps[k]) for k in range(grades - 2)]]) / len(toxic)
+    params = np.concatenate([np.zeros(len(telling)), [2.0], np.zeros(steps - 1)])
+    m, v = 0.0, 0.0
+    for step in range(1, rounds + 1):
+        _, grad = likelihood(params, f, r, grade, steps, l2)
         m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad**2
         params = params + rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
-    del above
     weights[telling] = params[: len(telling)]
-    thresholds = params[len(telling)] + np.concatenate([[0.0], np.cumsum(np.exp(params[len(telling) + 1 :]))])
-    model = Model(weights, thresholds, 0.5)
-    severity = model.severity(np.bincount(r, weights[telling][f], len(toxic)))
-    # the cut with the most labelled rows on their side
+    model = Model(weights, thresholds_of(params, steps), levels.astype(float), 0.0)
+    severity = model.severity(np.bincount(r, weights[telling][f], len(grade)))
+    # the cut above the least grade with the most labelled rows on their side
+    toxic = grade > 0
     order = np.argsort(severity)
-    right = np.concatenate([[toxic.sum()], toxic.sum() + np.cumsum(np.where(toxic[order] > 0, -1, 1))])
+    right = np.concatenate([[toxic.sum()], toxic.sum() + np.cumsum(np.where(toxic[order], -1, 1))])
     best = int(np.argmax(right))
     edges = np.concatenate([[severity[order[0]] - 1e-6], severity[order], [severity[order[-1]] + 1e-6]])
     model.cut = float((edges[best] + edges[best + 1]) / 2)
     return model
 
 
-def train(docs: DataFrame, labels: DataFrame, sample: int = 12000) -> Model:
-    rows = labelled_sample(docs, labels.select("doc_id", "toxic").where("toxic is not null"), sample)
+def train(docs: DataFrame, labels: DataFrame, sample: int = 12000, grade: str = "toxic") -> Model:
+    """Model of the grades in a column of the labels."""
+    rows = labelled_sample(docs, labels.select("doc_id", F.col(grade).alias("toxic")).where("toxic is not null"), sample)
 
     def run(batch):
         for i, j, data, offs in blocks(batch.column(0)):
@@ -132,7 +147,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = 12000) -> Model:
     got = over_batches(rows.select("text", F.col("toxic").cast("int").alias("toxic")), run, "toxic int, features array<int>").toArrow()
     size = [len(x) for x in got.column("features").to_pylist()]
     flat = got.column("features").combine_chunks().values.to_numpy(zero_copy_only=False) if got.num_rows else np.zeros(0, np.int32)
-    return fit(flat.astype(np.int64), np.repeat(np.arange(len(size)), size), got.column("toxic").to_numpy().astype(np.int64), 3)
+    return fit(flat.astype(np.int64), np.repeat(np.arange(len(size)), size), got.column("toxic").to_numpy().astype(np.int64))
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
