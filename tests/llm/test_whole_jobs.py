@@ -156,3 +156,29 @@ def test_every_pair_of_branching_nodes_is_linked(spark):
         got = {r.doc_id: r.component_id for r in near_duplicate_classes(spark.createDataFrame(rows, "doc_id long, text string"), leaf=leaf).collect()}
         assert got == want
     assert 20 < len(set(want.values())) < len(rows) - 60
+
+
+def test_periodic_and_long_texts_end_soon():
+    """A megabyte of one pattern against items of the same pattern, and of one that is always just beyond the budget."""
+    import time
+
+    unit = b"abcdefghijklm "
+    index = Index([(1, unit * 15), (2, b"the needle that lies in a very long text and is a copy of a test item, word by word")], 80, 6)
+
+    def found(t):
+        return index.search(np.frombuffer(t, np.uint8), np.array([0, len(t)]))
+
+    begin = time.perf_counter()
+    assert found(unit * 75000) == [(0, 0, 0)]
+    near = b"".join(b"abcdefghijkl" + bytes([48 + k % 10]) + b" " for k in range(75000))  # 5 or 6 edits in 80 bytes
+    got = found(near)
+    assert got and got[0][:2] == (0, 0) and got[0][2] == min(sellers((unit * 15)[a : a + 80], near[:400]) for a in range(14))
+    far = b"".join(b"abcdefghij" + bytes([48 + k % 10, 48 + k % 7]) + b"m " for k in range(75000))  # more than the budget everywhere
+    assert found(far) == []
+    assert time.perf_counter() - begin < 30
+    # the needle anywhere in a long text, at the border of two pieces, too
+    rng = np.random.default_rng(3)
+    noise = bytes(rng.integers(97, 123, 100_000).tolist())
+    for at in (0, decontaminate.PIECE - 40, decontaminate.PIECE + 3, 2 * decontaminate.PIECE - 79, 99_990):
+        t = noise[:at] + index.items[1][1][:40] + b"#" + index.items[1][1][40:] + noise[at:]
+        assert (0, 1) in {x[:2] for x in found(t)} and min(e for _, n, e in found(t) if n == 1) <= 1

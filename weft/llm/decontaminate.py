@@ -8,9 +8,13 @@ q-grams are counted in overlapping diagonal bands, bands below that bound are do
 window whose own q-grams reach the bound, whatever its start, is verified by banded alignment.
 
 The benchmark is a small fixed list: its index is sent to every task after its size is checked. Documents are
-mapped where they are read: no shuffle. A longer list is worked off in parts of items under that bound; the
-matches of the parts are put together by the text's digest (a verdict depends on the text alone) and joined to the
-rows, so both ways give the same rows. Memory is a block of texts and the index.
+mapped where they are read: no shuffle. For a longer list, one pass over the documents keeps the different texts that
+share enough q-grams with any item, by a bitmap of fixed size; these few are written and searched for one part of the
+items after the other, each under that bound. The matches are put together by the text's digest (a verdict depends on the
+text alone) and joined to the rows, so both ways give the same rows. Memory is a block of texts and one index.
+
+Texts are searched in pieces that overlap by more than an occurrence, and equal pairs of window and place are
+aligned once, so long and periodic texts cost in proportion to their length.
 
 Edge cases: null and blank texts are clean; items without at least q bytes are left out (they can't be
 told from chance); repeated items give a match each; repeated rows are judged alike; a null doc_id is
@@ -22,15 +26,18 @@ from __future__ import annotations
 from collections import defaultdict
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weft.llm.common import U64, blocks, mix, over_batches, release, strings
+from weft.llm.common import U64, _pow, blocks, groups, mix, over_batches, release, shared_dir, stored, strings, width
 
 Q = 10
 INDEX_BYTES = 32 << 20
-#: Windows aligned at a time.
+#: Windows aligned at a time, bytes of a text searched at a time, and bits of the filter for long lists.
 ALIGNED = 2048
+PIECE = 1 << 15
+FILTER_BITS = 26
 _TABLE = np.random.default_rng(11).integers(1, 2**63, 256, dtype=np.uint64)
 
 
@@ -102,6 +109,23 @@ class Index:
 
     def search(self, data: np.ndarray, offs: np.ndarray) -> list[tuple[int, int, int]]:
         """(text, item number, edits) of the matches in a block of normal texts."""
+        size = np.diff(offs)
+        if not len(size) or size.max() <= PIECE:
+            return self._search(data, offs)
+        out: dict[tuple[int, int], int] = {}
+        short = np.flatnonzero(size <= PIECE)
+        if len(short):
+            part = np.concatenate([data[offs[t] : offs[t + 1]] for t in short])
+            out |= {(int(short[t]), n): e for t, n, e in self._search(part, np.concatenate([[0], np.cumsum(size[short])]))}
+        for t in np.flatnonzero(size > PIECE).tolist():
+            for at in range(int(offs[t]), int(offs[t + 1]), PIECE):
+                # an occurrence has at most a window's bytes and the budget's
+                some = data[at : min(at + PIECE + self.window + self.budget, offs[t + 1])]
+                for _, n, e in self._search(some, np.array([0, len(some)])):
+                    out[t, n] = min(e, out.get((t, n), e))
+        return [(t, n, e) for (t, n), e in sorted(out.items())]
+
+    def _search(self, data: np.ndarray, offs: np.ndarray) -> list[tuple[int, int, int]]:
         h = _grams(data)
         at = np.flatnonzero(self.filter[(h >> U64(44)).astype(np.int64)])
         if not len(at) or not len(self.hashes):
@@ -142,11 +166,23 @@ class Index:
             many = [len(x[3]) for x in some]
             t, n, first = (np.repeat([x[k] for x in some], many) for k in range(3))
             starts = np.concatenate([x[3] for x in some])
-            for i in range(0, len(starts), ALIGNED):
-                k = slice(i, i + ALIGNED)
-                edits = aligned(self.bytes, self.begins[n[k]] + starts[k], size, data, offs[t[k]], offs[t[k] + 1], starts[k] + first[k] - budget, 2 * width + 2 * budget)
-                for x, y, e in zip(t[k][edits <= budget].tolist(), n[k][edits <= budget].tolist(), edits[edits <= budget].tolist(), strict=True):
-                    out[x, y] = min(e, out.get((x, y), e))
+            place, wide = starts + first - budget, 2 * width + 2 * budget
+            edits = np.empty(len(starts), np.int64)
+            once, every = _unlike(n, starts, data, offs[t], offs[t + 1], place, size + wide)
+            done = np.zeros(0, np.int64)  # pairs that are known to match without edits
+            for i in range(0, len(once), ALIGNED):
+                k = once[i : i + ALIGNED]
+                k = k[~np.isin(t[k] * len(self.items) + n[k], done)] if len(done) else k
+                if len(k):
+                    edits[k] = aligned(self.bytes, self.begins[n[k]] + starts[k], size, data, offs[t[k]], offs[t[k] + 1], place[k], wide)
+                    for x, y, e in zip(t[k].tolist(), n[k].tolist(), edits[k].tolist(), strict=True):
+                        if e <= budget:
+                            out[x, y] = min(e, out.get((x, y), e))
+                    done = np.array([x * len(self.items) + y for (x, y), e in out.items() if not e], np.int64)
+            if every is not None:  # texts that share a window's alignment with another text
+                for x, y, e in zip(t.tolist(), n.tolist(), edits[once][every].tolist(), strict=True):
+                    if e <= budget and out.get((x, y), budget + 1) > e:
+                        out[x, y] = e
         return [(t, n, e) for (t, n), e in sorted(out.items())]
 
     def _starts(self, n: int, hit: np.ndarray) -> np.ndarray:
@@ -157,6 +193,23 @@ class Index:
         return np.flatnonzero(total[reach:] - total[:-reach] >= self.least(length))
 
 
+def _unlike(n: np.ndarray, starts: np.ndarray, data: np.ndarray, low: np.ndarray, high: np.ndarray, place: np.ndarray, wide: int) -> tuple[np.ndarray, np.ndarray | None]:
+    """(indices of the different alignments, for each alignment the place of its like among them); all alignments and None,
+    if they are few. Alike are those of one window with one stretch of text, cut alike by the text's ends."""
+    every = np.arange(len(n))
+    if len(n) <= 4 * ALIGNED:
+        return every, None
+    power, inverse = _pow(len(data) + 1)
+    total = np.concatenate([np.zeros(1, U64), np.cumsum(_TABLE[data] * power[: len(data)])])
+    a, b = np.clip(low + place, low, high), np.clip(low + place + wide, low, high)
+    text = (total[b] - total[a]) * inverse[a]
+    key = mix(mix(text + (b - a).astype(U64)) + (a - low - place).astype(U64) * U64(0x9E3779B97F4A7C15) + mix((n.astype(np.int64) << 32 | starts).astype(U64)))
+    _, once, like = np.unique(key, return_index=True, return_inverse=True)
+    if len(once) == len(n):
+        return every, None
+    return once, like
+
+
 def aligned(items: np.ndarray, at: np.ndarray, size: int, data: np.ndarray, low: np.ndarray, high: np.ndarray, place: np.ndarray, width: int) -> np.ndarray:
     """Least edits that turn every window (``size`` bytes from ``at``) into some part of its text (data from low to high) in
     the ``width`` diagonals that start at ``place`` of the text. Places beyond the text's ends match nothing, which costs as
@@ -189,14 +242,64 @@ def _digest(docs: DataFrame):
     return F.sha2(docs["text"].cast("string"), 256)
 
 
+def _filter(items: DataFrame) -> np.ndarray:
+    """A bit for each hash (its first FILTER_BITS bits) of the items' q-grams. Its size is fixed; bits of chunks are put
+    together before the few chunks come to the driver."""
+    chunk = 1 << 16
+
+    def bits(batches):
+        for batch in batches:
+            if batch.num_rows:
+                _, _, texts = _normals(batch.column(0))
+                own = np.zeros(1 << FILTER_BITS, bool)
+                for _, _, data, offs in blocks(texts):
+                    own[(_grams(data) >> U64(64 - FILTER_BITS)).astype(np.int64)] = True
+                packed = np.packbits(own).reshape(-1, chunk // 8)
+                at = np.flatnonzero(packed.any(axis=1))
+                yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array([packed[k].tobytes() for k in at], pa.binary())], names=["chunk", "bits"])
+
+    def joined(batches):
+        for table in groups(batches, "chunk"):
+            every = np.bitwise_or.reduce([np.frombuffer(x, np.uint8) for x in table.column("bits").to_pylist()])
+            yield pa.RecordBatch.from_arrays([table.column("chunk").combine_chunks()[:1], pa.array([every.tobytes()], pa.binary())], names=["chunk", "bits"])
+
+    schema = "chunk int, bits binary"
+    parts = items.select(items["text"].cast("string").alias("text")).mapInArrow(bits, schema)
+    out = np.zeros((1 << FILTER_BITS) // chunk * (chunk // 8), np.uint8).reshape(-1, chunk // 8)
+    for r in parts.repartition(width(items.sparkSession), "chunk").sortWithinPartitions("chunk").mapInArrow(joined, schema).collect():
+        out[r.chunk] = np.frombuffer(bytes(r.bits), np.uint8)
+    return np.unpackbits(out.ravel()).astype(bool)
+
+
+def _suspects(texts: DataFrame, seen: np.ndarray, least: int) -> DataFrame:
+    """digest, text of the different texts with ``least`` q-grams or more whose bit is set."""
+
+    def run(batches):
+        for batch in batches:
+            if batch.num_rows:
+                _, _, normals = _normals(batch.column(1))
+                hit = np.zeros(batch.num_rows, bool)
+                for i, j, data, offs in blocks(normals):
+                    known = np.concatenate([[0], np.cumsum(seen[(_grams(data) >> U64(64 - FILTER_BITS)).astype(np.int64)])])
+                    end = np.maximum(np.minimum(offs[1:] - Q + 1, len(known) - 1), 0)
+                    hit[i:j] = known[np.maximum(end, 0)] - known[np.minimum(offs[:-1], len(known) - 1)] >= least
+                yield batch.filter(pa.array(hit))
+
+    return texts.mapInArrow(run, "digest string, text string").dropDuplicates(["digest"])
+
+
 def _matches(docs: DataFrame, items: DataFrame, parts: int, window: int, budget: int) -> DataFrame:
-    """digest, item_ids, edits of the contaminated texts, by all parts of a long list."""
+    """digest, item_ids, edits of the contaminated texts, by all parts of a long list, one after the other."""
+    where = shared_dir(docs.sparkSession)
     texts = docs.select(_digest(docs).alias("digest"), docs["text"].cast("string").alias("text")).where("text is not null")
+    least = Index([], window, budget)
+    few = min(least.least(n) for n in range(Q, window + 1))
+    texts = stored(_suspects(texts, _filter(items), few), "suspects", where)
     out = None
     for k in range(parts):
         # text and id: many items may have one id or none
         rows = _items(items.where(F.pmod(F.xxhash64("item_id", F.col("text").cast("string")), F.lit(parts)) == k))
-        found = _judge(texts, Index(rows, window, budget), "digest", "string").where("contaminated").dropDuplicates(["digest"])
+        found = stored(_judge(texts, Index(rows, window, budget), "digest", "string").where("contaminated"), f"matches-{k}", where)
         out = found if out is None else out.unionByName(found)
     every = F.array_sort(F.flatten(F.collect_list("item_ids")))
     return out.groupBy("digest").agg(every.alias("item_ids"), F.min("edits").alias("edits"))
@@ -214,13 +317,16 @@ def contaminated(docs: DataFrame, items: DataFrame, window: int = 80, budget: in
     return rows.join(found, "digest", "left").select("doc_id", F.col("item_ids").isNotNull().alias("contaminated"), F.coalesce("item_ids", F.expr("cast(array() as array<bigint>)")).alias("item_ids"), "edits")
 
 
-def judge_batch(index: Index, column) -> tuple[list[list[int]], list[int | None]]:
-    """(item ids, least edits) of every text of an Arrow column."""
-    import pyarrow as pa
-
+def _normals(column) -> tuple[np.ndarray, np.ndarray, pa.Array]:
+    """(bytes, offsets, normal texts) of an Arrow column of texts."""
     raw, offs = strings(column)
     data = raw.tobytes() if len(raw) else b""
-    texts = pa.array([normal(data[a:b].decode()) for a, b in zip(offs[:-1].tolist(), offs[1:].tolist(), strict=True)], pa.large_binary())
+    return raw, offs, pa.array([normal(data[a:b].decode()) for a, b in zip(offs[:-1].tolist(), offs[1:].tolist(), strict=True)], pa.large_binary())
+
+
+def judge_batch(index: Index, column) -> tuple[list[list[int]], list[int | None]]:
+    """(item ids, least edits) of every text of an Arrow column."""
+    _, _, texts = _normals(column)
     ids: list[list[int]] = [[] for _ in range(len(texts))]
     edits: list[int | None] = [None] * len(texts)
     for i, _, block, at in blocks(texts):
@@ -249,8 +355,6 @@ def clean_documents(docs: DataFrame, items: DataFrame, window: int = 80, budget:
     at = docs.columns.index("text")
 
     def run(batches):
-        import pyarrow as pa
-
         release()
         for b in batches:
             if b.num_rows:
