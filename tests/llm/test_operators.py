@@ -436,7 +436,8 @@ def test_masked_scores(spark, sf, odd, empty):
     n = sum(r.n_tokens for r in got.values())
     mean = sum(r.log_likelihood for r in got.values()) / n
     counts = np.zeros(masked_lm.VOCAB)
-    number = masked_lm.vocabulary(docs.select("text"))
+    number, size = masked_lm.vocabulary(docs.select("text"))
+    assert size == sum(len(re.findall(r"[^\x20\x09-\x0D]+", r.text)) for r in docs.collect())
     for r in docs.collect():
         data = np.frombuffer(r.text.encode(), np.uint8)
         t, c = masked_lm.tokens(data, np.array([0, len(data)]), number)
@@ -448,13 +449,46 @@ def test_masked_scores(spark, sf, odd, empty):
     net = masked_lm.Network(masked_lm.Network.start())
     t = np.array([3, 5, 3, 900, 17], np.int32)
     c = net.contexts(t, np.array([5]))
-    assert c.T.tolist() == [[1024, 1024, 5, 3], [1024, 3, 3, 900], [3, 5, 900, 17], [5, 3, 17, 1024], [3, 900, 1024, 1024]]
+    v = masked_lm.VOCAB
+    assert c.T.tolist() == [[v, v, 5, 3], [v, 3, 3, 900], [3, 5, 900, 17], [5, 3, 17, v], [3, 900, v, v]]
     every = np.stack([net.log_probs(np.full(5, v, np.int32), c) for v in range(masked_lm.VOCAB)])
     assert np.allclose(np.exp(every).sum(axis=0), 1, atol=1e-4)
     rows = {r.doc_id: r for r in masked_lm.pseudo_likelihood(odd, one_in=1).collect()}
     assert rows[3].n_tokens == 0 and rows[3].mean_log_likelihood is None and masked_lm.pseudo_likelihood(empty).count() == 0
 
 
+def test_masked_scores_by_hand_whatever_the_splits(spark, sf, tmp_path, monkeypatch):
+    """One model and equal scores for any order and split of the rows, and the score of some texts word by word."""
+    monkeypatch.setattr(masked_lm, "SHARD_WORDS", 20_000)
+    docs = table(spark, sf, "documents").where("doc_id < 150").select("doc_id", "text")
+    first = {r.doc_id: r.log_likelihood for r in masked_lm.pseudo_likelihood(docs.coalesce(1)).collect()}
+    second = {r.doc_id: r.log_likelihood for r in masked_lm.pseudo_likelihood(docs.repartition(5, F.rand(3))).collect()}
+    assert first == second
+    where = f"file://{tmp_path}"
+    number, size = masked_lm.vocabulary(docs.select("text"), where)
+    shards = masked_lm.numbered_shards(docs, number, size, where)
+    assert shards.where("shard >= 0").select("shard").distinct().count() == -(-size // 20_000) > 1
+    lengths = [n for r in shards.where("shard >= 0").collect() for n in np.frombuffer(r.lengths, "<i4")]
+    assert sum(lengths) == size and len(lengths) == docs.where("trim(text) != ''").count()
+    net, spelt = masked_lm.Network(masked_lm.train(shards)), masked_lm.spelling(shards)
+    clusters, end = masked_lm.CLUSTERS, masked_lm.VOCAB
+    for r in docs.where("doc_id in (3, 40, 77)").collect():
+        said = re.findall(rb"[^\x20\x09-\x0D]+", r.text.encode().lower() if r.text.isascii() else re.sub(rb"[A-Z]", lambda m: m[0].lower(), r.text.encode()))
+        t = []
+        for w in said:
+            data = np.frombuffer(w, np.uint8)
+            t.append(int(masked_lm.listed(data, np.array([0, len(data)]), number)[0][0]))
+        total = 0.0
+        for k, x in enumerate(t):
+            near = [t[k + p] if 0 <= k + p < len(t) else end for p in masked_lm.PLACES]
+            h = np.tanh(sum(net.near[i][y].astype(float) for i, y in enumerate(near)))
+            top, leaf = h @ net.top + net.top_bias, h @ net.leaf[x % clusters] + net.leaf_bias[x % clusters]
+            total += top[x % clusters] - np.log(np.exp(top).sum()) + leaf[x // clusters] - np.log(np.exp(leaf).sum())
+            if x == masked_lm.MARK:
+                total += sum(spelt[a, b] for a, b in zip([256, *said[k]], [*said[k], 256]))
+        assert np.isclose(total, first[r.doc_id], rtol=1e-4)
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline
 

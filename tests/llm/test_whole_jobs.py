@@ -14,7 +14,7 @@ def test_unlisted_words_have_scores_of_their_own(spark):
     common = [f"w{k}" for k in range(masked_lm.VOCAB)]
     rows = [(k, " ".join(common)) for k in range(3)] + [(10, "w1 w2 banana w3"), (11, "w1 w2 bandana w3"), (12, "w1 w2 xq#7 w3")]
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    number = masked_lm.vocabulary(df.select("text"))
+    number, _ = masked_lm.vocabulary(df.select("text"))
     seen = set()
     for _, t in rows[3:]:
         data = np.frombuffer(t.encode(), np.uint8)
@@ -50,16 +50,16 @@ def test_registered_masked_query_trains_on_every_document(spark, tmp_path):
     trained = []
     whole = masked_lm.train
 
-    def watched(texts, *args, **kwargs):
-        trained.extend(r.text for r in texts.collect())
-        return whole(texts, *args, **kwargs)
+    def watched(shards, *args, **kwargs):
+        trained.extend(n for r in shards.where("shard >= 0").collect() for n in np.frombuffer(r.lengths, "<i4"))
+        return whole(shards, *args, **kwargs)
 
     masked_lm.train = watched
     try:
         got = queries.queries()["op6_masked_pseudo_likelihood"](spark, str(tmp_path)).collect()
     finally:
         masked_lm.train = whole
-    assert len(got) == len(rows) and sorted(trained) == sorted(t for _, t in rows)
+    assert len(got) == len(rows) and trained == [4] * 13
 
 
 def sellers(p, t):

@@ -12,10 +12,15 @@ so no event has probability 0, and the probabilities of all unlisted words add u
 is the sum of the log-probabilities of its tokens; the mean over its tokens is given beside it. As neighbours, unlisted
 words share the vector of the mark.
 
-Training is data-parallel: in each round every task starts from the common weights, learns from all of its
-documents, and the weights are averaged by the number of words. A caller may ask for one document in
-``one_in`` (by hash of the id) instead; the registered query does not. Counts and weights are added up in parts by key, so what meets in one
-task does not grow with the corpus; the driver gets one set of weights (some 0.4 MB).
+Training is data-parallel over shards of the corpus, which are made by hash of id and text and put in order of that
+hash, about ``SHARD_WORDS`` words each; their number follows the corpus. In each round every shard starts from the
+common weights, learns from all of its documents, and the weights are averaged by the number of words, in order of the
+shards. So weights and scores do not depend on how the input is split or ordered. A caller may ask for one document in
+``one_in`` (by hash of the id) instead; the registered query does not. Texts are read three times: for the words' counts,
+for the shards' numbers (two bytes a word, written once) and the spellings, and for the scores.
+
+Counts and weights are added up in two steps by key, each a running sum, so what a task holds does not grow with the
+corpus; the driver gets one set of weights (some 1.3 MB).
 
 Edge cases: null and blank texts have score 0, no tokens and a null mean; neighbours beyond a text's ends
 are a fixed mark; repeated rows get equal scores; a null doc_id is scored and trained on like others
@@ -29,61 +34,55 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weft.llm.common import _LOWER, U64, blocks, groups, over_batches, words
+from weft.llm.common import _LOWER, U64, blocks, forget, over_batches, shared_dir, stored, width, words
 
-VOCAB, CLUSTERS, DIM = 1024, 32, 16
+VOCAB, CLUSTERS, DIM = 4096, 64, 16
 #: Numbers below LISTED are words, MARK stands before a spelled word, and those from BYTES on are its bytes.
 MARK = LISTED = VOCAB - 257
 BYTES = VOCAB - 256
 #: Bytes and, as the last, a word's start (row) or end (column).
 SYMBOLS = 257
 HELD_WORDS = 1 << 20
-SLOT_BITS = 17
+SLOT_BITS = 20
 PLACES = (-2, -1, 1, 2)
-PARTS = 8
+#: Pieces that sums are cut into, and how many summands meet in the first step.
+PARTS, FAN = 8, 64
+#: Words of a shard, and of a row of its numbers at most.
+SHARD_WORDS, ROW_WORDS = 1 << 22, 1 << 22
 #: Words scored at a time: their tables stay in the cache.
 SCORED = 8192
 SIZE = len(PLACES) * (VOCAB + 1) * DIM + DIM * CLUSTERS + CLUSTERS + CLUSTERS * DIM * (VOCAB // CLUSTERS) + VOCAB
 
 
-def _added(df: DataFrame, kind: str) -> DataFrame:
-    """Sum of the binary arrays of each part."""
+def _sums(kind: str, to: str):
+    """Running sums of the binary arrays by part and group, in the order of the rows."""
 
     def run(batches):
-        for table in groups(batches, "part"):
-            total = None
-            for raw in table.column("raw").to_pylist():
-                x = np.frombuffer(raw, kind)
-                total = x.copy() if total is None else total + x
-            yield pa.RecordBatch.from_arrays([table.column("part").combine_chunks()[:1], pa.array([total.tobytes()], pa.binary())], names=["part", "raw"])
-
-    return df.repartition(PARTS, "part").sortWithinPartitions("part").mapInArrow(run, "part int, raw binary")
-
-
-def _cut(x: np.ndarray):
-    return {"part": list(range(PARTS)), "raw": [p.tobytes() for p in np.array_split(x, PARTS)]}
-
-
-def _collected(df: DataFrame, kind: str) -> np.ndarray:
+        totals: dict[tuple[int, int], np.ndarray] = {}
+        for batch in batches:
+            cols = [batch.column(k).to_pylist() for k in range(3)]
+            for part, group, raw in zip(*cols, strict=True):
+                x = np.frombuffer(raw, kind).astype(to)
+                if (part, group) in totals:
+                    totals[part, group] += x
+                else:
+                    totals[part, group] = x
+        for (part, group), x in totals.items():
+            yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([group], pa.int64()), pa.array([x.tobytes()], pa.binary())], names=["part", "number", "raw"])
+
+    return run
+
+
+def _added(df: DataFrame, kind: str, to: str) -> np.ndarray:
+    """Sum of the arrays of rows (part, number, raw), added in order of their numbers."""
+    schema = "part int, number long, raw binary"
+    for last in (False, True):
+        group = F.lit(0).cast("long") if last else F.floor(F.col("number") / FAN).cast("long")
+        rows = df.withColumn("sums", group)
+        rows = rows.repartition(PARTS, "part") if last else rows.repartition(width(df.sparkSession), "part", "sums")
+        df = rows.sortWithinPartitions("part", "number").select("part", "sums", "raw").mapInArrow(_sums(to if last else kind, to), schema)
     rows = sorted(df.collect(), key=lambda r: r.part)
-    return np.concatenate([np.frombuffer(bytes(r.raw), kind) for r in rows]) if rows else np.zeros(0, kind)
-
-
-def _once_a_task(df: DataFrame, start, step, schema: str) -> DataFrame:
-    """Fold every batch of a task into one state and give its parts at the end."""
-
-    def run(batches):
-        state = start()
-        some = False
-        for b in batches:
-            if b.num_rows:
-                some = True
-                step(state, b)
-        if some:
-            out = _cut(state["out"](state) if "out" in state else state["x"])
-            yield pa.RecordBatch.from_arrays([pa.array(out["part"], pa.int32()), pa.array(out["raw"], pa.binary())], names=["part", "raw"])
-
-    return df.mapInArrow(run, schema)
+    return np.concatenate([np.frombuffer(bytes(r.raw), to) for r in rows]) if rows else np.zeros(0, to)
 
 
 class Vocabulary:
@@ -142,11 +141,12 @@ def _word_counts(batches):
         yield from out(*merged())
 
 
-def vocabulary(texts: DataFrame) -> Vocabulary:
-    """The most frequent words over all documents, frequent ones first."""
+def vocabulary(texts: DataFrame, where: str = "") -> tuple[Vocabulary, int]:
+    """(the most frequent words over all documents, frequent ones first; the number of words)."""
     counts = texts.mapInArrow(_word_counts, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    counts = stored(counts, "words", where or shared_dir(texts.sparkSession))
     top = counts.orderBy(F.desc("n"), "word").limit(LISTED).collect()
-    return Vocabulary(np.array([r.word for r in top], np.int64).view(U64))
+    return Vocabulary(np.array([r.word for r in top], np.int64).view(U64)), counts.agg(F.sum("n").alias("n")).first().n or 0
 
 
 def listed(data: np.ndarray, offs: np.ndarray, number: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -187,16 +187,72 @@ def spelling_counts(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> n
     return sum(np.bincount(k, minlength=SYMBOLS * SYMBOLS) for k in keys)
 
 
-def spelling(texts: DataFrame, number: Vocabulary) -> np.ndarray:
-    """Log-probabilities [symbol before, symbol] in the unlisted words of all documents; 0 where none has it."""
+def _numbered(number: Vocabulary):
+    """Batches of (shard, h, text) to rows of numbers, and to counts of spellings at the end of a task (shards below 0)."""
+
+    def run(batches):
+        from pyspark import TaskContext
+
+        spellings = np.zeros(SYMBOLS * SYMBOLS, np.int64)
+        for batch in batches:
+            for i, j, data, offs in blocks(batch.column(2)):
+                t, counts, starts, ends = listed(data, offs, number)
+                spellings += spelling_counts(data, starts, ends) if len(starts) else 0
+                at = np.concatenate([[0], np.cumsum(counts)])
+                raw = t.astype("<u2").tobytes()
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), pa.array([raw[2 * a : 2 * b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], pa.binary())], names=["shard", "h", "raw"])
+        task = TaskContext.get()
+        own = [p.tobytes() for p in np.array_split(spellings, PARTS)]
+        yield pa.RecordBatch.from_arrays([pa.array(range(-PARTS, 0), pa.int32()), pa.array([task.partitionId() if task else 0] * PARTS, pa.int64()), pa.array(own, pa.binary())], names=["shard", "h", "raw"])
+
+    return run
+
+
+def _shards(batches):
+    """Sorted rows (shard, h, raw) to rows (shard, number, words, lengths); spellings stay as they are."""
+    held, size, last, number = [], 0, None, 0
+
+    def row():
+        return pa.RecordBatch.from_arrays([pa.array([last], pa.int32()), pa.array([number], pa.int64()), pa.array([b"".join(held)], pa.binary()), pa.array([np.array([len(x) // 2 for x in held], "<i4").tobytes()], pa.binary())], names=["shard", "number", "words", "lengths"])
+
+    for batch in batches:
+        for shard, h, raw in zip(*[batch.column(k).to_pylist() for k in range(3)], strict=True):
+            if held and (shard != last or size >= 2 * ROW_WORDS):
+                yield row()
+                held, size, number = [], 0, number + 1 if shard == last else 0
+            last = shard
+            if shard < 0:
+                number = h
+                held = [raw]
+                yield row()
+                held, number = [], 0
+            elif raw:
+                held.append(raw)
+                size += len(raw)
+    if held:
+        yield row()
+
+
+def numbered_shards(rows: DataFrame, number: Vocabulary, words_: int, where: str) -> DataFrame:
+    """shard, number, words, lengths: the corpus as numbers of words (two bytes each) in shards that do not depend on how the
+    rows are split; shards below 0 are parts of the counts of spellings."""
+    spark = rows.sparkSession
+    shards = max(1, -(-words_ // SHARD_WORDS))
+    h = F.xxhash64("doc_id", "text")
+    placed = rows.where("text is not null").select(F.pmod(h, F.lit(shards)).cast("int").alias("shard"), h.alias("h"), "text")
+    numbers = placed.mapInArrow(_numbered(number), "shard int, h long, raw binary")
+    dealt = numbers.repartition(max(width(spark), shards), "shard").sortWithinPartitions("shard", "h")
+    return stored(dealt.mapInArrow(_shards, "shard int, number long, words binary, lengths binary"), "shards", where)
 
-    def step(state, batch):
-        for _, _, data, offs in blocks(batch.column(0)):
-            _, _, starts, ends = listed(data, offs, number)
-            state["x"] += spelling_counts(data, starts, ends)
 
+def spelling(shards: DataFrame) -> np.ndarray:
+    """Log-probabilities [symbol before, symbol] in the unlisted words of all documents; 0 where none has it."""
     size = SYMBOLS * SYMBOLS
-    counts = _collected(_added(_once_a_task(texts, lambda: {"x": np.zeros(size, np.int64)}, step, "part int, raw binary"), "<i8"), "<i8")
+    counts = _added(shards.where("shard < 0").select((-F.col("shard")).alias("part"), "number", F.col("words").alias("raw")), "<i8", "<i8")
+    if len(counts):  # parts came from the last to the first
+        cuts = [len(p) for p in np.array_split(np.arange(size), PARTS)]
+        ends = np.cumsum(cuts[::-1])
+        counts = np.concatenate([counts[e - c : e] for e, c in zip(ends, cuts[::-1], strict=True)][::-1])
     n = (counts if len(counts) else np.zeros(size)).reshape(SYMBOLS, SYMBOLS).astype(np.float64)
     with np.errstate(divide="ignore", invalid="ignore"):
         return np.where(n > 0, np.log(n / n.sum(axis=1, keepdims=True)), 0.0)
@@ -205,9 +261,13 @@ def spelling(texts: DataFrame, number: Vocabulary) -> np.ndarray:
 def spelled(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, table: np.ndarray) -> np.ndarray:
     """Log-probability of every word's bytes and end."""
     low = _LOWER[data].astype(np.int64)
-    total = np.zeros(len(low))
-    np.cumsum(table.ravel()[low[:-1] * SYMBOLS + low[1:]], out=total[1:])
-    return table[SYMBOLS - 1][low[starts]] + (total[ends - 1] - total[starts]) + table[low[ends - 1], SYMBOLS - 1]
+    out = table[SYMBOLS - 1][low[starts]] + table[low[ends - 1], SYMBOLS - 1]
+    some = np.flatnonzero(ends - starts > 1)
+    if len(some):  # each word's sum by itself, so that rounding does not depend on its neighbours
+        steps = table.ravel()[low[:-1] * SYMBOLS + low[1:]]
+        bounds = np.stack([starts[some], ends[some] - 1], axis=1).ravel()
+        out[some] += np.add.reduceat(np.append(steps, 0.0), bounds)[::2]
+    return out
 
 
 class Network:
@@ -308,39 +368,62 @@ class Network:
             self.near[k][key[first]] += rate * total / np.maximum(many, 32).astype(np.float32)[:, None]
 
 
-def train(texts: DataFrame, number: Vocabulary, rounds: int = 2, rate: float = 1.0, batch_tokens: int = 4096) -> np.ndarray:
+def train(shards: DataFrame, rounds: int = 2, rate: float = 1.0, batch_tokens: int = 4096) -> np.ndarray:
     """Weights after some rounds of local learning and averaging."""
     flat = Network.start()
+    rows = shards.where("shard >= 0").select("shard", "words", "lengths", "number")
     for k in range(rounds):
-        begin = flat
-
-        def start(begin=begin):
-            return {"flat": begin.copy(), "n": 0, "out": lambda s: np.concatenate([s["flat"].astype(np.float64) * s["n"], [s["n"]]])}
-
-        def step(state, batch, k=k):
-            net = Network(state["flat"])
-            for _, _, data, offs in blocks(batch.column(0)):
-                t, counts, _, _ = listed(data, offs, number)
-                c = Network.contexts(t, counts)
-                for i in range(0, len(t), batch_tokens):
-                    net.learn(t[i : i + batch_tokens], c[:, i : i + batch_tokens], rate / (1 + k))
-                state["n"] += len(t)
-
-        total = _collected(_added(_once_a_task(texts, start, step, "part int, raw binary"), "<f8"), "<f8")
-        if not len(total) or not total[-1]:
+
+        def run(batches, begin=flat, k=k):
+            state, n, last = begin.copy(), 0, None
+
+            def out():
+                raw = [np.append(p.astype("<f8") * n, float(n)).tobytes() for p in np.array_split(state, PARTS)]
+                return pa.RecordBatch.from_arrays([pa.array(range(PARTS), pa.int32()), pa.array([last] * PARTS, pa.int64()), pa.array(raw, pa.binary())], names=["part", "number", "raw"])
+
+            for batch in batches:
+                for shard, words_, lengths in zip(*[batch.column(c).to_pylist() for c in range(3)], strict=True):
+                    if last is not None and shard != last:
+                        yield out()
+                        state, n = begin.copy(), 0
+                    last = shard
+                    net = Network(state)
+                    t, counts = np.frombuffer(words_, "<u2").astype(np.int32), np.frombuffer(lengths, "<i4").astype(np.int64)
+                    ends = np.cumsum(counts)
+                    i = 0
+                    while i < len(counts):  # texts of some 16 batches at a time
+                        j = max(i + 1, int(np.searchsorted(ends, (ends[i - 1] if i else 0) + 16 * batch_tokens, side="right")))
+                        own = t[ends[i] - counts[i] : ends[j - 1]]
+                        c = Network.contexts(own, counts[i:j])
+                        for a in range(0, len(own), batch_tokens):
+                            net.learn(own[a : a + batch_tokens], c[:, a : a + batch_tokens], rate / (1 + k))
+                        i = j
+                    n += len(t)
+            if last is not None:
+                yield out()
+
+        ordered = rows.repartition(max(1, width(shards.sparkSession)), "shard").sortWithinPartitions("shard", "number")
+        total = _added(ordered.mapInArrow(run, "part int, number long, raw binary"), "<f8", "<f8")
+        if not len(total):
+            break
+        ends = np.cumsum([len(p) + 1 for p in np.array_split(np.arange(SIZE), PARTS)])
+        if not total[-1]:
             break
-        flat = (total[:-1] / total[-1]).astype(np.float32)
+        flat = np.concatenate([p[:-1] / p[-1] for p in np.split(total, ends[:-1])]).astype(np.float32)
     return flat
 
 
 def pseudo_likelihood(docs: DataFrame, one_in: int = 1, rounds: int = 2) -> DataFrame:
     """doc_id, n_tokens, log_likelihood, mean_log_likelihood; one row per row of docs."""
+    spark = docs.sparkSession
+    where = shared_dir(spark)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    texts = rows.select("text").where("text is not null")
-    number = vocabulary(texts)
-    table = spelling(texts, number)
-    share = texts if one_in == 1 else rows.where((F.pmod(F.xxhash64("doc_id"), F.lit(one_in)) == 0) & F.col("text").isNotNull() & F.col("doc_id").isNotNull()).select("text")
-    flat = train(share, number, rounds)
+    number, size = vocabulary(rows.select("text").where("text is not null"), where)
+    shards = numbered_shards(rows, number, size, where)
+    table = spelling(shards)
+    share = shards if one_in == 1 else numbered_shards(rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(one_in)) == 0), number, -(-size // one_in), f"{where}/share")
+    flat = train(share, rounds)
+    forget(spark, where, "words", "shards", "share")
 
     def run(batch):
         net = Network(flat)
@@ -355,5 +438,3 @@ def pseudo_likelihood(docs: DataFrame, one_in: int = 1, rounds: int = 2) -> Data
             yield {"doc_id": batch.column(0).slice(i, j - i), "n_tokens": counts, "log_likelihood": total, "mean_log_likelihood": [x / n if n else None for x, n in zip(total.tolist(), counts.tolist(), strict=True)]}
 
     return over_batches(rows, run, "doc_id long, n_tokens long, log_likelihood double, mean_log_likelihood double")
-
-
