@@ -182,3 +182,60 @@ def test_periodic_and_long_texts_end_soon():
     for at in (0, decontaminate.PIECE - 40, decontaminate.PIECE + 3, 2 * decontaminate.PIECE - 79, 99_990):
         t = noise[:at] + index.items[1][1][:40] + b"#" + index.items[1][1][40:] + noise[at:]
         assert (0, 1) in {x[:2] for x in found(t)} and min(e for _, n, e in found(t) if n == 1) <= 1
+
+
+def test_shards_are_leaves_of_a_median_tree(spark):
+    """Every inner node of the tree, rebuilt from the shards: split along its widest dimension, at a weighted median."""
+    import xxhash
+
+    from weft.llm.kd_shards import kd_shards
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    shard = {r.doc_id: r.shard for r in kd_shards(docs, leaves=8, tolerance=1 / 64).collect()}
+
+    def code(x):
+        return -1.0 if x is None else float(((xxhash.xxh64(x.encode(), seed=42).intdigest() + 2**63) % 2**64 - 2**63) % (1 << 20))
+
+    rows = []
+    for r in docs.collect():
+        size = len((r.text or "").encode()) + 1
+        rows.append((shard[r.doc_id], size, np.array([math.log2(size), float(r.n_chars if r.n_chars is not None else -1), float(r.doc_id), code(r.source), code(r.lang)])))
+    every = np.stack([x for _, _, x in rows])
+    spread = np.ptp(every, axis=0)
+    leaf = sum(w for _, w, _ in rows) / 8
+    heaviest = max(w for _, w, _ in rows)
+    for level in range(3):
+        for node in range(1 << level):
+            own = [(s >> (2 - level) & 1, w, x) for s, w, x in rows if s >> (3 - level) == node]
+            at = np.stack([x for _, _, x in own])
+            share = np.where(spread > 0, np.ptp(at, axis=0) / np.where(spread > 0, spread, 1), 0)
+            widest = int(share.argmax())
+            low, high = ([(w, x[widest]) for side, w, x in own if side == s] for s in (0, 1))
+            # values in the finest bins of the dimension may be parted by the texts' hashes
+            step = np.ptp(at[:, widest]) / 2**20
+            assert max(v for _, v in low) <= min(v for _, v in high) + step
+            assert abs(sum(w for w, _ in low) - sum(w for w, _ in high)) <= 2 * (leaf / 64 + heaviest)
+
+
+def test_sketch_likeness_against_whole_sets(spark):
+    """Likeness of edited and next texts, from the definition on whole sets of shingles; every shingle has one hash."""
+    from test_operators import shingle_set
+
+    from weft.llm.common import shingles, words
+    from weft.llm.scaled_sketch import edited_likeness
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").where("doc_id < 400 or n_chars > 8000")
+    rows = sorted(((r.doc_id, r.text) for r in docs.collect()), reverse=True)
+    got = {r.doc_id: r for r in edited_likeness(docs).collect()}
+    off, seen = [], 0
+    for k, (i, a) in enumerate(rows):
+        b, n = rows[(k + 1) % len(rows)][1], len(a)
+        x, y, z = shingle_set(a), shingle_set(a[: n - n // 3] + b[: n // 3]), shingle_set(b)
+        data = np.frombuffer(a.encode(), np.uint8)
+        h, counts, _, _ = words(data, np.array([0, len(data)]))
+        assert len(np.unique(shingles(h, counts)[0])) == len(x)
+        for said, other in ((got[i].near_edited, y), (got[i].near_next, z)):
+            if min(len(x), len(other)) > 800:
+                off.append(said - len(x & other) / min(len(x), len(other)))
+                seen += 1
+    assert seen > 20 and max(map(abs, off)) < 0.2 and abs(np.mean(off)) < 0.03
