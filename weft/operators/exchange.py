@@ -63,11 +63,19 @@ def largest_group(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> int:
     """Most children of one parent in any set: what an assembled array would hold."""
     most = 0
     for p, df in blocks.items():
-        if "in_set" in df.columns:
-            most = max(most, df.groupBy("in_set").count().agg(F.max("count")).first()[0] or 0)
+        if "member_of" in df.columns:
+            most = max(most, df.groupBy("member_of").count().agg(F.max("count")).first()[0] or 0)
     return most
 
 
+def fits_rows(graph: QueryGraph, sources: dict[str, DataFrame], row_limit: int) -> bool:
+    """Whether no parent has more children than a row may hold. Children are counted with their duplicates first, which needs
+    no distinct blocks; only where that is too many, without."""
+    if largest_group(graph, shred(graph, sources, distinct=False)) <= row_limit:
+        return True
+    return largest_group(graph, shred(graph, sources)) <= row_limit
+
+
 def choose_strategy(mappings: list[Mapping], top: Path) -> str:
     """``fused`` when no set below the second level is fed by several mappings, else ``blocks`` (see the README for figures)."""
     graph = build_graph(mappings, top)
@@ -78,18 +86,14 @@ def choose_strategy(mappings: list[Mapping], top: Path) -> str:
 def materialize(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], where: str, form: str = "parquet", strategy: str = "auto", row_limit: int = 1_000_000, eliminate: bool = False) -> str:
     """Write the target: as parquet, json, xml, orc, or ``shredded`` tables. A target with a parent of more than row_limit
     children is written shredded whatever was asked for, as one row could not hold it; returns the form written."""
-    if form == "shredded" or strategy in ("blocks", "auto"):
-        graph = build_graph(mappings, top, eliminate)
-        blocks = shred(graph, sources)
-        if form == "shredded" or largest_group(graph, blocks) > row_limit:
-            write_shredded(blocks, where)
-            return "shredded"
-        if strategy == "auto":
-            strategy = choose_strategy(mappings, top)
-        if strategy == "blocks":
-            write_target(assemble(graph, blocks), where, form, top[-1])
-            return form
-    write_target(fused(mappings, top, sources, eliminate), where, form, top[-1])
+    graph = build_graph(mappings, top, eliminate)
+    if form == "shredded" or not fits_rows(graph, sources, row_limit):
+        write_shredded(shred(graph, sources), where)
+        return "shredded"
+    if (choose_strategy(mappings, top) if strategy == "auto" else strategy) == "blocks":
+        write_target(assemble(graph, shred(graph, sources)), where, form, top[-1])
+    else:
+        write_target(fused(mappings, top, sources, eliminate), where, form, top[-1])
     return form
 
 

@@ -39,13 +39,14 @@ def element(graph: QueryGraph, p: Path) -> list[Column]:
     return [of(t, (n,)).alias(n) for n, t in graph.target.at(p).of.fields]
 
 
-def shred(graph: QueryGraph, sources: dict[str, DataFrame], encoding: str = "digest", by_key: bool = False, rows=None, trust_keys: bool = False) -> dict[Path, DataFrame]:
-    """A block for each set under the top one: ``in_set`` (below the top), atoms, and an identifier for each child set.
+def shred(graph: QueryGraph, sources: dict[str, DataFrame], encoding: str = "digest", by_key: bool = False, rows=None, trust_keys: bool = False, distinct: bool = True) -> dict[Path, DataFrame]:
+    """A block for each set under the top one: ``member_of`` (below the top), atoms, and an identifier for each child set.
 
     Every identifier is a function of the target path, the enclosing set's identifier and the element's atoms (its
     declared key only, with by_key), whatever the mapping, so children meet parents from other mappings.
     ``rows`` may hold joined source rows by mapping name (a shared prefix that was written once). With ``trust_keys``,
-    a block of one mapping is not made distinct where its atoms hold a key of every source variable (declared keys must hold).
+    a block of one mapping is not made distinct where its atoms hold a key of every source variable (declared keys must hold);
+    without ``distinct``, none is.
     """
     parts: dict[Path, list[DataFrame]] = {}
     unique: dict[Path, list[bool]] = {}
@@ -66,14 +67,15 @@ def shred(graph: QueryGraph, sources: dict[str, DataFrame], encoding: str = "dig
                 args = [cols[atom_name(a)] for a in own]
                 if u == v:
                     ids = [skolem("/".join(c), args, encoding, inside).alias(child_name(node.path, c)) for c in node.children]
-                    head = [inside.alias("in_set")] if inside is not None else []
+                    head = [inside.alias("member_of")] if inside is not None else []
                     plain = {t.args[0] for u2 in lineage(m, v) for a in graph.nodes[m.t.vars[u2].set_path].atoms if (t := m.value(u2, a)) and t.sql == "{0}"}
                     unique.setdefault(node.path, []).append(trust_keys and distinct_is_needless(m, plain))
                     parts.setdefault(node.path, []).append(df.select(*head, *[c.alias(k) for k, c in cols.items()], *ids))
                 else:
                     nxt = m.t.vars[lineage(m, v)[lineage(m, v).index(u) + 1]].set_path
                     inside = skolem("/".join(nxt), args, encoding, inside)
-    return {p: dfs[0] if unique[p] == [True] else reduce(DataFrame.unionByName, dfs).distinct() for p, dfs in parts.items()}
+    every = {p: reduce(DataFrame.unionByName, dfs) for p, dfs in parts.items()}
+    return {p: df if unique[p] == [True] or not distinct else df.distinct() for p, df in every.items()}
 
 
 def assemble(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> DataFrame:
@@ -85,7 +87,7 @@ def assemble(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> DataFrame:
             name = child_name(p, c)
             if c in blocks:
                 kids = build(c)
-                kids = kids.groupBy("in_set").agg(F.array_sort(F.collect_set(F.struct(*element(graph, c)))).alias("kids")).withColumnRenamed("in_set", name)
+                kids = kids.groupBy("member_of").agg(F.array_sort(F.collect_set(F.struct(*element(graph, c)))).alias("kids")).withColumnRenamed("member_of", name)
                 df = df.join(kids, name, "left").withColumn(name, F.coalesce("kids", F.array().cast(to_spark(graph.target.at(c))))).drop("kids")
             else:
                 df = df.withColumn(name, F.array().cast(to_spark(graph.target.at(c))))
@@ -118,7 +120,7 @@ def _merged_by_key(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> dict[Pat
 
 
 def _key_names(node, df: DataFrame) -> list[str]:
-    return [c for c in df.columns if c == "in_set"] + [atom_name(k) for k in node.key]
+    return [c for c in df.columns if c == "member_of"] + [atom_name(k) for k in node.key]
 
 
 def _contradiction(columns: list[str]) -> Column:
@@ -255,6 +257,6 @@ def orphans(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> DataFrame:
     for p in blocks:
         for c in graph.nodes[p].children:
             if c in blocks:
-                left = blocks[c].join(blocks[p].select(F.col(child_name(p, c)).alias("in_set")), "in_set", "left_anti")
+                left = blocks[c].join(blocks[p].select(F.col(child_name(p, c)).alias("member_of")), "member_of", "left_anti")
                 out.append(left.agg(F.count("*").alias("orphans")).select(F.lit("/".join(c)).alias("set"), "orphans"))
     return reduce(DataFrame.unionByName, out)

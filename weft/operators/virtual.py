@@ -11,8 +11,14 @@ from weft.plans.graph import atom_name, build_graph, child_name
 from weft.schema.types import Path
 
 
-def virtual_view(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], name: str) -> DataFrame:
-    """A temporary view over the plan; filters on the top element's atoms reach the scans of the sources."""
+def virtual_view(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], name: str, row_limit: int | None = None) -> DataFrame:
+    """A temporary view over the plan; filters on the top element's atoms reach the scans of the sources. With a row_limit,
+    a target with more children of one parent is refused (``unnest`` reads such a target without arrays)."""
+    if row_limit is not None:
+        from weft.operators.exchange import fits_rows
+
+        if not fits_rows(build_graph(mappings, top), sources, row_limit):
+            raise ValueError(f"a parent has more than {row_limit} children: read the target with unnest")
     df = fused(mappings, top, sources)
     df.createOrReplaceTempView(name)
     return df
@@ -28,10 +34,10 @@ def unnest(mappings: list[Mapping], chain: list[Path], sources: dict[str, DataFr
     blocks = shred(graph, sources)
     out = None
     for k, p in enumerate(chain):
-        df = blocks[p].select(*[F.col(atom_name(a)).alias(f"{p[-1]}__{'__'.join(a)}") for a in graph.nodes[p].atoms], *(["in_set"] if k else []), *[child_name(p, c) for c in graph.nodes[p].children])
+        df = blocks[p].select(*[F.col(atom_name(a)).alias(f"{p[-1]}__{'__'.join(a)}") for a in graph.nodes[p].atoms], *(["member_of"] if k else []), *[child_name(p, c) for c in graph.nodes[p].children])
         if k:
             link = child_name(chain[k - 1], p)
-            out = out.join(df.withColumnRenamed("in_set", link), link).drop(link)
+            out = out.join(df.withColumnRenamed("member_of", link), link).drop(link)
         else:
             out = df
     return out

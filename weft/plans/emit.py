@@ -105,7 +105,7 @@ def _blocks_sql(graph: QueryGraph) -> tuple[list[str], dict[Path, str]]:
             for j, c in kids:
                 cols.append(f"{sql_digest('/'.join(c), [f'e{v}_{i}' for i in range(len(node.atoms))], inside[v])} AS s{v}_{j}")
             if (k, v) not in implied:
-                own = ([f"{inside[v]} AS in_set"] if inside[v] else []) + [f"y{v}_{i} AS `{atom_name(a)}`" for i, a in enumerate(node.atoms)] + [f"s{v}_{j} AS `{child_name(node.path, c)}`" for j, c in kids]
+                own = ([f"{inside[v]} AS member_of"] if inside[v] else []) + [f"y{v}_{i} AS `{atom_name(a)}`" for i, a in enumerate(node.atoms)] + [f"s{v}_{j} AS `{child_name(node.path, c)}`" for j, c in kids]
                 parts.setdefault(var.set_path, []).append(f"SELECT {', '.join(own)} FROM src{k}")
         ctes.append(f"src{k} AS (SELECT {', '.join(cols)} FROM ({_source_sql(m)}))")
     names = {}
@@ -125,12 +125,12 @@ def emit_sql(graph: QueryGraph) -> str:
             mark = child_name(p, c)
             if c in names:
                 fields = ", ".join(f"'{n}', {e}" for n, e in _element_sql(graph, c))
-                joins.append(f"LEFT JOIN (SELECT in_set AS `id_{mark}`, array_sort(collect_set(named_struct({fields}))) AS `kids_{mark}` FROM ({build(c)}) GROUP BY in_set) ON `{mark}` = `id_{mark}`")
+                joins.append(f"LEFT JOIN (SELECT member_of AS `id_{mark}`, array_sort(collect_set(named_struct({fields}))) AS `kids_{mark}` FROM ({build(c)}) GROUP BY member_of) ON `{mark}` = `id_{mark}`")
                 cols.append(f"coalesce(`kids_{mark}`, array()) AS `{mark}`")
             else:
                 cols.append(f"array() AS `{mark}`")
         node = graph.nodes[p]
-        own = [f"`{atom_name(a)}`" for a in node.atoms] + (["in_set"] if len(graph.target.enclosing(p)) > 1 else [])
+        own = [f"`{atom_name(a)}`" for a in node.atoms] + (["member_of"] if len(graph.target.enclosing(p)) > 1 else [])
         return f"SELECT {', '.join(own + cols)} FROM {names[p]} {' '.join(joins)}"
 
     fields = ", ".join(f"{e} AS `{n}`" for n, e in _element_sql(graph, graph.top))
@@ -168,8 +168,8 @@ def emit_sql_xml(graph: QueryGraph) -> str:
         for c in graph.nodes[p].children:
             if c in names:
                 mark = child_name(p, c)
-                joins.append(f"LEFT JOIN (SELECT in_set AS `id_{mark}`, array_join(array_sort(collect_list(xml)), '') AS `kids_{mark}` FROM {tag(c)} GROUP BY in_set) ON `{mark}` = `id_{mark}`")
-        head = "in_set, " if len(graph.target.enclosing(p)) > 1 else ""
+                joins.append(f"LEFT JOIN (SELECT member_of AS `id_{mark}`, array_join(array_sort(collect_list(xml)), '') AS `kids_{mark}` FROM {tag(c)} GROUP BY member_of) ON `{mark}` = `id_{mark}`")
+        head = "member_of, " if len(graph.target.enclosing(p)) > 1 else ""
         name = names[p].replace("block", "tagged")
         ctes.append(f"{name} AS (SELECT {head}{tagged(p, graph.target.at(p).of.fields, (), p[-1])} AS xml FROM {names[p]} {' '.join(joins)})")
         return name

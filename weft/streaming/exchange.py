@@ -1,9 +1,10 @@
-"""Exchange of a stream of messages: every micro-batch is shredded, and only rows that a block has not yet are appended.
+"""Exchange of a stream of messages: every micro-batch is shredded, and its rows are appended to the blocks.
 
 Blocks are sets and identifiers are pure functions of values, so the order and the cutting of the
-stream do not matter: the final blocks are those of one batch run. Each block is kept as Parquet parts
-by a prefix of the row digest; a batch reads only the digests of the prefixes that it touches. A
-repeated batch (after a failure) overwrites its own part, so its rows are there once.
+stream do not matter: the final blocks, made distinct when they are read, are those of one batch run. A batch reads
+nothing of those before it. Whenever the number of batches has doubled, the parts so far are made distinct into one, so
+all batches together rewrite a row a logarithmic number of times. A repeated batch (after a failure) overwrites its own
+part, and a compaction counts once it is complete.
 """
 
 from __future__ import annotations
@@ -17,38 +18,39 @@ from weft.plans.graph import build_graph
 from weft.schema.types import Path
 
 
-def _digest(df: DataFrame) -> DataFrame:
-    text = F.concat_ws("|", *[F.coalesce(F.concat(F.lit("V"), F.octet_length(F.col(c).cast("string")).cast("string"), F.lit(":"), F.col(c).cast("string")), F.lit("N")) for c in sorted(df.columns)])
-    return df.withColumn("row_digest", F.md5(text)).withColumn("prefix", F.substring("row_digest", 1, 1))
-
-
 class StreamExchange:
     def __init__(self, mappings: list[Mapping], top: Path, static: dict[str, DataFrame], streamed: str, folder: str):
         self.graph, self.static, self.streamed, self.folder = build_graph(mappings, top), static, streamed, folder
-        self.schemas: dict[Path, object] = {}
 
-    def _path(self, p: Path) -> str:
-        return f"{self.folder}/{'.'.join(p)}"
-
-    def read(self, spark: SparkSession, p: Path, before: int | None = None) -> DataFrame | None:
-        try:
-            df = spark.read.parquet(self._path(p))
-        except Exception as e:  # nothing written yet
-            if "PATH_NOT_FOUND" in str(e) or "UNABLE_TO_INFER" in str(e):
-                return None
-            raise
-        return df if before is None else df.where(F.col("batch") < before)
+    def _parts(self, spark: SparkSession, p: Path) -> list[str]:
+        """The newest complete compaction and the batches after it."""
+        root = spark._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/{'.'.join(p)}")
+        fs = root.getFileSystem(spark._jsc.hadoopConfiguration())
+        if not fs.exists(root):
+            return []
+        whole = [s.getPath() for s in fs.listStatus(root) if fs.exists(spark._jvm.org.apache.hadoop.fs.Path(s.getPath(), "_SUCCESS"))]
+        numbers = [(x.getName().rpartition("-")[0], int(x.getName().rpartition("-")[2]), x.toString()) for x in whole]
+        last = max((n for kind, n, _ in numbers if kind == "upto"), default=-1)
+        return [x for kind, n, x in numbers if (kind == "upto" and n == last) or (kind == "batch" and n > last)]
+
+    def read(self, spark: SparkSession, p: Path) -> DataFrame | None:
+        """A set's block so far, distinct; None before its first batch."""
+        parts = self._parts(spark, p)
+        return spark.read.parquet(*parts).distinct() if parts else None
 
     def write(self, batch: DataFrame, number: int) -> None:
         """foreachBatch function."""
-        spark = batch.sparkSession
         for p, df in shred(self.graph, {**self.static, self.streamed: batch}).items():
-            new = _digest(df)
-            old = self.read(spark, p, number)
-            if old is not None:
-                touched = new.select("prefix").distinct()
-                new = new.join(old.join(F.broadcast(touched), "prefix", "left_semi").select("row_digest"), "row_digest", "left_anti")
-            new.write.mode("overwrite").parquet(f"{self._path(p)}/batch={number}")
+            df.write.mode("overwrite").parquet(f"{self.folder}/{'.'.join(p)}/batch-{number}")
+        if number + 1 >= 4 and (number + 1) & number == 0:
+            self.compact(batch.sparkSession, number)
+
+    def compact(self, spark: SparkSession, upto: int) -> None:
+        """Put the parts of the batches up to one into a single distinct part."""
+        for p in self.graph.nodes:
+            df = self.read(spark, p)
+            if df is not None:
+                df.write.mode("overwrite").parquet(f"{self.folder}/{'.'.join(p)}/upto-{upto}")
 
     def start(self, stream: DataFrame, checkpoint: str):
         return stream.writeStream.foreachBatch(self.write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
@@ -58,7 +60,7 @@ class StreamExchange:
         for p in self.graph.nodes:
             df = self.read(spark, p)
             if df is not None:
-                blocks[p] = df.drop("row_digest", "prefix", "batch")
+                blocks[p] = df
         return assemble(self.graph, blocks)
 
 

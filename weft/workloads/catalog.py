@@ -326,20 +326,20 @@ def shred_order_block(spark, sf_dir):
 _PID = _md5(_PL + "/id", *_OA, "p_name", "p_brand", "p_type")
 
 
-@query(f"SELECT DISTINCT {_md5(_PL, *_OA)} AS in_set, p_name AS name, p_brand AS brand, p_type AS type, {_PID} AS id FROM {_OP} JOIN orders ON op_orderkey = o_orderkey")
+@query(f"SELECT DISTINCT {_md5(_PL, *_OA)} AS member_of, p_name AS name, p_brand AS brand, p_type AS type, {_PID} AS id FROM {_OP} JOIN orders ON op_orderkey = o_orderkey")
 def shred_part_block(spark, sf_dir):
-    return _block(spark, sf_dir, _PL).select("in_set", *[F.col(f"a__{c}").alias(c) for c in ("name", "brand", "type", "id")])
+    return _block(spark, sf_dir, _PL).select("member_of", *[F.col(f"a__{c}").alias(c) for c in ("name", "brand", "type", "id")])
 
 
-@query(f"SELECT in_set, id, name, {_md5(_SL + '/line_list/line', 'in_set', 'id', 'name')} AS \"lines\" FROM (SELECT DISTINCT {_md5(_SL, *_OA)} AS in_set, os_suppkey AS id, s_name AS name FROM {_OS} JOIN orders ON os_orderkey = o_orderkey)")
+@query(f"SELECT member_of, id, name, {_md5(_SL + '/line_list/line', 'member_of', 'id', 'name')} AS \"lines\" FROM (SELECT DISTINCT {_md5(_SL, *_OA)} AS member_of, os_suppkey AS id, s_name AS name FROM {_OS} JOIN orders ON os_orderkey = o_orderkey)")
 def shred_supplier_block(spark, sf_dir):
-    return _block(spark, sf_dir, _SL).select("in_set", F.col("a__id").alias("id"), F.col("a__name").alias("name"), F.col("s__line_list__line").alias("lines"))
+    return _block(spark, sf_dir, _SL).select("member_of", F.col("a__id").alias("id"), F.col("a__name").alias("name"), F.col("s__line_list__line").alias("lines"))
 
 
-@query(f"SELECT DISTINCT {_md5(_SL + '/line_list/line', 'sid', 'os_suppkey', 's_name')} AS in_set, part_id, CAST(l_quantity AS DECIMAL(18,2)) AS qty, CAST(l_extendedprice AS DECIMAL(18,2)) AS price FROM (SELECT *, {_md5(_SL, *_OA)} AS sid, {_PID} AS part_id FROM {_LF} JOIN {_OS} ON lf_os = os_key JOIN {_OP} ON lf_op = op_key JOIN orders ON os_orderkey = o_orderkey)")
+@query(f"SELECT DISTINCT {_md5(_SL + '/line_list/line', 'sid', 'os_suppkey', 's_name')} AS member_of, part_id, CAST(l_quantity AS DECIMAL(18,2)) AS qty, CAST(l_extendedprice AS DECIMAL(18,2)) AS price FROM (SELECT *, {_md5(_SL, *_OA)} AS sid, {_PID} AS part_id FROM {_LF} JOIN {_OS} ON lf_os = os_key JOIN {_OP} ON lf_op = op_key JOIN orders ON os_orderkey = o_orderkey)")
 def shred_line_block(spark, sf_dir):
     df = _block(spark, sf_dir, _SL + "/line_list/line")
-    return df.select("in_set", F.col("a__part_id").alias("part_id"), money("a__qty").alias("qty"), money("a__price").alias("price"))
+    return df.select("member_of", F.col("a__part_id").alias("part_id"), money("a__qty").alias("qty"), money("a__price").alias("price"))
 
 
 @query(f"SELECT count(*) AS parts, count(DISTINCT id) AS ids FROM (SELECT DISTINCT o_orderkey, p_name, p_brand, p_type, {_PID} AS id FROM {_OP} JOIN orders ON op_orderkey = o_orderkey)")
