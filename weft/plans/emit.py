@@ -28,6 +28,8 @@ def script(mappings: list[Mapping], top: Path, emitter: str) -> str:
 def _sql_value(t: Term) -> str:
     if t.skolem:
         return sql_skolem(t.skolem, [_sql_value(a) for a in t.of])
+    if callable(t.sql):
+        raise ValueError("a function of Columns has no script text")
     return t.sql.format(*[f"`{column_name(v, p)}`" for v, p in t.args])
 
 
@@ -197,6 +199,8 @@ def emit_xquery(graph: QueryGraph) -> str:
     def value(t: Term, suffix: str) -> str:
         if t.skolem:
             return f"map:invent({', '.join([_quoted(t.skolem), *[value(a, suffix) for a in t.of]])})"
+        if callable(t.sql):
+            raise ValueError("a function of Columns has no script text")
         args = [f"{path_text(v, p, suffix)}/text()" for v, p in t.args]
         return args[0] if t.sql == "{0}" else f"map:apply({', '.join([_quoted(t.sql), *args])})"
 

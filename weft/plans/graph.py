@@ -78,6 +78,8 @@ def source_rows(m: Mapping, sources: dict[str, DataFrame]) -> DataFrame:
 def value_column(t: Term, encoding: str = "digest") -> Column:
     if t.skolem:
         return skolem(t.skolem, [value_column(a) for a in t.of], encoding)
+    if callable(t.sql):
+        return t.sql(*[F.col(f"`{column_name(v, p)}`") for v, p in t.args])
     return F.expr(t.sql.format(*[f"`{column_name(v, p)}`" for v, p in t.args]))
 
 

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from weft.mapping.logical import Mapping
 from weft.operators.target import assemble, shred
-from weft.plans.graph import build_graph
+from weft.plans.graph import build_graph, source_rows
 from weft.schema.types import Path
 
 
@@ -40,10 +40,13 @@ class StreamExchange:
 
     def write(self, batch: DataFrame, number: int) -> None:
         """foreachBatch function."""
-        for p, df in shred(self.graph, {**self.static, self.streamed: batch}).items():
+        self.append(shred(self.graph, {**self.static, self.streamed: batch}), batch.sparkSession, number)
+
+    def append(self, blocks: dict[Path, DataFrame], spark: SparkSession, number: int) -> None:
+        for p, df in blocks.items():
             df.write.mode("overwrite").parquet(f"{self.folder}/{'.'.join(p)}/batch-{number}")
         if number + 1 >= 4 and (number + 1) & number == 0:
-            self.compact(batch.sparkSession, number)
+            self.compact(spark, number)
 
     def compact(self, spark: SparkSession, upto: int) -> None:
         """Put the parts of the batches up to one into a single distinct part."""
@@ -73,3 +76,44 @@ def windowed_counts(events: DataFrame, window: str = "1 day", late: str = "1 hou
 def deduplicated(stream: DataFrame, keys: list[str], late: str = "1 hour") -> DataFrame:
     """First rows by key within the watermark; state is bounded, and a repeat later than that shows again."""
     return stream.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late).dropDuplicatesWithinWatermark(keys)
+
+
+def assembled(stream: DataFrame, keys: list[str], child: list[str], window: str = "1 day", late: str = "1 hour") -> DataFrame:
+    """Nested elements of a stream: for each window and key an element with the set of its children, kept in state until the
+    watermark has passed the window, and emitted once (append mode). ``ts`` is the event time. Later rows are left out."""
+    ts = stream.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
+    out = ts.groupBy(F.window("ts", window).alias("w"), *keys).agg(F.array_sort(F.collect_set(F.struct(*child))).alias("child"))
+    return out.select(F.col("w.start").alias("start"), *keys, "child")
+
+
+class StreamsExchange:
+    """Exchange with source patterns over several streams: the pattern of every mapping is a join of streams (with
+    static tables, if some sources are), whose rows are shredded and appended as above. A row joins all later rows of its
+    partners; sources with a watermark and conditions on time bound the state of the joins."""
+
+    def __init__(self, mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], folder: str):
+        self.graph, self.sources, self.folder = build_graph(mappings, top), sources, folder
+        self.parts = {m.name: StreamExchange([m], top, {}, "", f"{folder}/{m.name}") for m in self.graph.mappings}
+
+    def run(self, checkpoint: str) -> None:
+        """Work off what the streams hold now."""
+        started = []
+        for m in self.graph.mappings:
+            part = self.parts[m.name]
+
+            def write(batch: DataFrame, number: int, part=part) -> None:
+                part.append(shred(part.graph, {}, rows={part.graph.mappings[0].name: batch}), batch.sparkSession, number)
+
+            rows = source_rows(m, self.sources)
+            started.append(rows.writeStream.foreachBatch(write).option("checkpointLocation", f"{checkpoint}/{m.name}").trigger(availableNow=True).start())
+        for q in started:
+            q.awaitTermination()
+
+    def target(self, spark: SparkSession) -> DataFrame:
+        blocks: dict[Path, DataFrame] = {}
+        for part in self.parts.values():
+            for p in self.graph.nodes:
+                df = part.read(spark, p)
+                if df is not None:
+                    blocks[p] = blocks[p].unionByName(df) if p in blocks else df
+        return assemble(self.graph, {p: df.distinct() for p, df in blocks.items()})

@@ -143,6 +143,21 @@ def mapping_several_leaves(spark, sf_dir):
     return deep_union(s.mappings(), path("party"), t)
 
 
+@query("SELECT DISTINCT reverse(lower(c_name)) AS who, CAST(floor(c_acctbal / 100) AS INT) AS band FROM customer")
+def mapping_functions(spark, sf_dir):
+    """Functions on correspondences: one of Columns, and one in pandas (a last resort: it leaves the JVM) called by name."""
+    import pandas as pd
+
+    def back_to_front(name: pd.Series) -> pd.Series:
+        return name.str.lower().str[::-1]
+
+    spark.udf.register("weft_back_to_front", F.pandas_udf(back_to_front, "string"))
+    t = tables(spark, sf_dir, "customer")
+    s = Session(load_relational("source", t), Schema("t", record(party=set_of(who="string", band="int"))))
+    s.apply([Correspondence("1", path("customer/c_name"), path("party/who"), "weft_back_to_front({0})"), Correspondence("2", path("customer/c_acctbal"), path("party/band"), lambda c: F.floor(c / 100).cast("int"))])
+    return deep_union(s.mappings(), path("party"), t)
+
+
 @query(f"SELECT count(*) AS orders, CAST(0 AS BIGINT) AS differences FROM (SELECT DISTINCT l_orderkey FROM {_LF} JOIN orders ON l_orderkey = o_orderkey)")
 def mapping_choices_equal(spark, sf_dir):
     """A line's two orders are the same in the data, so all readings of the mapping give the same target."""
@@ -269,6 +284,37 @@ def keyed_conflicts(spark, sf_dir):
     return key_conflicts(g, shred(g, t, by_key=True))
 
 
+@query(_NESTED.replace(" WHERE o_orderstatus != 'F'", " WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)"))
+def stream_of_streams(spark, sf_dir):
+    """Orders and lines as two streams of files, joined as the pattern of one mapping says, and assembled at the end."""
+    from weft.streaming.exchange import StreamsExchange
+
+    outer, inner, t = _nested(spark, sf_dir)
+    where = shared_folder(spark, "streams")
+    streams = {}
+    for name, key in (("orders", "o_orderkey"), ("lineitem", "l_orderkey")):
+        t[name].repartition(3, key).write.parquet(f"{where}/{name}")
+        streams[name] = spark.readStream.schema(t[name].schema).option("maxFilesPerTrigger", 2).parquet(f"{where}/{name}")
+    x = StreamsExchange([inner], ORDER, streams, f"{where}/blocks")
+    x.run(f"{where}/checkpoint")
+    return x.target(spark).select("id", "status", joined("line", lambda r: [r.part, r.supplier]).alias("lines"))
+
+
+@query("SELECT CAST(date_trunc('day', ts) AS VARCHAR) AS start, user_id, string_agg(x, ',' ORDER BY x) AS events FROM (SELECT DISTINCT ts, user_id, event_type || '|' || event_id AS x FROM events) WHERE date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events) GROUP BY 1, 2")
+def stream_assembled_days(spark, sf_dir):
+    """Users' days with their events, kept in the stream's state until the watermark has passed the day."""
+    from weft.streaming.exchange import assembled
+
+    t = tables(spark, sf_dir, "events")
+    where = shared_folder(spark, "days")
+    t["events"].write.parquet(f"{where}/in")
+    stream = spark.readStream.schema(t["events"].schema).parquet(f"{where}/in")
+    days = assembled(stream, ["user_id"], ["event_type", "event_id"])
+    days.writeStream.format("parquet").option("path", f"{where}/out").option("checkpointLocation", f"{where}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    out = spark.read.schema(days.schema).parquet(f"{where}/out")
+    return out.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "user_id", joined("child", lambda r: [r.event_type, r.event_id]).alias("events"))
+
+
 # Discovery over every column of the small tables
 
 _SMALL = {"region": ["r_regionkey", "r_name"], "nation": ["n_nationkey", "n_name", "n_regionkey"], "supplier": ["s_suppkey", "s_name", "s_nationkey"], "customer": ["c_custkey", "c_name", "c_nationkey"]}
