@@ -148,9 +148,10 @@ def mapping_functions(spark, sf_dir):
     """Functions on correspondences: one of Columns, and one in pandas (a last resort: it leaves the JVM) called by name."""
     import pandas as pd
 
-    def back_to_front(name: pd.Series) -> pd.Series:
+    def back_to_front(name):
         return name.str.lower().str[::-1]
 
+    back_to_front.__annotations__ = {"name": pd.Series, "return": pd.Series}  # real types, not their names
     spark.udf.register("weft_back_to_front", F.pandas_udf(back_to_front, "string"))
     t = tables(spark, sf_dir, "customer")
     s = Session(load_relational("source", t), Schema("t", record(party=set_of(who="string", band="int"))))
