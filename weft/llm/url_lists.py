@@ -70,17 +70,20 @@ def with_fetch_day(pages: DataFrame) -> DataFrame:
 
 def derived_entries(pages: DataFrame) -> DataFrame:
     """Entries for the hosts of the pages, by the first digits of a digest of the pattern: some hosts are listed as spam
-    or malware from a day on, some of these dropped later and added again, and some hosts' paths allowed. No parent domain of a host is listed for
-    its own sake, so the parent-domain part of ``judge`` is exercised by entries from elsewhere only."""
+    or malware from a day on, some of these dropped later and added again, some hosts' paths allowed, and some parent domains of
+    hosts (two labels at least) listed for good."""
     host = F.lower(F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1))
     step = F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://[^/?#]*/([^/?#]+)", 1)
     base = pages.select(host.alias("host"), step.alias("step")).where("host != ''").distinct()
     hosts = base.select(F.col("host").alias("pattern"), F.lit("spam").alias("first")).distinct()
     paths = base.where("step != ''").select(F.concat_ws("/", "host", "step").alias("pattern"), F.lit("allow").alias("first")).distinct()
+    labels = F.split("host", r"\.")
+    above = F.when(F.size(labels) > 2, F.transform(F.sequence(F.lit(2), F.greatest(F.size(labels) - 1, F.lit(2))), lambda k: F.concat_ws(".", F.slice(labels, k, F.size(labels)))))
+    domains = base.select(F.explode(above).alias("pattern")).distinct().join(hosts, "pattern", "left_anti").withColumn("first", F.lit("domain"))
     number = lambda at: F.conv(F.substring(F.md5("pattern"), at, 4), 16, 10).cast("int")
     day = lambda at, plus: F.date_add(F.lit("2024-01-01").cast("date"), F.pmod(number(at), F.lit(SPAN_DAYS)).cast("int") + plus)
-    every = hosts.unionByName(paths).withColumn("kind", F.pmod(number(1), F.lit(6)))
-    name = F.when((F.col("first") == "spam") & (number(13) % 2 == 0), F.lit("malware")).otherwise(F.col("first"))
+    every = hosts.unionByName(paths).unionByName(domains).withColumn("kind", F.pmod(number(1), F.lit(6)) + F.when(F.col("first") == "domain", F.lit(2)).otherwise(F.lit(0)))
+    name = F.when(F.col("first") == "allow", F.lit("allow")).when(number(13) % 2 == 0, F.lit("malware")).otherwise(F.lit("spam"))
     listed = every.where("kind < 3").withColumn("list", name)
     parts = [listed.select("list", "pattern", day(5, 0).alias("day"), F.lit(True).alias("active"))]
     parts.append(listed.where("kind < 2").select("list", "pattern", day(5, 40).alias("day"), F.lit(False).alias("active")))
@@ -96,8 +99,10 @@ def _sql() -> str:
     return f"""
 WITH raw AS (SELECT page_id, url, CAST(DATE '2024-01-01' + CAST(page_id % {SPAN_DAYS} AS INT) AS DATE) AS fetched,
   lower(regexp_extract(url, '{url}(?:[^/?#@]*@)?([^/?#:]*)', 1)) AS host, regexp_extract(url, '{url}[^/?#]*/([^/?#]+)', 1) AS step FROM pages),
-pats AS (SELECT DISTINCT host AS pattern, 'spam' AS first FROM raw WHERE host != '' UNION SELECT DISTINCT host || '/' || step, 'allow' FROM raw WHERE host != '' AND step != ''),
-listed AS (SELECT CASE WHEN first = 'spam' AND {number(13)} % 2 = 0 THEN 'malware' ELSE first END AS list, pattern, {number(1)} % 6 AS kind FROM pats),
+hosts AS (SELECT DISTINCT host, string_split(host, '.') AS labels FROM raw WHERE host != ''),
+pats AS (SELECT host AS pattern, 'spam' AS first FROM hosts UNION SELECT DISTINCT host || '/' || step, 'allow' FROM raw WHERE host != '' AND step != ''
+  UNION SELECT p, 'domain' FROM (SELECT unnest(list_transform(range(2, len(labels)), lambda k: array_to_string(labels[k:], '.'))) AS p FROM hosts) WHERE p NOT IN (SELECT host FROM hosts)),
+listed AS (SELECT CASE WHEN first = 'allow' THEN 'allow' WHEN {number(13)} % 2 = 0 THEN 'malware' ELSE 'spam' END AS list, pattern, {number(1)} % 6 + CASE WHEN first = 'domain' THEN 2 ELSE 0 END AS kind FROM pats),
 entries AS ({entry(3, 0, 1)} UNION ALL {entry(2, 40, 0)} UNION ALL {entry(1, 90, 1)}),
 valid AS (SELECT list, pattern, day AS valid_from, coalesce(lead(day) OVER (PARTITION BY list, pattern ORDER BY day), DATE '9999-12-31') AS valid_to, active
   FROM (SELECT list, pattern, day, min(active) AS active FROM entries GROUP BY ALL)),
