@@ -187,6 +187,41 @@ def emit_flat_sql(graph: QueryGraph) -> str:
     return f"WITH {', '.join(ctes)} SELECT {fields} FROM {names[graph.top]}"
 
 
+def emit_sql_basic(graph: QueryGraph) -> str:
+    """The baseline as SQL: one element for every source row, and for each child set a subquery over the rows again whose outer
+    values are the same. All mappings' elements stand one after another."""
+    ctes, selects = [], []
+    for k, m in enumerate(graph.mappings):
+        cols = []
+        for v, var in enumerate(m.t.vars):
+            for i, a in enumerate(graph.nodes[var.set_path].atoms):
+                kind, t = graph.target.at((*var.set_path, *a)).type, m.value(v, a)
+                cols.append(f"{sql_normal(f'CAST({_sql_value(t)} AS {kind})', kind) if t else f'CAST(NULL AS {kind})'} AS y{v}_{i}")
+        ctes.append(f"src{k} AS (SELECT {', '.join(cols)} FROM ({_source_sql(m)}))")
+
+        def fields(v: int, row: str, k=k, m=m) -> list[tuple[str, str]]:
+            p = m.t.vars[v].set_path
+            atoms = {a: f"{row}.y{v}_{i}" for i, a in enumerate(graph.nodes[p].atoms)}
+
+            def of(node, leaf: Path) -> str:
+                if isinstance(node, SetOf):
+                    w = next((j for j, x in enumerate(m.t.vars) if x.parent == v and x.set_path == (*p, *leaf)), None)
+                    if w is None:
+                        return "array()"
+                    inner = f"{row}_{w}"
+                    same = [f"{inner}.y{u}_{i} <=> {row}.y{u}_{i}" for u in lineage(m, v) for i in range(len(graph.nodes[m.t.vars[u].set_path].atoms))]
+                    struct = ", ".join(f"'{n}', {x}" for n, x in fields(w, inner))
+                    return f"coalesce((SELECT collect_list(named_struct({struct})) FROM src{k} {inner} WHERE {' AND '.join(same)}), array())"
+                if isinstance(node, Record | Choice):
+                    return "named_struct(" + ", ".join(f"'{n}', {of(t, (*leaf, n))}" for n, t in (node.fields if isinstance(node, Record) else node.branches)) + ")"
+                return atoms[leaf]
+
+            return [(n, of(t, (n,))) for n, t in graph.target.at(p).of.fields]
+
+        selects.append(f"SELECT {', '.join(f'{x} AS `{n}`' for n, x in fields(0, f'r{k}'))} FROM src{k} r{k}")
+    return f"WITH {', '.join(ctes)} {' UNION ALL '.join(selects)}"
+
+
 def emit_xquery(graph: QueryGraph) -> str:
     """Text only (no Spark engine runs it): a sequence of one expression for each mapping. An element comes for every tuple of
     the source pattern; a nested set is an inner expression over the pattern again, with renamed variables and the
@@ -239,7 +274,7 @@ def _quoted(text: str) -> str:
     return '"' + text.replace('"', '""') + '"'
 
 
-for _name, _f in (("sql", emit_sql), ("sql_xml", emit_sql_xml), ("flat_sql", emit_flat_sql), ("xquery", emit_xquery)):
+for _name, _f in (("sql", emit_sql), ("sql_xml", emit_sql_xml), ("flat_sql", emit_flat_sql), ("sql_basic", emit_sql_basic), ("xquery", emit_xquery)):
     register_emitter(_name, _f)
 
 

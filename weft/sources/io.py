@@ -101,7 +101,7 @@ def write_shredded(blocks: dict[Path, DataFrame], where: str, buckets: int = 0)
     """One table for each set, keyed by set identifiers; with buckets, tables that later joins on identifiers need not shuffle."""
     for p, df in blocks.items():
         if buckets:
-            key = "in_set" if "in_set" in df.columns else next(c for c in df.columns if c.startswith("s__"))
+            key = "member_of" if "member_of" in df.columns else next(c for c in df.columns if c.startswith("s__"))
             df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).option("path", f"{where}/{'.'.join(p)}").saveAsTable("_".join(p))
         else:
             df.write.mode("overwrite").parquet(f"{where}/{'.'.join(p)}")

@@ -81,6 +81,13 @@ def xml_orders(spark, sf_dir):
     return run_sql(spark, s.mappings(), ORDER, t, "sql_xml")
 
 
+@query(f"SELECT a.l_orderkey AS oid, n, items FROM lineitem a JOIN (SELECT l_orderkey, CAST(count(*) AS INT) AS n, {_ITEMS} AS items FROM lineitem GROUP BY 1) b ON a.l_orderkey = b.l_orderkey")
+def sql_basic_orders(spark, sf_dir):
+    """The baseline's SQL text: Catalyst turns its correlated subquery into a join."""
+    s, t = X.orders_with_items(spark, sf_dir)
+    return _flat_orders(run_sql(spark, [m for m in s.mappings() if len(m.t.vars) == 2], ORDER, t, "sql_basic"))
+
+
 @query(_SALES2)
 def xml_two_mappings(spark, sf_dir):
     ms, t = _two(spark, sf_dir)
