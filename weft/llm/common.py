@@ -55,7 +55,19 @@ def shared_dir(spark: SparkSession) -> str:
         if not re.fullmatch(r"local(\[[^\]]*\])?", spark.conf.get("spark.master", "")):
             raise RuntimeError("name a folder that all executors share in spark.checkpoint.dir")
         root = "file://" + os.path.join(tempfile.gettempdir(), "weft-checkpoints")
-    return f"{root.rstrip('/')}/weft-{uuid.uuid4().hex}"
+    made.append(f"{root.rstrip('/')}/weft-{uuid.uuid4().hex}")
+    return made[-1]
+
+
+#: Folders named in this driver, for ``forget_since``.
+made: list[str] = []
+
+
+def forget_since(spark: SparkSession, mark: int) -> None:
+    """Delete the folders named since there were ``mark`` of them, once nothing reads them any more."""
+    for where in made[mark:]:
+        forget(spark, where, "")
+    del made[mark:]
 
 
 def stored(df: DataFrame, name: str, where: str) -> DataFrame:
@@ -68,7 +80,7 @@ def stored(df: DataFrame, name: str, where: str) -> DataFrame:
 def forget(spark: SparkSession, where: str, *names: str) -> None:
     """Delete tables that ``stored`` wrote below a folder and that nothing reads any more."""
     for name in names:
-        path = spark._jvm.org.apache.hadoop.fs.Path(f"{where}/{name}")
+        path = spark._jvm.org.apache.hadoop.fs.Path(f"{where}/{name}".rstrip("/"))
         path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 

@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from weft.llm.common import shared_dir, stored, width
+from weft.llm.common import forget, shared_dir, stored, width
 
 BITS = 12
 #: Digits of a position from the coarsest: the dimension's value (36 bits), the text's hash (24), the id's hash (48).
@@ -63,6 +63,7 @@ def kd_shards(docs: DataFrame, leaves: int = 8, tolerance: float = 1 / 64) -> Da
     rows = rows.withColumn("node", F.lit(0))
     for level in range(depth):
         rows = _split(rows, names, whole, leaf * tolerance, where, level)
+        forget(spark, where, f"level-{level - 1}" if level else "metadata")
     return _slots(rows.select("doc_id", "size", "text_crc32", F.col("node").alias("shard")))
 
 
