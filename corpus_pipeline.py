@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from weft.llm.bayes_quality import quality
 from weft.llm.bwt_dedup import remove_repeats
-from weft.llm.common import shared_dir, stored, table
+from weft.llm.common import forget, forget_since, made, shared_dir, stored, table
 from weft.llm.decontaminate import clean_documents
 from weft.llm.path_join import near_duplicate_classes
 from weft.llm.tier_packing import pack
@@ -86,12 +86,17 @@ STAGES = [
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pieces of the packed sequences. What a stage wrote on its way goes when its result is written, and that when the next is."""
     where = shared_dir(spark)
     docs = table(spark, sf_dir, "documents")
     for k, (name, stage) in enumerate(STAGES):
+        mark = len(made)
         docs = stage(spark, docs, sf_dir)
         if k < len(STAGES) - 1:
             docs = stored(docs, name, where)
+            forget_since(spark, mark)
+            if k:
+                forget(spark, where, STAGES[k - 1][0])
     return docs
 
 
