@@ -14,8 +14,8 @@ words share the vector of the mark.
 
 Training is data-parallel over shards of the corpus, which are made by hash of id and text and put in order of that
 hash, about ``SHARD_WORDS`` words each; their number follows the corpus. In each round every shard starts from the
-common weights, learns from all of its documents, and the weights are averaged by the number of words, in order of the
-shards. So weights and scores do not depend on how the input is split or ordered. A caller may ask for one document in
+common weights, learns from its next share of documents, and the weights are averaged by the number of words, in order of the
+shards; after all rounds, every document has been learnt once. So weights and scores do not depend on how the input is split or ordered. A caller may ask for one document in
 ``one_in`` (by hash of the id) instead; the registered query does not. Texts are read three times: for the words' counts,
 for the shards' numbers (two bytes a word, written once) and the spellings, and for the scores.
 
@@ -368,8 +368,8 @@ class Network:
             self.near[k][key[first]] += rate * total / np.maximum(many, 32).astype(np.float32)[:, None]
 
 
-def train(shards: DataFrame, rounds: int = 2, rate: float = 1.0, batch_tokens: int = 4096) -> np.ndarray:
-    """Weights after some rounds of local learning and averaging."""
+def train(shards: DataFrame, rounds: int = 2, rate: float = 2.0, batch_tokens: int = 4096) -> np.ndarray:
+    """Weights after some rounds of local learning and averaging. Round k of n takes the k-th n-th of each row's documents."""
     flat = Network.start()
     rows = shards.where("shard >= 0").select("shard", "words", "lengths", "number")
     for k in range(rounds):
@@ -390,15 +390,15 @@ def train(shards: DataFrame, rounds: int = 2, rate: float = 1.0, batch_tokens: i
                     net = Network(state)
                     t, counts = np.frombuffer(words_, "<u2").astype(np.int32), np.frombuffer(lengths, "<i4").astype(np.int64)
                     ends = np.cumsum(counts)
-                    i = 0
-                    while i < len(counts):  # texts of some 16 batches at a time
-                        j = max(i + 1, int(np.searchsorted(ends, (ends[i - 1] if i else 0) + 16 * batch_tokens, side="right")))
+                    i, last_text = (len(counts) * k // rounds, len(counts) * (k + 1) // rounds)
+                    n += int(counts[i:last_text].sum())
+                    while i < last_text:  # texts of some 16 batches at a time
+                        j = min(max(i + 1, int(np.searchsorted(ends, (ends[i - 1] if i else 0) + 16 * batch_tokens, side="right"))), last_text)
                         own = t[ends[i] - counts[i] : ends[j - 1]]
                         c = Network.contexts(own, counts[i:j])
                         for a in range(0, len(own), batch_tokens):
                             net.learn(own[a : a + batch_tokens], c[:, a : a + batch_tokens], rate / (1 + k))
                         i = j
-                    n += len(t)
             if last is not None:
                 yield out()
 
@@ -408,7 +408,7 @@ def train(shards: DataFrame, rounds: int = 2, rate: float = 1.0, batch_tokens: i
             break
         ends = np.cumsum([len(p) + 1 for p in np.array_split(np.arange(SIZE), PARTS)])
         if not total[-1]:
-            break
+            continue
         flat = np.concatenate([p[:-1] / p[-1] for p in np.split(total, ends[:-1])]).astype(np.float32)
     return flat
 
