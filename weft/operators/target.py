@@ -66,16 +66,22 @@ def shred(graph: QueryGraph, sources: dict[str, DataFrame], encoding: str = "dig
                 own = key_only_arguments(node.key if by_key else None, list(node.atoms))
                 args = [cols[atom_name(a)] for a in own]
                 if u == v:
-                    ids = [skolem("/".join(c), args, encoding, inside).alias(child_name(node.path, c)) for c in node.children]
                     head = [inside.alias("member_of")] if inside is not None else []
                     plain = {t.args[0] for u2 in lineage(m, v) for a in graph.nodes[m.t.vars[u2].set_path].atoms if (t := m.value(u2, a)) and t.sql == "{0}"}
                     unique.setdefault(node.path, []).append(trust_keys and distinct_is_needless(m, plain))
-                    parts.setdefault(node.path, []).append(df.select(*head, *[c.alias(k) for k, c in cols.items()], *ids))
+                    parts.setdefault(node.path, []).append(df.select(*head, *[c.alias(k) for k, c in cols.items()]))
                 else:
                     nxt = m.t.vars[lineage(m, v)[lineage(m, v).index(u) + 1]].set_path
                     inside = skolem("/".join(nxt), args, encoding, inside)
-    every = {p: reduce(DataFrame.unionByName, dfs) for p, dfs in parts.items()}
-    return {p: df if unique[p] == [True] or not distinct else df.distinct() for p, df in every.items()}
+    out = {}
+    for p, dfs in parts.items():
+        df, node = reduce(DataFrame.unionByName, dfs), graph.nodes[p]
+        df = df if unique[p] == [True] or not distinct else df.distinct()
+        # identifiers of child sets are functions of what is distinct already
+        args = [F.col(atom_name(a)) for a in key_only_arguments(node.key if by_key else None, list(node.atoms))]
+        inside = F.col("member_of") if "member_of" in df.columns else None
+        out[p] = df.select("*", *[skolem("/".join(c), args, encoding, inside).alias(child_name(p, c)) for c in node.children])
+    return out
 
 
 def assemble(graph: QueryGraph, blocks: dict[Path, DataFrame]) -> DataFrame:
