@@ -250,6 +250,16 @@ def test_packing(spark, sf, odd, empty):
             assert o == at
             at += n
         assert at <= 4096 and at & (at - 1) == 0  # no padding
+    # leftovers of all partitions are packed together, in rounds: below the smallest tier, one sequence of a size at most
+    from weft.llm import tier_packing
+
+    whole = tier_packing.FAN
+    try:
+        for tier_packing.FAN in (64, 2):
+            small = pack(docs.repartition(7, "doc_id"), path).where("offset = 0 and tier < 512").groupBy("tier").count().collect()
+            assert all(r["count"] == 1 for r in small)
+    finally:
+        tier_packing.FAN = whole
     assert sum(r.length for r in pack(odd, path).where("doc_id in (3, 4, 5)").collect()) == 3 and pack(empty, path).count() == 0
     texts = ["", "a<|endoftext|>b", "x́ ́y it's 'Ll 12 3\x0b4\x0c5\x1c6 \x85 7", "İstanbul ǅ ẞ ﬁ", "Ab,cd!! 99&&& <b>"]
     assert Encoder(path).by_runs

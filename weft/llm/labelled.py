@@ -12,5 +12,5 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, most: int) -> DataFrame:
     n = named.count()
     share = 1.0 if n <= most else 0.97 * most / n
     mark = F.pmod(F.xxhash64("doc_id", F.lit("sample")), F.lit(1 << 20))
-    chosen = named.where(mark < int(share * (1 << 20))).limit(most)
+    chosen = named.where(mark < int(share * (1 << 20))).orderBy(mark, "doc_id").limit(most)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("text is not null").join(F.broadcast(chosen), "doc_id")

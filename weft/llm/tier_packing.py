@@ -5,16 +5,18 @@ the rest goes to the smallest tier that holds it. Within a buffer of documents,
 longest down is packed best-fit: rests of the tier open windows in decreasing length, the gap of a
 window is filled from rests of the shorter tiers, longest first, and what is still open takes the
 head of one more rest, whose tail goes to its own tier. What a tier can no longer fill is carried to
-the next buffer, and at the end of a partition it is laid out in windows of decreasing powers of two.
-So every sequence is full: it has a power of two of ids and needs no padding.
+the next buffer, and at the end of a partition (less than a window of the largest size is left) to the next round, in which the
+leftovers of ``FAN`` partitions are packed together, and so on. What the last round leaves is laid out in windows of
+decreasing powers of two. So every sequence is full and needs no padding, and only the last few of a run are smaller
+than the smallest tier.
 
 Step groups are closed over the whole corpus: sequences are dealt, the long ones first, to steps of ``step_tokens`` ids.
 Their sizes are powers of two, so no sequence crosses a border of steps: every step has ``step_tokens`` ids but the
 very last, and two neighbouring tiers at most meet in one step (the short tails of all partitions share the last ones). A
 sequence's step follows from the numbers of sequences by partition and size, a small table.
 
-Packing is a map over partitions: no shuffle, and memory is one buffer of ``buffer_tokens`` ids and one
-text. A lost task is run again on the same split, with the same result. The pieces are written once, so that they
+Packing is a map over partitions: nothing is shuffled but the leftovers, and memory is one buffer of ``buffer_tokens``
+ids and one text. A lost task is run again on the same split, with the same result. The pieces are written once, so that they
 can be counted before steps are given.
 
 Edge cases: null and empty texts are the end id alone; equal rows are packed each for itself; a null
@@ -177,6 +179,13 @@ class Packer:
         if self.held >= self.full:
             self._pack()
 
+    def left(self) -> list[tuple]:
+        """What whole windows could not take: (length, number, start, ids, total)."""
+        self._pack()
+        out = sorted((r for row in self.rests for r in row), key=lambda r: (r[1], r[2]))
+        self.rests, self.held = [[] for _ in self.tiers], 0
+        return out
+
     def close(self) -> None:
         self._pack()
         left = sorted((r for row in self.rests for r in row), key=lambda r: (-r[0], r[1], r[2]))
@@ -197,7 +206,9 @@ class Packer:
         self.rests, self.held = [[] for _ in self.tiers], 0
 
 
-_KINDS = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, tier int, part int, place long"
+_KINDS = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, tier int, part int, place long, ids binary"
+#: Partitions whose leftovers are packed together.
+FAN = 64
 
 
 def _stepped(pieces: DataFrame, step_tokens: int) -> DataFrame:
@@ -219,53 +230,106 @@ def pack(docs: DataFrame, tokenizer: str, end: int = 2, tiers: tuple[int, ...] =
     if any(t & (t - 1) for t in tiers) or list(tiers) != sorted(set(tiers)) or step_tokens % tiers[-1]:
         raise ValueError("tiers must be rising powers of two, and a step must hold whole sequences of the largest")
 
-    def run(batches):
-        from pyspark import TaskContext
+    class Output:
+        """Rows of a partition's pieces; ``part`` is unique over rounds."""
 
-        task = TaskContext.get()
-        part = task.partitionId() if task else 0
-        encode, packer, keys = encoder(tokenizer), Packer(tiers, buffer_tokens), {}
-        places: dict[int, int] = {}
-        last = array("I", [end]).tobytes()
+        def __init__(self, part: int):
+            self.part, self.packer, self.keys, self.places = part, Packer(tiers, buffer_tokens), {}, {}
 
-        def flush():
-            rows = packer.out
-            packer.out = []
+        def batch(self, rows: list[tuple], rest: bool = False) -> pa.RecordBatch:
             at = []
             for r in rows:
-                if r[6] == 0:  # a new sequence
-                    places[r[7]] = places.get(r[7], -1) + 1
-                at.append(places[r[7]])
+                if not rest and r[6] == 0:  # a new sequence
+                    self.places[r[7]] = self.places.get(r[7], -1) + 1
+                at.append(None if rest else self.places[r[7]])
+            base = self.part << 32
             cols = [
-                pa.array([keys[r[0]] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64()),
-                pa.array([zlib.crc32(r[3].astype("<u4", copy=False)) for r in rows], pa.int64()), pa.array([r[4] for r in rows], pa.int64()), pa.array([(part << 32) + r[5] for r in rows], pa.int64()),
-                pa.array([r[6] for r in rows], pa.int64()), pa.array([r[7] for r in rows], pa.int32()), pa.array([part] * len(rows), pa.int32()), pa.array(at, pa.int64()),
+                pa.array([self.keys[r[0]] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64()),
+                pa.array([None if rest else zlib.crc32(r[3].astype("<u4", copy=False)) for r in rows], pa.int64()), pa.array([r[4] for r in rows], pa.int64()), pa.array([None if rest else base + r[5] for r in rows], pa.int64()),
+                pa.array([r[6] for r in rows], pa.int64()), pa.array([r[7] for r in rows], pa.int32()), pa.array([self.part] * len(rows), pa.int32()), pa.array(at, pa.int64()), pa.array([r[3].tobytes() if rest else None for r in rows], pa.binary()),
             ]
             names = [x.split()[0] for x in _KINDS.split(", ")]
             if with_ids:
-                cols.append(pa.array([r[3].astype(np.int64) for r in rows], pa.list_(pa.int64())))
+                cols.append(pa.array([None if rest else r[3].astype(np.int64) for r in rows], pa.list_(pa.int64())))
                 names.append("token_ids")
-            open_ = {r[1] for row in packer.rests for r in row}
-            for k in [k for k in keys if k not in open_]:
-                del keys[k]
             return pa.RecordBatch.from_arrays(cols, names=names)
 
+        def flush(self) -> pa.RecordBatch:
+            rows, self.packer.out = self.packer.out, []
+            out = self.batch(rows)
+            open_ = {r[1] for row in self.packer.rests for r in row}
+            for k in [k for k in self.keys if k not in open_]:
+                del self.keys[k]
+            return out
+
+        def end(self, last: bool):
+            """The rest of the partition: leftovers as rows of their own, or in the last round small windows."""
+            if last:
+                self.packer.close()
+            over = [] if last else self.packer.left()
+            if self.packer.out:
+                keys = dict(self.keys)
+                yield self.flush()
+                self.keys = keys
+            if over:
+                yield self.batch([(n, start, length, ids, total, None, None, None) for length, n, start, ids, total in over], True)
+
+    def run(batches):
+        from pyspark import TaskContext
+
+        task = TaskContext.get()
+        out, encode = Output(task.partitionId() if task else 0), encoder(tokenizer)
+        last = array("I", [end]).tobytes()
         number = 0
         for batch in batches:
             ids = batch.column(0).to_pylist()
             texts = batch.column(1)
             for i in range(0, batch.num_rows, 256):
                 for k, tokens in enumerate(encode([x or "" for x in texts.slice(i, 256).to_pylist()])):
-                    keys[number] = ids[i + k]
-                    packer.add(number, np.frombuffer(tokens + last, np.uint32))
+                    out.keys[number] = ids[i + k]
+                    out.packer.add(number, np.frombuffer(tokens + last, np.uint32))
                     number += 1
-                if len(packer.out) >= 2000:
-                    yield flush()
-        packer.close()
-        if packer.out:
-            yield flush()
+                if len(out.packer.out) >= 2000:
+                    yield out.flush()
+        yield from out.end(False)
+
+    def again(round_: int, last: bool):
+        """Leftovers of a round, sorted by group, to pieces and leftovers of the next."""
+
+        def repack(batches):
+            out, number = None, 0
+            names = ("doc_id", "start", "doc_tokens", "ids", "group")
+            for batch in batches:
+                for doc, start, total, ids, group in zip(*[batch.column(batch.schema.get_field_index(c)).to_pylist() for c in names], strict=True):
+                    part = (round_ << 24) + group
+                    if out is None or out.part != part:
+                        if out is not None:
+                            yield from out.end(last)
+                        out, number = Output(part), 0
+                    out.keys[number] = doc
+                    own = np.frombuffer(ids, np.uint32)
+                    out.packer._put((len(own), number, start, own, total))
+                    number += 1
+                    if out.packer.held >= out.packer.full:
+                        out.packer._pack()
+            if out is not None:
+                yield from out.end(last)
+
+        return repack
 
     schema = _KINDS + (", token_ids array<long>" if with_ids else "")
-    pieces = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
-    names = [x.split()[0] for x in _KINDS.split(", ")][:-2] + ["step_group"] + ["token_ids"] * with_ids
-    return _stepped(stored(pieces, "pieces", shared_dir(docs.sparkSession)), step_tokens).select(*names)
+    spark, where = docs.sparkSession, shared_dir(docs.sparkSession)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    pieces = stored(rows.mapInArrow(run, schema), "pieces-0", where)
+    whole, over = pieces.where("ids is null"), pieces.where("ids is not null")
+    for round_ in range(1, 100):
+        most = over.agg(F.max("part")).first()[0]
+        if most is None:
+            break
+        groups_ = ((most & ((1 << 24) - 1)) // FAN) + 1
+        group = F.floor(F.pmod("part", F.lit(1 << 24)) / FAN).cast("int")
+        dealt = over.withColumn("group", group).repartition(groups_, "group").sortWithinPartitions("group", "part", "doc_id", "start", "length", "doc_tokens")
+        pieces = stored(dealt.mapInArrow(again(round_, groups_ == 1), schema), f"pieces-{round_}", where)
+        whole, over = whole.unionByName(pieces.where("ids is null")), pieces.where("ids is not null")
+    names = [x.split()[0] for x in _KINDS.split(", ")][:-3] + ["step_group"] + ["token_ids"] * with_ids
+    return _stepped(whole, step_tokens).select(*names)
