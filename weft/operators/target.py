@@ -157,7 +157,8 @@ def fused(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], eli
     flat = lambda q, a: "k__" + "__".join(q) + "__" + "__".join(a)
 
     def build(p: Path) -> DataFrame | None:
-        """Columns k__* for the atoms of p and the sets around it, and s__* arrays of its children; one row per element."""
+        """Columns k__* for the atoms of p and the sets around it, and s__* arrays of its children; one row per element, but
+        for sets without children, whose rows may repeat (the parent's grouping takes them as a set)."""
         node = graph.nodes[p]
         kids = {c: d for c in node.children if (d := build(c)) is not None}
         names = [flat(q, a) for q, a in keys(p)]
@@ -167,22 +168,22 @@ def fused(mappings: list[Mapping], top: Path, sources: dict[str, DataFrame], eli
                 if var.set_path == p and (k, v) not in implied and not any(w.parent == v for w in m.t.vars):
                     cols = [c.alias(flat(m.t.vars[u].set_path, a)) for u in lineage(m, v) for a, c in zip(graph.nodes[m.t.vars[u].set_path].atoms, element_columns(graph, m, u).values(), strict=True)]
                     parts.append(source_rows(m, sources).select(*cols))
+        # children come as rows beside the parents', each in a column of its own: one grouping takes them all
         for c, d in kids.items():
             own = [F.col(flat(c, a)).alias(atom_name(a)) for a in graph.nodes[c].atoms]
             deeper = [F.col(child_name(c, x)) if child_name(c, x) in d.columns else F.array().cast(to_spark(graph.target.at(x))).alias(child_name(c, x)) for x in graph.nodes[c].children]
-            inner = d.select(*names, *own, *deeper)
-            parts.append(inner.groupBy(*names).agg(F.array_sort(F.collect_set(F.struct(*element(graph, c)))).alias(child_name(p, c))))
+            parts.append(d.select(*names, *own, *deeper).select(*names, F.struct(*element(graph, c)).alias(child_name(p, c))))
         if not parts:
             return None
-        if len(parts) == 1 and kids:
-            return parts[0]
         every = reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), parts)
         if not kids:
-            return every.distinct()
-        return every.groupBy(*names).agg(*[F.coalesce(F.first(child_name(p, c), ignorenulls=True), F.array().cast(to_spark(graph.target.at(c)))).alias(child_name(p, c)) for c in kids])
+            return every
+        return every.groupBy(*names).agg(*[F.array_sort(F.collect_set(child_name(p, c))).alias(child_name(p, c)) for c in kids])
 
     df = build(top)
     node = graph.nodes[top]
+    if not any(child_name(top, c) in df.columns for c in node.children):
+        df = df.distinct()
     own = [F.col(flat(top, a)).alias(atom_name(a)) for a in node.atoms]
     deeper = [F.col(child_name(top, c)) if child_name(top, c) in df.columns else F.array().cast(to_spark(graph.target.at(c))).alias(child_name(top, c)) for c in node.children]
     return df.select(*own, *deeper).select(*element(graph, top))
