@@ -48,6 +48,20 @@ _ODD = re.compile("[^ \\n\\r\\t!-&(-;=-~\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]
 _RUNS = re.compile("[a-z\u00df-\u00f6\u00f8-\u00ff]+|[^a-z\u00df-\u00f6\u00f8-\u00ff \\n\\r\\t]+")
 
 
+class _Known(dict):
+    """Ids of runs as bytes; an unknown run is encoded when it is asked for. Emptied when it reaches its bound."""
+
+    def __init__(self, tool, most: int):
+        super().__init__()
+        self.tool, self.most = tool, most
+
+    def __missing__(self, run: str) -> bytes:
+        if len(self) >= self.most:
+            self.clear()
+        self[run] = ids = array("I", self.tool.encode(run, add_special_tokens=False).ids).tobytes()
+        return ids
+
+
 class Encoder:
     """Ids of texts by a public tokenizer file, encoding every different run of characters once.
 
@@ -62,8 +76,8 @@ class Encoder:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
-        self.tool, self.most = Tokenizer.from_file(path), most
-        self.known: dict[str, bytes] = {}
+        self.tool = Tokenizer.from_file(path)
+        self.known = _Known(self.tool, most)
         rng = np.random.default_rng(31)
         odds = list("aAbzZ \n\t.,!-&(;=09") + ["é", "É", "ü", "ing", "The ", "'s", "<", "x1", " ", "日", "\u0301"]
         tries = ["".join(odds[k] for k in rng.integers(0, len(odds), 24)) for _ in range(400)]
@@ -71,10 +85,6 @@ class Encoder:
         self.by_runs = all(x == array("I", e.ids).tobytes() for x, e in zip(self(tries), self.tool.encode_batch_fast(tries, add_special_tokens=False), strict=True))
         self.known.clear()
 
-    def _learn(self, new: list[str]) -> None:
-        for w, e in zip(new, self.tool.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            self.known[w] = array("I", e.ids).tobytes()
-
     def _runs(self, text: str) -> list[str]:
         if not _ODD.search(text):
             return _RUNS.findall(text.lower())
@@ -92,16 +102,8 @@ class Encoder:
             for e in self.tool.encode_batch_fast(texts, add_special_tokens=False):
                 yield array("I", e.ids).tobytes()
             return
-        known = self.known
         for text in texts:
-            runs = self._runs(text)
-            new = set(runs).difference(known)
-            if new:
-                if len(known) + len(new) > self.most:
-                    known.clear()
-                    new = set(runs)
-                self._learn(list(new))
-            yield b"".join(map(known.__getitem__, runs))
+            yield b"".join(map(self.known.__getitem__, self._runs(text)))
 
 
 def encoder(path: str) -> Encoder:
