@@ -54,7 +54,9 @@ _NONE = -(2**63)
 _SPAN = np.dtype([("doc", "<i8"), ("th", "<i8"), ("start", "<i8"), ("end", "<i8")])
 #: Bytes of text for each bucket, about, and those that are scanned or searched at a time.
 BUCKET_BYTES = 16 << 20
-CHUNK_BYTES = 8 << 20
+CHUNK_BYTES = 4 << 20
+#: Rows cut at a time.
+CUT_ROWS = 512
 
 
 class Sizes:
@@ -235,6 +237,7 @@ def _scan(span: int, buckets: int, hot: float):
             place["doc"], place["code"] = doc[at], code[at] * 2 + 1
             out += [(b, 3, r) for b, r in _packed(place, place["doc"] % buckets)]
             yield _batch(out)
+            del hs, ds, ps, h, doc, code, order, bucket, kind, seen, out  # before the next chunk is read
 
     return run
 
@@ -243,6 +246,7 @@ def _answer(parts: int):
     """Buckets of cores to places of shared cores (twice their code, odd if hot), packed by part of the ids."""
 
     def run(batches):
+        release()
         for group in groups(batches, "bucket"):
             kinds, raws = group.column("kind").to_pylist(), group.column("rows").to_pylist()
             places = [_unpack(r, _PLACE)[0] for k, r in zip(kinds, raws, strict=True) if k == 3]
@@ -273,6 +277,7 @@ def _by_row(kind: np.dtype, keys: tuple[str, ...], values: tuple[str, ...], name
     """Packed rows of a part to one row for each key, with its values as one binary."""
 
     def run(batches):
+        release()
         for group in groups(batches, "bucket"):
             rows = np.concatenate([_unpack(r, kind)[0] for r in group.column("rows").to_pylist()])
             rows = rows[np.lexsort([rows[k] for k in reversed(keys)])]
@@ -487,6 +492,7 @@ def _contexts(span: int, buckets: int):
         return out
 
     def run(batches):
+        release()
         for batch in batches:
             ids, th = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False)
             places = batch.column(3).to_pylist()
@@ -511,6 +517,7 @@ def _resolve(span: int, parts: int, shard_runs: int):
         return rows, after, symbols(raw, ahead.sum() + np.cumsum(behind) - behind, behind, z.more)
 
     def run(batches):
+        release()
         for group in groups(batches, "bucket"):
             kinds, raws = group.column("kind").to_numpy(), group.column("rows").to_pylist()
             spans = [_unpack(r, _SPAN)[0] for k, r in zip(kinds, raws, strict=True) if k == 1]
@@ -557,7 +564,8 @@ def whole_characters(data: bytes, spans: np.ndarray) -> np.ndarray:
 
 def _cut(texts: bool, span: int):
     def run(batches):
-        for batch in batches:
+        release()
+        for batch in (b.slice(i, CUT_ROWS) for b in batches for i in range(0, b.num_rows, CUT_ROWS)):
             raw = batch.column("text").to_pylist()
             spans = batch.column("spans").to_pylist()
             n, gone, count, sha, left = [], [], [], [], []

@@ -31,10 +31,15 @@ def release() -> None:
     if held:
         held.clear()
         gc.collect()
-        try:
-            ctypes.CDLL(None).malloc_trim(0)
-        except (AttributeError, OSError):  # another C library
-            pass
+    trim()
+
+
+def trim() -> None:
+    """Give memory that this process has freed back to the system; what earlier tasks left there would count on."""
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
 
 
 U64 = np.uint64

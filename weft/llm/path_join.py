@@ -39,7 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weft.llm.common import U64, blocks, forget, groups, over_batches, shared_dir, shingles, stored, width, words
+from weft.llm.common import U64, blocks, forget, groups, over_batches, release, shared_dir, shingles, stored, width, words
 from weft.llm.components import connected_components
 
 COORDS = 128
@@ -165,6 +165,7 @@ def _forest(floor: float):
     """Pairs (a, b) of a spanning forest of each node's similar members, the likeliest first."""
 
     def run(batches):
+        release()
         for table in groups(batches, "node"):
             if table.num_rows < 2:
                 continue
@@ -188,6 +189,7 @@ def _unsettled(floor: float):
     """(node, rid) of the members that may be similar to a member of another component."""
 
     def run(batches):
+        release()
         for table in groups(batches, "node"):
             node = _Node(table)
             label = node.column("label")
@@ -209,6 +211,7 @@ def _exact(floor: float):
     """Links (u, v) between members of different components, on full sets; a pair is left to the first tree that has it in a leaf."""
 
     def run(batches):
+        release()
         for table in groups(batches, "node"):
             if table.num_rows < 2:
                 continue

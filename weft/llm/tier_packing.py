@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from weft.llm.common import held, shared_dir, stored
+from weft.llm.common import held, shared_dir, stored, trim
 
 TIERS = (512, 1024, 2048, 4096)
 
@@ -69,10 +69,10 @@ class Encoder:
     characters either. Then a text's ids are its runs' ids in order, and texts of the simple case are put together from
     the ids of their runs of letters and of other characters; in other texts, the words that hold an odd character are
     encoded whole. Whether a file is of that kind is tried out on fixed strings first; texts are encoded whole if not.
-    The table is emptied when it reaches its bound of some 100 MB, so memory is bounded.
+    The table is emptied when it reaches its bound of some 60 MB, so memory is bounded.
     """
 
-    def __init__(self, path: str, most: int = 500_000):
+    def __init__(self, path: str, most: int = 300_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -279,6 +279,7 @@ def pack(docs: DataFrame, tokenizer: str, end: int = 2, tiers: tuple[int, ...] =
     def run(batches):
         from pyspark import TaskContext
 
+        trim()
         task = TaskContext.get()
         out, encode = Output(task.partitionId() if task else 0), encoder(tokenizer)
         last = array("I", [end]).tobytes()
