@@ -239,3 +239,21 @@ def test_sketch_likeness_against_whole_sets(spark):
                 off.append(said - len(x & other) / min(len(x), len(other)))
                 seen += 1
     assert seen > 20 and max(map(abs, off)) < 0.2 and abs(np.mean(off)) < 0.03
+
+
+def test_texts_that_share_alignments_are_judged_as_if_alone(monkeypatch):
+    """An edited copy in many texts, one of which holds an exact copy too: before, alignments that the exact copy made needless
+    for its own text were left out for the others, which then had edits that nothing had computed."""
+    monkeypatch.setattr(decontaminate, "ALIGNED", 8)
+    rng = np.random.default_rng(8)
+    item = bytes(rng.integers(97, 123, 200, np.uint8))
+    index = Index([(1, item)], 80, 6)
+    edited = bytearray(item)
+    for k in [*range(10, 110, 22), 150, 190]:  # fewest in one window only
+        edited[k] = 48
+    tails = [bytes(rng.integers(97, 123, 60, np.uint8)) for _ in range(150)]
+    texts = [bytes(edited) + bytes(200) + (item if k % 50 == 0 else b"") + tail for k, tail in enumerate(tails)]
+    data, offs = np.frombuffer(b"".join(texts), np.uint8), np.cumsum([0, *map(len, texts)])
+    alone = [(k, n, e) for k, t in enumerate(texts) for _, n, e in index.search(np.frombuffer(t, np.uint8), np.array([0, len(t)]))]
+    assert len(alone) == len(texts) and {e for k, _, e in alone if k % 50} == {min(sellers(item[a : a + 80], texts[1]) for a in range(121))}
+    assert index.search(data, offs) == alone

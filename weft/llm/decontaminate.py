@@ -167,22 +167,28 @@ class Index:
             t, n, first = (np.repeat([x[k] for x in some], many) for k in range(3))
             starts = np.concatenate([x[3] for x in some])
             place, wide = starts + first - budget, 2 * width + 2 * budget
-            edits = np.empty(len(starts), np.int64)
-            once, every = _unlike(n, starts, data, offs[t], offs[t + 1], place, size + wide)
+            once, like = _unlike(n, starts, data, offs[t], offs[t + 1], place, size + wide)
+            # of each alignment those that are like it, as a stretch of this order
+            order = once if like is None else np.argsort(like, kind="stable")
+            ends = np.arange(len(once) + 1) if like is None else np.concatenate([[0], np.cumsum(np.bincount(like, minlength=len(once)))])
+            pair = t.astype(np.int64) * len(self.items) + n
             done = np.zeros(0, np.int64)  # pairs that are known to match without edits
             for i in range(0, len(once), ALIGNED):
-                k = once[i : i + ALIGNED]
-                k = k[~np.isin(t[k] * len(self.items) + n[k], done)] if len(done) else k
-                if len(k):
-                    edits[k] = aligned(self.bytes, self.begins[n[k]] + starts[k], size, data, offs[t[k]], offs[t[k] + 1], place[k], wide)
-                    for x, y, e in zip(t[k].tolist(), n[k].tolist(), edits[k].tolist(), strict=True):
-                        if e <= budget:
-                            out[x, y] = min(e, out.get((x, y), e))
-                    done = np.array([x * len(self.items) + y for (x, y), e in out.items() if not e], np.int64)
-            if every is not None:  # texts that share a window's alignment with another text
-                for x, y, e in zip(t.tolist(), n.tolist(), edits[once][every].tolist(), strict=True):
-                    if e <= budget and out.get((x, y), budget + 1) > e:
-                        out[x, y] = e
+                j = min(i + ALIGNED, len(once))
+                owners, own = order[ends[i] : ends[j]], np.repeat(np.arange(i, j), np.diff(ends[i : j + 1]))
+                if len(done):  # an alignment is needed as long as any pair that shares it is open
+                    keep = ~np.isin(pair[owners], done)
+                    owners, own = owners[keep], own[keep]
+                if not len(owners):
+                    continue
+                some, at_some = np.unique(own, return_inverse=True)
+                k = once[some]
+                edits = aligned(self.bytes, self.begins[n[k]] + starts[k], size, data, offs[t[k]], offs[t[k] + 1], place[k], wide)[at_some]
+                good = edits <= budget
+                for x, e in zip(pair[owners[good]].tolist(), edits[good].tolist(), strict=True):
+                    at_pair = divmod(x, len(self.items))
+                    out[at_pair] = min(e, out.get(at_pair, e))
+                done = np.array([x * len(self.items) + y for (x, y), e in out.items() if not e], np.int64)
         return [(t, n, e) for (t, n), e in sorted(out.items())]
 
     def _starts(self, n: int, hit: np.ndarray) -> np.ndarray:
