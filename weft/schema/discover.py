@@ -29,6 +29,18 @@ def constraint_violations(schema: Schema, tables: dict[str, DataFrame]) -> DataF
     return reduce(DataFrame.unionByName, out)
 
 
+def with_held_references(schema: Schema, tables: dict[str, DataFrame]) -> Schema:
+    """The schema with those references between top sets that no row breaks."""
+    only = Schema(schema.name, schema.root, refs=tuple(r for r in schema.refs if len(r.set_path) == 1 and r.context is None))
+    if not only.refs:
+        return schema
+    # as constraint_violations names them: the rows that come to the driver are as many as the declared references
+    broken = {r.what for r in constraint_violations(only, tables).where("violations > 0").collect()}
+    say = lambda p, fs: f"{'/'.join(p)}({','.join('/'.join(f) for f in fs)})"
+    kept = tuple(r for r in schema.refs if r not in only.refs or f"{say(r.set_path, r.fields)} -> {say(r.to, r.to_fields)}" not in broken)
+    return Schema(schema.name, schema.root, schema.keys, kept, schema.types)
+
+
 def key_candidates(tables: dict[str, DataFrame], columns: dict[str, list[str]]) -> DataFrame:
     """table, column, rows, values, is_key for single columns; an approximate count first would only prune, so counts are exact."""
     out = []
