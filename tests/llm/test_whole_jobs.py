@@ -257,3 +257,14 @@ def test_texts_that_share_alignments_are_judged_as_if_alone(monkeypatch):
     alone = [(k, n, e) for k, t in enumerate(texts) for _, n, e in index.search(np.frombuffer(t, np.uint8), np.array([0, len(t)]))]
     assert len(alone) == len(texts) and {e for k, _, e in alone if k % 50} == {min(sellers(item[a : a + 80], texts[1]) for a in range(121))}
     assert index.search(data, offs) == alone
+
+
+def test_idle_workers_give_memory_back(monkeypatch):
+    """A mapper gives back what it has freed when it ends, not only when the worker's next task begins."""
+    from weft.llm import bwt_dedup, common
+
+    calls = []
+    monkeypatch.setattr(common, "trim", lambda: calls.append("trim"))
+    for run in (bwt_dedup._scan(50, 4, 1 / 128), bwt_dedup._answer(2), bwt_dedup._contexts(50, 4), bwt_dedup._resolve(50, 2, 1 << 14), bwt_dedup._cut(False, 50)):
+        calls.clear()
+        assert list(run(iter(()))) == [] and calls == ["trim", "trim"]

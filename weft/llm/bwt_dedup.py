@@ -38,7 +38,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weft.llm.common import U64, blocks, groups, mix, release, width
+from weft.llm.common import U64, blocks, groups, mix, tidy, width
 
 GRAM = 16
 _TABLE = np.random.default_rng(5).integers(1, 2**63, 256, dtype=np.uint64)
@@ -199,7 +199,6 @@ def _scan(span: int, buckets: int, hot: float):
     z = Sizes(span)
 
     def run(batches):
-        release()
         for ids, documents, chunk in ((batch.column(0).to_numpy(zero_copy_only=False), c[-1][1] - c[0][0], c) for batch in batches for c in _chunks(batch.column(2), CHUNK_BYTES)):
             hs, ds, ps = [], [], []
             for i, _, data, offs in chunk:
@@ -239,14 +238,13 @@ def _scan(span: int, buckets: int, hot: float):
             yield _batch(out)
             del hs, ds, ps, h, doc, code, order, bucket, kind, seen, out  # before the next chunk is read
 
-    return run
+    return tidy(run)
 
 
 def _answer(parts: int):
     """Buckets of cores to places of shared cores (twice their code, odd if hot), packed by part of the ids."""
 
     def run(batches):
-        release()
         for group in groups(batches, "bucket"):
             kinds, raws = group.column("kind").to_pylist(), group.column("rows").to_pylist()
             places = [_unpack(r, _PLACE)[0] for k, r in zip(kinds, raws, strict=True) if k == 3]
@@ -270,14 +268,13 @@ def _answer(parts: int):
             if len(rows):
                 yield _batch([(b, 0, r) for b, r in _packed(rows, rows["doc"] % parts)])
 
-    return run
+    return tidy(run)
 
 
 def _by_row(kind: np.dtype, keys: tuple[str, ...], values: tuple[str, ...], names: list[str]):
     """Packed rows of a part to one row for each key, with its values as one binary."""
 
     def run(batches):
-        release()
         for group in groups(batches, "bucket"):
             rows = np.concatenate([_unpack(r, kind)[0] for r in group.column("rows").to_pylist()])
             rows = rows[np.lexsort([rows[k] for k in reversed(keys)])]
@@ -291,7 +288,7 @@ def _by_row(kind: np.dtype, keys: tuple[str, ...], values: tuple[str, ...], name
             for i in range(0, len(cut), 10_000):
                 yield pa.RecordBatch.from_arrays([*[pa.array(rows[k][cut[i : i + 10_000]]) for k in keys], pa.array([flat[a:b].tobytes() for a, b in zip(cut[i : i + 10_000], ends[i : i + 10_000], strict=True)], pa.binary())], names=names)
 
-    return run
+    return tidy(run)
 
 
 def _joined_spans(rows: np.ndarray) -> np.ndarray:
@@ -492,7 +489,6 @@ def _contexts(span: int, buckets: int):
         return out
 
     def run(batches):
-        release()
         for batch in batches:
             ids, th = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False)
             places = batch.column(3).to_pylist()
@@ -501,7 +497,7 @@ def _contexts(span: int, buckets: int):
                 if found:
                     yield _batch(sent(found))
 
-    return run
+    return tidy(run)
 
 
 def _resolve(span: int, parts: int, shard_runs: int):
@@ -517,7 +513,6 @@ def _resolve(span: int, parts: int, shard_runs: int):
         return rows, after, symbols(raw, ahead.sum() + np.cumsum(behind) - behind, behind, z.more)
 
     def run(batches):
-        release()
         for group in groups(batches, "bucket"):
             kinds, raws = group.column("kind").to_numpy(), group.column("rows").to_pylist()
             spans = [_unpack(r, _SPAN)[0] for k, r in zip(kinds, raws, strict=True) if k == 1]
@@ -534,7 +529,7 @@ def _resolve(span: int, parts: int, shard_runs: int):
             if len(found):
                 yield _batch([(b, 0, r) for b, r in _packed(found, found["doc"] % parts)])
 
-    return run
+    return tidy(run)
 
 
 def cut_spans(raw: bytes, spans: np.ndarray) -> tuple[bytes, np.ndarray]:
@@ -564,7 +559,6 @@ def whole_characters(data: bytes, spans: np.ndarray) -> np.ndarray:
 
 def _cut(texts: bool, span: int):
     def run(batches):
-        release()
         for batch in (b.slice(i, CUT_ROWS) for b in batches for i in range(0, b.num_rows, CUT_ROWS)):
             raw = batch.column("text").to_pylist()
             spans = batch.column("spans").to_pylist()
@@ -585,7 +579,7 @@ def _cut(texts: bool, span: int):
             rest = [c for c in batch.schema.names if c not in ("doc_id", "th", "text", "spans", "copy")]
             yield pa.RecordBatch.from_arrays(cols + [batch.column(c) for c in rest], names=["doc_id", "n_bytes", "n_removed", "n_spans", "text" if texts else "kept_sha256", *rest])
 
-    return run
+    return tidy(run)
 
 
 def _copies(rows: DataFrame, span: int) -> DataFrame:
