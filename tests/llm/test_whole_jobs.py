@@ -268,3 +268,37 @@ def test_idle_workers_give_memory_back(monkeypatch):
     for run in (bwt_dedup._scan(50, 4, 1 / 128), bwt_dedup._answer(2), bwt_dedup._contexts(50, 4), bwt_dedup._resolve(50, 2, 1 << 14), bwt_dedup._cut(False, 50)):
         calls.clear()
         assert list(run(iter(()))) == [] and calls == ["trim", "trim"]
+
+
+def test_sets_are_moved_as_packed_texts(spark, monkeypatch):
+    """The join's stored tables are small beside the texts: before, each set was moved as hashes of eight bytes a word, and
+    coordinates were kept twice. A row that repeats an id with another text does not stand for that id's set."""
+    from weft.llm import path_join
+
+    rng, rows = np.random.default_rng(8), []
+    for k in range(0, 300, 2):
+        t = [f"w{x}" for x in rng.integers(0, 900, 1500)]
+        rows += [(k, " ".join(t)), (k + 1, " ".join([*t[:-1], "other"]))]
+    rows += [(0, "another text under the first id"), rows[0]]
+    written = {}
+
+    def stored(df, name, where, store=path_join.stored):
+        out = store(df, name, where)
+        files = spark._jvm.org.apache.hadoop.fs.Path(f"{where}/{name}")
+        written[name] = files.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(files).getLength()
+        return out
+
+    monkeypatch.setattr(path_join, "stored", stored)
+    got = path_join.near_duplicate_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert len(got) == len(rows) and all(r.component_id == r.doc_id - r.doc_id % 2 for r in got)
+    assert sum(written.values()) < 0.8 * sum(len(t) for _, t in rows)
+
+
+def test_ids_that_no_pair_has_are_not_shuffled(spark):
+    from weft.llm.path_join import _likely
+
+    ids = spark.range(20_000)
+    texts, wanted = ids.selectExpr("id least", "cast(id as string) text"), ids.where("id % 10 = 0").selectExpr("id least")
+    got = {r.least for r in _likely(texts, wanted).collect()}
+    assert got >= set(range(0, 20_000, 10)) and len(got) < 6_000
+    assert _likely(texts, wanted.limit(0)).count() == 0
