@@ -302,3 +302,52 @@ def test_ids_that_no_pair_has_are_not_shuffled(spark):
     got = {r.least for r in _likely(texts, wanted).collect()}
     assert got >= set(range(0, 20_000, 10)) and len(got) < 6_000
     assert _likely(texts, wanted.limit(0)).count() == 0
+
+
+def shuffled(spark):
+    """Bytes written to shuffle files so far."""
+    jvm = spark._jvm
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark._sc._gateway.new_array(jvm.double, 0), jvm.java.util.ArrayList())
+    return sum(stages.apply(k).shuffleWriteBytes() for k in range(stages.size()))
+
+
+def test_nodes_move_low_bytes(spark):
+    """Texts that share a line, so that nodes branch: before, each set brought 512 bytes of coordinates to each of its nodes, and
+    all sets brought them to each level that branches."""
+    from weft.llm.path_join import near_duplicate_classes
+    from test_operators import classes
+
+    rng, line = np.random.default_rng(10), "this very line stands in all of these texts "
+    rows = [(k, line + " ".join(f"y{rng.integers(0, 10**6)}" for _ in range(12))) for k in range(900)]
+    rows += [(900 + k, rows[k][1] + " more") for k in range(60)]
+    before = shuffled(spark)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # else what is shuffled depends on which side ends first
+    try:
+        got = near_duplicate_classes(spark.createDataFrame(rows, "doc_id long, text string"), leaf=128, depth=3).collect()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert {r.doc_id: r.component_id for r in got} == classes(rows)[1]
+    assert 0 < shuffled(spark) - before < 7000 * len(rows)
+
+
+def test_equal_low_bytes_hide_no_link():
+    """Two linked sets whose coordinates of the first tree have equal low bytes only are not taken as that tree's pair."""
+    import pyarrow as pa
+
+    from weft.llm import path_join
+    from weft.llm.common import strings
+
+    base = " ".join(f"w{k}" for k in range(60))
+    texts = [base, *(f"{base} {k}" for k in range(3000))]
+    sets, sizes = path_join._sets(*strings(pa.array(texts)))
+    parts = path_join._sketches(sets, sizes)
+    first, low = parts[:, 0].astype(np.int64), parts.astype(np.uint8)
+    assert (path_join._sketches(sets, sizes, 3) == parts[:, :3]).all()
+    least = {int(v): k for k, v in enumerate(first)}
+    pairs = [(j, k) for j in least.values() for k in least.values() if j < k and (first[j] - first[k]) % 256 == 0]
+    assert pairs
+    for j, k in (pairs[0], (1, 2)):
+        rows = {"node": [7, 7], "tree": [1, 1], "rid": [b"a", b"b"], "label": [b"a", b"b"], "n": sizes[[j, k]], "low": [low[j].tobytes(), low[k].tobytes()]}
+        rows |= {"mask": [3, 3], "packed": [path_join._packed(texts[j].encode()), path_join._packed(texts[k].encode())]}
+        found = [x for b in path_join._exact(0.68)(iter([pa.RecordBatch.from_pydict(rows)])) for x in b.to_pylist()]
+        assert found == ([{"u": b"a", "v": b"b"}] if first[j] != first[k] else [])
